@@ -114,7 +114,7 @@ def train(docs: DataFrame, labels: DataFrame, label_col="toxic", id_col="doc_id"
     wanted = labels.select(F.col(id_col).alias("k"), F.col(label_col).cast("int").alias("y")).where(F.col("y").isNotNull() & F.col("k").isNotNull() & (id_fold(F.col("k")) != 0))
     chosen = F.broadcast(wanted.select("k", "y", F.xxhash64("k").alias("h")).orderBy("h", "k", "y").limit(most_rows))  # bounded by most_rows
     sample = docs.select(F.col(id_col).alias("k"), F.col(text_col).alias("x")).join(chosen, "k")
-    found = sample.select("h", F.col("x").cast("string"), "y").coalesce(1).mapInArrow(lambda b: _train(b, epochs, bits), "slot long, weight double")
+    found = sample.select("h", F.col("x").cast("string"), "y").repartition(1).mapInArrow(lambda b: _train(b, epochs, bits), "slot long, weight double")
     table = found.toPandas()  # at most 2**bits weights
     if len(table) > MOST_WEIGHTS:
         raise ValueError(f"{len(table)} weights are more than the broadcast bound of {MOST_WEIGHTS}: raise L1")
