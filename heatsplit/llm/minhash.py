@@ -227,3 +227,11 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="d
         .withColumn("component_id", F.coalesce("c", "node", "doc_id"))
         .select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()).alias("kept"))
     )
+
+
+def keep_one(docs: DataFrame, size: int = 5, percent: int = 80, id_col="doc_id", text_col="text") -> DataFrame:
+    """The rows of ``docs`` that near_duplicates keeps, one row for repeated rows of an id; all columns as they were."""
+    gone = near_duplicates(docs, size, percent, id_col, text_col).where("NOT kept").select(F.col("doc_id").alias("near duplicate")).distinct()
+    gone = F.broadcast(gone) if gone.count() <= MOST_SENT else gone
+    left = docs.join(gone, docs[id_col] == gone["near duplicate"], "left_anti")
+    return left.where(F.col(id_col).isNull()).unionAll(left.where(F.col(id_col).isNotNull()).dropDuplicates([id_col]))

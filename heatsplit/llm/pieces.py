@@ -184,7 +184,7 @@ def with_tokens(docs: DataFrame, model: str | None = None, text_col="text") -> D
     at = docs.columns.index(text_col)
     keep = [i for i, c in enumerate(docs.columns) if c not in (text_col, "token_ids", "n_tokens", "round_trip")]
     schema = T.StructType([docs.schema.fields[i] for i in keep])
-    schema = schema.add("token_ids", "array<int>").add("n_tokens", "long").add("round_trip", "boolean")
+    schema = schema.add("token_ids", T.ArrayType(T.IntegerType())).add("n_tokens", T.LongType()).add("round_trip", T.BooleanType())
 
     def run(batches):
         codec = Codec(model)

@@ -140,9 +140,9 @@ def toxicity(docs: DataFrame, labels: DataFrame, id_col="doc_id", text_col="text
     return scored.select("doc_id", (id_fold(F.col("doc_id")) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
-def drop_toxic(docs: DataFrame, labels: DataFrame, text_col="text", id_col="doc_id", bits=BITS, threshold=0.5, **training) -> DataFrame:
-    """The rows of ``docs`` that score below ``threshold``, all columns as they were."""
-    model = docs.sparkSession.sparkContext.broadcast(train(docs, labels, "toxic", id_col, text_col, bits=bits, **training))
+def drop_toxic(docs: DataFrame, labels: DataFrame, text_col="text", id_col="doc_id", bits=BITS, threshold=0.5, source: DataFrame | None = None, **training) -> DataFrame:
+    """The rows of ``docs`` that score below ``threshold``, all columns as they were; training texts come from ``source``."""
+    model = docs.sparkSession.sparkContext.broadcast(train(docs if source is None else source, labels, "toxic", id_col, text_col, bits=bits, **training))
     at = docs.columns.index(text_col)
     schema = docs.schema
 
