@@ -4,6 +4,7 @@ intermediate tables in the cluster's shared folder, and per-task tools."""
 from __future__ import annotations
 
 import atexit
+import functools
 import re
 import shutil
 import tempfile
@@ -18,7 +19,7 @@ from pyspark.sql import functions as F
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 #: Entries of a word cache before it is emptied; bounds a Python worker's memory.
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 300_000
 
 _ASCII_LOWER = str.maketrans({c: chr(c + 32) for c in range(65, 91)})
 
@@ -41,6 +42,31 @@ class WordHashes(dict):
         return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
 
 
+class ByteHashes(dict):
+    """The same for words as UTF-8 bytes: ``bytes.split()`` cuts at exactly the white space of WORD, and ``bytes.lower()``
+    changes A-Z alone, both at C speed."""
+
+    def __missing__(self, word: bytes) -> int:
+        if len(self) >= CACHE_ENTRIES:
+            self.clear()
+        value = self[word] = xxhash.xxh3_64_intdigest(word)
+        return value
+
+    def of(self, words: list[bytes]) -> np.ndarray:
+        return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
+
+
+@functools.cache
+def byte_hashes() -> ByteHashes:
+    """One cache for each Python worker, kept from task to task."""
+    return ByteHashes()
+
+
+def byte_texts(batch: pa.RecordBatch, at: int) -> list[bytes | None]:
+    """A string column as UTF-8, without decoding it."""
+    return batch.column(at).cast(pa.large_binary() if pa.types.is_large_string(batch.column(at).type) else pa.binary()).to_pylist()
+
+
 _M1, _M2, _S = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), np.uint64(31)
 
 

@@ -28,15 +28,16 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, WordHashes, grams, rows, staged, unstage
+from .common import byte_hashes, byte_texts, grams, mix, rows, staged, unstage
+from .packed import BLOBS, by_bucket, dealt, gathered, to_driver, unpack
 
 WINDOW, LEVELS = 20, (5, 10)
 MOST_SENT = 4_000_000
-#: Windows that a task holds before it sends what it has.
-HELD = 2_000_000
+#: Hashes that a task holds before it sends what it has.
+HELD = 1_000_000
 
 
 def _slide(x: np.ndarray, n: int, best) -> np.ndarray:
@@ -60,22 +61,41 @@ def representatives(hashes: np.ndarray, length: int, window: int) -> tuple[np.nd
     return least, parts[_slide(padded, n, np.maximum) == parts]
 
 
-def _counted(each) -> pa.RecordBatch:
-    """(h, n): distinct hashes and how often, up to 2."""
+def _sent(each, parts: int):
+    """Distinct hashes and how often (up to 2), dealt to buckets by hash."""
     h, n = np.unique(np.concatenate([np.empty(0, np.uint64), *each]), return_counts=True)
-    return pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(np.minimum(n, 2), pa.int64())], ["h", "n"])
+    yield from dealt((h % np.uint64(parts)).astype(np.int64), h, np.minimum(n, 2).astype(np.uint64))
 
 
-def _first_level(batches, length: int, window: int):
-    known, held, size = WordHashes(), [], 0
+def _hashes_of(batch, words: bool) -> list[np.ndarray]:
+    """Word hashes of each row, of a text (column 1) or of a segment (column 2)."""
+    if words:
+        return [np.frombuffer(x, np.uint64) for x in batch.column(2).to_pylist()]
+    known = byte_hashes()
+    return [known.of(t.split()) if t else np.empty(0, np.uint64) for t in byte_texts(batch, 1)]
+
+
+def _level(batches, length: int, window: int, words: bool, parts: int):
+    held, size = [], 0
     for batch in rows(batches):
-        for text in batch.column(1).to_pylist():
-            held.append(representatives(known.of(WORD.findall(text)), length, window)[1] if text else np.empty(0, np.uint64))
+        for hashes in _hashes_of(batch, words):
+            held.append(representatives(hashes, length, window)[1])
             size += len(held[-1])
         if size > HELD:
-            yield _counted(held)
+            yield from _sent(held, parts)
             held, size = [], 0
-    yield _counted(held)
+    yield from _sent(held, parts)
+
+
+def _repeated(batches):
+    """Of each bucket the hashes that occur twice or more, sorted."""
+    for bucket, (h, n) in gathered(batches):
+        order = np.argsort(h, kind="stable")
+        h, n = h[order], n[order]
+        first = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]])) if len(h) else np.empty(0, np.int64)
+        found = h[first][np.add.reduceat(n, first) > 1] if len(h) else h
+        if len(found):
+            yield from dealt(np.full(len(found), bucket), found)
 
 
 def _runs(kept: np.ndarray) -> list[tuple[int, int]]:
@@ -98,27 +118,22 @@ def _segment_batch(found) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.binary()))], ["doc_id", "place", "words"])
 
 
-def _repeated(counts: DataFrame) -> DataFrame:
-    return counts.groupBy("h").agg(F.sum("n").alias("n")).where("n > 1").select("h")
-
-
-def _sorted_hashes(found: DataFrame) -> np.ndarray:
-    return np.sort(found.toPandas()["h"].to_numpy(np.int64).view(np.uint64))
+def _cut(batch, repeated_of, length: int, window: int, words: bool):
+    out, places = [], batch.column(1).to_pylist() if words else [0] * batch.num_rows
+    for at, (doc, place, hashes) in enumerate(zip(batch.column(0).to_pylist(), places, _hashes_of(batch, words))):
+        out += _segments(doc, place, hashes, representatives(hashes, length, window)[0], repeated_of(at), window)
+    return _segment_batch(out)
 
 
 def _survivors_sent(source: DataFrame, found: DataFrame, length: int, window: int) -> DataFrame:
-    sent = source.sparkSession.sparkContext.broadcast(_sorted_hashes(found))
+    each = [c[0] for c in to_driver(found)]  # MOST_SENT hashes at most
+    sent = source.sparkSession.sparkContext.broadcast(np.sort(np.concatenate([np.empty(0, np.uint64), *each])))
     words = source.columns[-1] == "words"
 
     def run(batches):
-        known, repeated = WordHashes(), sent.value
+        repeated = sent.value
         for batch in rows(batches):
-            out = []
-            for row in zip(*(c.to_pylist() for c in batch.columns)):
-                hashes = np.frombuffer(row[2], np.uint64) if words else known.of(WORD.findall(row[1] or ""))
-                least = representatives(hashes, length, window)[0]
-                out += _segments(row[0], row[1] if words else 0, hashes, least, repeated, window)
-            yield _segment_batch(out)
+            yield _cut(batch, lambda at: repeated, length, window, words)
 
     return source.mapInArrow(run, SEGMENTS)
 
@@ -128,124 +143,120 @@ def _survivors_joined(source: DataFrame, found: DataFrame, length: int, window:
     words = source.columns[-1] == "words"
 
     def posted(batches):
-        known = WordHashes()
         for batch in rows(batches):
-            ids, hs = [], []
-            for row in zip(*(c.to_pylist() for c in batch.columns)):
-                hashes = np.frombuffer(row[2], np.uint64) if words else known.of(WORD.findall(row[1] or ""))
-                h = np.unique(representatives(hashes, length, window)[0])
-                ids += [row[0]] * len(h)
-                hs.append(h)
+            hs = [np.unique(representatives(h, length, window)[0]) for h in _hashes_of(batch, words)]
+            ids = np.repeat(np.arange(batch.num_rows), [len(h) for h in hs])
             flat = np.concatenate([np.empty(0, np.uint64), *hs])
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(flat.view(np.int64))], ["id", "h"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(ids)), pa.array(flat.view(np.int64))], ["id", "h"])
+
+    def listed(batches):
+        for batch in batches:
+            for blob in batch.column(1).to_pylist():
+                yield pa.RecordBatch.from_arrays([pa.array(unpack(blob)[0].view(np.int64))], ["h"])
 
     def run(batches):
-        known = WordHashes()
         for batch in rows(batches):
-            out = []
-            for row in zip(*(c.to_pylist() for c in batch.columns)):
-                hashes = np.frombuffer(row[2], np.uint64) if words else known.of(WORD.findall(row[1] or ""))
-                least = representatives(hashes, length, window)[0]
-                out += _segments(row[0], row[1] if words else 0, hashes, least, np.sort(np.array(row[3], np.int64).view(np.uint64)), window)
-            yield _segment_batch(out)
+            sets = batch.column(3).to_pylist()
+            yield _cut(batch, lambda at: np.sort(np.array(sets[at], np.int64).view(np.uint64)), length, window, words)
 
     if not words:
         source = source.withColumn("place", F.lit(0).cast("long")).select("doc_id", "text", "place")
-    per = source.mapInArrow(posted, "id long, h long").distinct().join(found, "h", "left_semi").groupBy("id").agg(F.collect_set("h").alias("hs"))
+    hashes = found.mapInArrow(listed, "h long")
+    per = source.mapInArrow(posted, "id long, h long").distinct().join(hashes, "h", "left_semi").groupBy("id").agg(F.collect_set("h").alias("hs"))
     return source.join(per, source.doc_id.eqNullSafe(per.id)).select(*source.columns, "hs").mapInArrow(run, SEGMENTS)
 
 
+def _size(found: DataFrame) -> int:
+    """Hashes in a packed table."""
+
+    def run(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([len(unpack(x)[0]) for x in batch.column(1).to_pylist()], pa.int64())], ["n"])
+
+    return found.mapInArrow(run, "n long").agg(F.sum("n")).first()[0] or 0
+
+
 def _survivors(source: DataFrame, found: DataFrame, length: int, window: int, most: int) -> DataFrame:
-    return (_survivors_sent if found.count() <= most else _survivors_joined)(source, found, length, window)
+    return (_survivors_sent if _size(found) <= most else _survivors_joined)(source, found, length, window)
 
 
-def _next_level(batches, length: int, window: int):
-    held, size = [], 0
-    for batch in rows(batches, 4096):
-        for x in batch.column(2).to_pylist():
-            held.append(representatives(np.frombuffer(x, np.uint64), length, window)[1])
-            size += len(held[-1])
-        if size > HELD:
-            yield _counted(held)
-            held, size = [], 0
-    yield _counted(held)
+_NULL = -(1 << 63)
+
 
+def _last_level(batches, window: int, parts: int):
+    """A task's windows.  The first place of each window goes to the window's bucket; later places are removals already and go
+    to buckets below zero, spread by document."""
 
-def _last_level(batches, window: int):
-    """A task's windows: the first place of each window (dup 0), and all its later places (dup 1)."""
     def places(held):
         ids = np.concatenate([np.full(len(h), d, np.int64) for d, _, h in held])
         at = np.concatenate([p + np.arange(len(h), dtype=np.int64) for _, p, h in held])
         h = np.concatenate([h for _, _, h in held])
         order = np.lexsort((at, ids, h))
-        ids, at, h = ids[order], at[order], h[order]
-        dup = np.concatenate([[False], h[1:] == h[:-1]])
-        key = np.where(dup, grams(ids.view(np.uint64) + at.view(np.uint64), 1), h)
-        return pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(ids), pa.array(at), pa.array(dup)], ["h", "doc_id", "place", "dup"])
+        dup = np.concatenate([[False], h[order][1:] == h[order][:-1]])
+        for part, kind in ((np.sort(order[~dup]), 0), (np.sort(order[dup]), 1)):
+            share = (h if kind == 0 else mix(ids.view(np.uint64)))[part] % np.uint64(parts)
+            yield from dealt(share.astype(np.int64) if kind == 0 else -1 - share.astype(np.int64), h[part], ids[part].view(np.uint64), at[part].view(np.uint64))
 
     held, size = [], 0
     for batch in rows(batches, 4096):
         for d, p, x in zip(*(c.to_pylist() for c in batch.columns)):
             h = grams(np.frombuffer(x, np.uint64), window)
-            held.append((-(1 << 63) if d is None else d, p, h))
+            held.append((_NULL if d is None else d, p, h))
             size += len(h)
         if size > HELD:
-            yield places(held)
+            yield from places(held)
             held, size = [], 0
     if held:
-        yield places(held)
+        yield from places(held)
+
+
+def _later(batches, parts: int):
+    """Places of windows that start earlier elsewhere, dealt to buckets of documents."""
+    for bucket, (h, ids, at) in gathered(batches):
+        ids, at = ids.view(np.int64), at.view(np.int64)
+        if bucket >= 0:
+            order = np.lexsort((at, ids, h))
+            order = order[np.concatenate([[False], h[order][1:] == h[order][:-1]])]
+            ids, at = ids[order], at[order]
+        order = np.lexsort((at, ids))
+        ids, at = ids[order], at[order]
+        if len(ids):
+            yield from dealt((mix(ids.view(np.uint64)) % np.uint64(parts)).astype(np.int64), ids.view(np.uint64), at.view(np.uint64))
 
 
 def _ranges(batches, window: int):
-    """Merged word ranges to remove, a row per document; rows arrive sorted by document and place."""
-    last, out = None, []
-    cols = ([], [], [])
-
-    def close():
-        if last is not None:
-            at = np.array(out, np.int64)
-            cut = np.flatnonzero(np.diff(at) > window) + 1
-            first, end = at[np.concatenate([[0], cut])], at[np.concatenate([cut - 1, [len(at) - 1]])] + window
-            for col, x in zip(cols, (last, first.tolist(), end.tolist())):
-                col.append(x)
-
-    def batch_of():
-        made = pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64())))], ["id", "starts", "ends"])
-        for c in cols:
-            c.clear()
-        return made
-
-    for batch in batches:
-        for d, p in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-            if d != last:
-                close()
-                last, out = d, []
-            out.append(p)
-        yield batch_of()
-    close()
-    yield batch_of()
+    """Merged word ranges to remove, a row per document."""
+    for _, (ids, at) in gathered(batches):
+        ids, at = ids.view(np.int64), at.view(np.int64)
+        order = np.lexsort((at, ids))
+        ids, at = ids[order], at[order]
+        fresh = np.concatenate([[True], ids[1:] != ids[:-1]])
+        first = np.flatnonzero(fresh | np.concatenate([[True], at[1:] > at[:-1] + window]))
+        starts, ends = at[first], at[np.concatenate([first[1:] - 1, [len(at) - 1]])] + window
+        doc = np.flatnonzero(fresh[first])
+        offsets = pa.array(np.concatenate([doc, [len(first)]]).astype(np.int32))
+        yield pa.RecordBatch.from_arrays([pa.array(ids[first][doc]), pa.ListArray.from_arrays(offsets, pa.array(starts)), pa.ListArray.from_arrays(offsets, pa.array(ends))], ["id", "starts", "ends"])
 
 
 def removals(docs: DataFrame, window: int = WINDOW, levels: tuple[int, ...] = LEVELS, most: int = MOST_SENT) -> DataFrame:
     """id, starts, ends: merged ranges of words to remove from each document of (doc_id, text) that has any."""
-    spark = docs.sparkSession
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     source, earlier = docs, None
-    for at, length in enumerate(levels):
-        run = _first_level if at == 0 else _next_level
-        found = staged(_repeated(source.mapInArrow(lambda b, run=run, length=length: run(b, length, window), "h long, n long")), "repeated")
+    for length in levels:
+        words = source.columns[-1] == "words"
+        sent = source.mapInArrow(lambda b, words=words, length=length: _level(b, length, window, words, parts), BLOBS)
+        found = staged(by_bucket(sent, parts).mapInArrow(_repeated, BLOBS), "repeated")
         source = staged(_survivors(source, found, length, window, most), "segments")
         unstage(found)
         if earlier is not None:
             unstage(earlier)
         earlier = source
-    places = source.mapInArrow(lambda b: _last_level(b, window), "h long, doc_id long, place long, dup boolean")
-    first = F.min(F.struct("doc_id", "place")).over(Window.partitionBy("h", "dup"))
-    later = places.withColumn("first", first).where("dup OR doc_id <> first.doc_id OR place <> first.place").select("doc_id", "place")
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    return later.repartition(parts, "doc_id").sortWithinPartitions("doc_id", "place").mapInArrow(lambda b: _ranges(b, window), "id long, starts array<long>, ends array<long>")
+    places = source.mapInArrow(lambda b: _last_level(b, window, parts), BLOBS)
+    later = by_bucket(places, parts).mapInArrow(lambda b: _later(b, parts), BLOBS)
+    return by_bucket(later, parts).mapInArrow(lambda b: _ranges(b, window), "id long, starts array<long>, ends array<long>")
 
 
-def _kept(words: list[str], starts, ends) -> list[str]:
+def _kept(words: list[bytes], starts, ends) -> list[bytes]:
     out, end = [], 0
     for a, b in zip(starts or (), ends or ()):
         out += words[end:a]
@@ -272,14 +283,14 @@ def _joined(docs, window, levels, id_col, text_col, most, digested: bool) -> Dat
     def run(batches):
         for batch in rows(batches):
             n, removed, out = [], [], []
-            for text, starts, ends in zip(*(batch.column(i).to_pylist() for i in (1, 2, 3))):
-                words = WORD.findall(text or "")
+            for text, starts, ends in zip(byte_texts(batch, 1), *(batch.column(i).to_pylist() for i in (2, 3))):
+                words = text.split() if text else []
                 kept = _kept(words, starts, ends)
                 n.append(len(words)), removed.append(len(words) - len(kept))
-                joined = " ".join(kept)
-                out.append(hashlib.sha256(joined.encode()).hexdigest() if digested else joined)
+                joined = b" ".join(kept)
+                out.append(hashlib.sha256(joined).hexdigest() if digested else joined.decode())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(out, pa.string())], ["doc_id", "n_words", "n_removed", name])
 
     found = removals(slim, window, levels, most)
-    key = F.coalesce(F.col("doc_id"), F.lit(-(1 << 63)))
+    key = F.coalesce(F.col("doc_id"), F.lit(_NULL))
     return slim.join(found, key == F.col("id"), "left").select("doc_id", "text", "starts", "ends").mapInArrow(run, f"doc_id long, n_words long, n_removed long, {name} string")
