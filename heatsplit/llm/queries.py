@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 import corpus_pipeline
 
-from . import brown, decontam, fertility, hierbayes, minhash, pieces, rans, secrets, substring, toxicity
+from . import brown, decontam, fertility, hierbayes, minhash, pieces, rans, secrets, sql, substring, toxicity
 from .common import table
 
 
@@ -65,4 +65,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op2_near_duplicates": sql.NEAR_DUPLICATES, "op8_decontamination": sql.DECONTAMINATION,
+        "op9_secrets": sql.SECRETS, "op10_repeats": sql.REPEATS,
+    }
