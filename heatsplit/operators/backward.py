@@ -8,7 +8,7 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..session import staged
@@ -98,9 +98,10 @@ def classify(log: DataFrame, k: int, a: float, chunk: str | int = "predict", ini
         deeper = min(end - begin + 1, next_depth(depth, chunk, accept, end, first_depth))
         t = end - deeper + 1
         piece = log.where((F.col("slice") >= t) & (F.col("slice") <= end - depth))
-        pairs = presence(piece)
+        seen = Observation()  # counts the chunk's rows while they are read
+        pairs = presence(piece.observe(seen, F.count(F.lit(1)).alias("n")))
         held = staged(accumulate(state, pairs, a, end, accept, gate), "state")
-        got = piece.agg(F.count("*").alias("n")).first()["n"]
+        got = seen.get["n"]
         entries = held.count()
         lows = held.select(lower(F.col("est"), a, end, begin, initial).alias("lo"))
         kth = selection.kth_largest(lows, "lo", k)

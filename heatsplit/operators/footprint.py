@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 
-from . import backward, hitrate, parallel_backward
+from ..session import staged
+from . import backward, forward, hitrate, parallel_backward, parallel_forward
 from .clock import extent
 
 
@@ -28,3 +31,23 @@ def depth_sweep(log: DataFrame, settings: dict[str, int], a: float) -> DataFrame
         last = c.steps[-1]
         rows.append((name, k, len(c.steps), end - last[1] + 1, end - begin + 1, c.rows_read, c.max_entries, last[9], last[11]))
     return log.sparkSession.createDataFrame(rows, "setting string, k long, rounds int, slices_read long, slices long, rows_read long, entries long, overlap long, early boolean")
+
+
+def timed(log: DataFrame, ks: list[int], a: float, n: int) -> DataFrame:
+    """method, k, seconds, rows_read, entries: the log is stored first, each classifier runs to the end of its result."""
+    log, rows = staged(log, "timed"), []
+    total = log.count()
+    for k in ks:
+        forms = {
+            "forward": lambda k=k: forward.classify(log, k, a),
+            "forward_by_record": lambda k=k: parallel_forward.by_record(log, k, a, n),
+            "forward_by_slices": lambda k=k: parallel_forward.by_slices(log, k, a, n),
+            "backward": lambda k=k: backward.classify(log, k, a),
+            "backward_parallel": lambda k=k: parallel_backward.classify(log, k, a, n),
+        }
+        for name, run in forms.items():
+            began = time.time()
+            c = run()
+            c.hot.write.format("noop").mode("overwrite").save()
+            rows.append((name, k, time.time() - began, c.rows_read or total, c.max_entries))
+    return log.sparkSession.createDataFrame(rows, "method string, k long, seconds double, rows_read long, entries long")

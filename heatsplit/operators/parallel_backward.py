@@ -9,7 +9,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from ..session import staged
@@ -87,8 +87,9 @@ class Streams:
         if depth == self.depth:
             return
         chunk = self.log.where((F.col("slice") > self.end - depth) & (F.col("slice") <= self.end - self.depth))
-        got = chunk.count()
-        self.state = staged(accumulate(self.state, presence(chunk), self.a, self.end, None, gate=False), "streams")
+        seen = Observation()
+        self.state = staged(accumulate(self.state, presence(chunk.observe(seen, F.count(F.lit(1)).alias("n"))), self.a, self.end, None, gate=False), "streams")
+        got = seen.get["n"]
         self.depth = depth
         self.tightens += 1
         entries = self.state.count()

@@ -353,3 +353,37 @@ def slice_size_sweep(spark, d):
         one = footprint.depth_sweep(zipf_log(spark, d, size), {f"slice={size}": k}, A)
         out = one if out is None else out.unionAll(one)
     return out
+
+
+def _experiment(raw: DataFrame, n: int, size: int, rates=(1.0, 0.1)) -> DataFrame:
+    """method, rate, k, perfect, hit_rate, loss: smoothing (by decay), LRU-2, ARC and LRU against the perfect classifier at
+    several hot sizes, with the whole log and with a tenth of it.  Smoothing is scored by its final set, caches online."""
+    ks = sorted({max(1, int(n * s)) for s in (0.01, 0.05, 0.1, 0.3)})
+    counts = baselines.counts(raw)
+    perfect = hitrate.curve(counts.withColumnRenamed("n", "c"), counts, ks, [F.desc("c"), F.asc("record_id")])
+    cached = hitrate.of_trace(caches.simulate(raw, ["lru2", "arc", "lru"], ks, rates)).select(F.col("policy").alias("method"), "rate", F.col("capacity").alias("k"), "hit_rate")
+    out = cached.join(F.broadcast(perfect.select("k", F.col("hit_rate").alias("perfect"))), "k").select("method", "rate", "k", "perfect", "hit_rate", F.round(F.col("perfect") - F.col("hit_rate"), 9).alias("loss"))
+    for rate in rates:
+        log = clock.assign_slices(sampling.by_transaction(raw, rate) if rate < 1 else raw, size).select("record_id", "slice")
+        for a in (0.05, 0.001):
+            curve = hitrate.curve(smoothing.heat(log, a), counts, ks, selection.official())
+            out = out.unionByName(hitrate.loss(perfect, curve, f"es_{a}").withColumn("rate", F.lit(rate)))
+    return out
+
+
+@query()
+def accuracy_skewed(spark, d):
+    n, size, _ = sizes(spark, d)
+    return _experiment(zipf_raw(spark, d), n, size)
+
+
+@query()
+def accuracy_nonuniform(spark, d):
+    n, size, _ = sizes(spark, d, "customer")
+    return _experiment(nonuniform_raw(spark, d), n, size)
+
+
+@query()
+def classification_times(spark, d):
+    """method, k, seconds, rows_read, entries of every classifier on one stored log: wall time is this machine's."""
+    return footprint.timed(zipf_log(spark, d), [sizes(spark, d)[0] // 100, sizes(spark, d)[2]], A, 8)
