@@ -17,7 +17,9 @@ from the smoothing alone.  Only the id and text columns are read.
 
 from __future__ import annotations
 
+import functools
 import math
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -25,7 +27,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import CACHE_ENTRIES, WORD, WordHashes, id_fold, lower_ascii, rows, staged
+from .common import CACHE_ENTRIES, byte_texts, id_fold, rows, staged
+from .packed import BLOBS, by_bucket, dealt, gathered, to_driver
 
 #: Words with units of their own, units for endings, classes, sweeps, words whose counts are broadcast.
 OWN, ENDINGS, CLASSES, SWEEPS, FREQUENT = 1024, 512, 64, 8, 1 << 18
@@ -35,38 +38,59 @@ END = xxhash.xxh3_64_intdigest(b"\x00end of text")
 HELD = 2_000_000
 
 
-def ending(word: str) -> int:
-    """Unit of a word by its last two characters."""
-    return xxhash.xxh3_64_intdigest(word.rstrip(".,;:!?")[-2:].encode("utf-8", "surrogatepass")) % ENDINGS
+def ending(word: bytes) -> int:
+    """Unit of a word by its last three bytes."""
+    return xxhash.xxh3_64_intdigest(word.rstrip(b".,;:!?")[-3:]) % ENDINGS
 
 
 class Words(dict):
-    """word -> place in ``hashes`` and ``endings``; emptied by ``room`` between texts."""
+    """word (UTF-8) -> place in ``hashes`` and ``endings``; place 0 is the end.  Emptied by ``room`` between flushes."""
 
     def __init__(self):
         super().__init__()
-        self.hashes, self.endings = [END], [0]
-        self._array = None
+        self.hashes, self.endings = array("Q", [END]), array("H", [0])
 
-    def __missing__(self, word: str) -> int:
+    def __missing__(self, word: bytes) -> int:
         at = self[word] = len(self.hashes)
-        self.hashes.append(xxhash.xxh3_64_intdigest(word.encode("utf-8", "surrogatepass")))
+        self.hashes.append(xxhash.xxh3_64_intdigest(word))
         self.endings.append(ending(word))
         return at
 
-    def room(self) -> None:
-        if len(self.hashes) > CACHE_ENTRIES:
+    def room(self) -> bool:
+        """Whether it was emptied, so that places given before hold no longer."""
+        if full := len(self.hashes) > CACHE_ENTRIES:
             self.clear()
-            del self.hashes[1:], self.endings[1:]
+            self.hashes, self.endings = array("Q", [END]), array("H", [0])
+        return full
 
-    def tokens(self, text: str | None) -> np.ndarray:
-        """Places of a text's tokens; 0 is the end."""
-        words = WORD.findall(lower_ascii(text)) if text else []
+    def since(self, place: int) -> tuple[np.ndarray, np.ndarray]:
+        """Hashes and endings of the words from a place on."""
+        return np.array(self.hashes[place:], np.uint64), np.array(self.endings[place:], np.int64)
+
+    def tokens(self, text: bytes | None) -> np.ndarray:
+        words = text.lower().split() if text else []
         return np.fromiter(map(self.__getitem__, words), np.int64, len(words)) if words else np.empty(0, np.int64)
 
 
+@functools.cache
+def known_words() -> Words:
+    """One for each Python worker, kept from task to task."""
+    return Words()
+
+
+class Column:
+    """An array with a value for each place, made as words come."""
+
+    def __init__(self):
+        self.data = np.empty(0)
+
+    def extend(self, new: np.ndarray) -> None:
+        self.data = new if not len(self.data) else np.concatenate([self.data, new])
+
+
 def _count(batches):
-    words, held, size = Words(), [], 0
+    words, held, size = known_words(), [], 0
+    words.room()
 
     def counted():
         total = np.zeros(len(words.hashes), np.int64)
@@ -74,11 +98,11 @@ def _count(batches):
             total += np.bincount(x, minlength=len(total))
             total[0] += 1
         used = np.flatnonzero(total)
-        hashes, endings = np.array(words.hashes, np.uint64), np.array(words.endings, np.int64)
+        hashes, endings = words.since(0)
         return pa.RecordBatch.from_arrays([pa.array(hashes[used].view(np.int64)), pa.array(endings[used]), pa.array(total[used])], ["h", "ending", "n"])
 
     for batch in rows(batches):
-        found = [words.tokens(t) for t in batch.column(1).to_pylist()]
+        found = [words.tokens(t) for t in byte_texts(batch, 1)]
         # one entry for all of a batch's tokens; ends are counted apart
         held.append(np.concatenate([np.empty(0, np.int64), *found, np.zeros(len(found) - 1, np.int64)]) if found else np.empty(0, np.int64))
         size += len(held[-1])
@@ -108,26 +132,26 @@ class Units:
         return np.where(hashes == np.uint64(END), 0, np.where(found, 1 + at, 1 + len(self.own) + endings))
 
 
-def _pairs(batches, units: Units):
-    words, total, before = Words(), None, None
-    codes, size = [], 0
+def _pairs(batches, units: Units, parts: int):
+    """Counts of neighbouring units, dealt to buckets by the first unit."""
+    words, total, unit = known_words(), np.zeros(units.size * units.size, np.uint32), Column()
+    words.room()
+    for batch in rows(batches):
+        places = [np.concatenate([words.tokens(t), [0]]) for t in byte_texts(batch, 1)]
+        unit.extend(units.of(*words.since(len(unit.data))))
+        u = unit.data[np.concatenate(places)] if places else np.empty(0, np.int64)
+        # an end comes before each text's first word, and texts follow one another
+        np.add.at(total, np.concatenate([[0], u[:-1]]) * units.size + u if len(u) else u, 1)
+        if words.room():
+            unit = Column()
+    used = np.flatnonzero(total)
+    yield from dealt(used // units.size % parts, used.astype(np.uint64), total[used].astype(np.uint64))
 
-    def counted():
-        code, n = np.unique(np.concatenate([np.empty(0, np.int64), *codes]), return_counts=True)
-        return pa.RecordBatch.from_arrays([pa.array(code), pa.array(n, pa.int64())], ["code", "n"])
 
-    for batch in rows(batches):
-        places = [np.concatenate([words.tokens(t), [0]]) for t in batch.column(1).to_pylist()]
-        unit = units.of(np.array(words.hashes, np.uint64), np.array(words.endings, np.int64))
-        for p in places:
-            u = unit[p]
-            codes.append(np.concatenate([[0], u[:-1]]) * units.size + u)
-            size += len(u)
-        if size > HELD:
-            yield counted()
-            codes, size = [], 0
-        words.room()
-    yield counted()
+def _pair_sums(batches):
+    for bucket, (code, n) in gathered(batches):
+        code, at = np.unique(code, return_inverse=True)
+        yield from dealt(np.full(len(code), bucket), code, np.bincount(at, n).astype(np.uint64))
 
 
 def exchange(pairs: np.ndarray, classes: int, sweeps: int) -> np.ndarray:
@@ -212,9 +236,11 @@ def train(docs: DataFrame, own: int = OWN, classes: int = CLASSES, sweeps: int =
     owned = hashes[hashes != np.uint64(END)][:own]
     units = Units(owned)
     sent = spark.sparkContext.broadcast(units)
-    found = docs.mapInArrow(lambda b: _pairs(b, sent.value), "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toPandas()  # at most units.size ** 2 rows
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    found = by_bucket(docs.mapInArrow(lambda b: _pairs(b, sent.value, parts), BLOBS), parts).mapInArrow(_pair_sums, BLOBS)
     pairs = np.zeros(units.size * units.size)
-    pairs[found["code"].to_numpy(np.int64)] = found["n"]
+    for code, times in to_driver(found):  # at most units.size ** 2 numbers
+        pairs[code.astype(np.int64)] = times
     pairs = pairs.reshape(units.size, units.size)
     label = exchange(pairs, classes, sweeps)
     one = np.zeros((units.size, classes))
@@ -235,14 +261,17 @@ SCORED = "row long, doc_id long, k long, times long, n_tokens long, known long,
 
 def _score(batches, sent):
     model: Model = sent.value
-    words, none = Words(), np.empty(0, np.int64)
+    words, none = known_words(), np.empty(0, np.int64)
+    words.room()
+    every = [Column() for _ in range(4)]
     for batch in rows(batches):
-        places = [np.concatenate([words.tokens(t), [0]]) for t in batch.column(2).to_pylist()]
-        hashes = np.array(words.hashes, np.uint64)
-        count = model.counts(hashes)
-        cls = model.label[model.units.of(hashes, np.array(words.endings, np.int64))]
-        first = np.where(count >= 0, np.log10(np.maximum(count, 0) + HALF), 0.0)
-        emission = model.emission_base[cls]
+        places = [np.concatenate([words.tokens(t), [0]]) for t in byte_texts(batch, 2)]
+        new, endings = words.since(len(every[0].data))
+        found = model.counts(new)
+        of = model.label[model.units.of(new, endings)]
+        for column, x in zip(every, (found, of, np.where(found >= 0, np.log10(np.maximum(found, 0) + HALF), 0.0), model.emission_base[of])):
+            column.extend(x)
+        count, cls, first, emission = (c.data for c in every)
         cols = [[], [], [], [], [], [], [], []]
         for row, doc, p in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), places):
             c, s = cls[p], float(first[p].sum())
@@ -254,12 +283,13 @@ def _score(batches, sent):
             rare, times = np.unique(p[~known], return_counts=True) if not known.all() else (none, none)
             if len(rare):
                 m = len(rare)
-                for col, x in zip(cols, (np.full(m, row), [doc] * m, hashes[rare].view(np.int64), times, np.zeros(m, np.int64), np.zeros(m, np.int64), np.zeros(m), np.zeros(m))):
+                for col, x in zip(cols, (np.full(m, row), [doc] * m, np.frombuffer(words.hashes, np.uint64)[rare].view(np.int64), times, np.zeros(m, np.int64), np.zeros(m, np.int64), np.zeros(m), np.zeros(m))):
                     col.append(x)
         kinds = [pa.int64()] * 6 + [pa.float64()] * 2
         made = [pa.array([y for x in col for y in x] if i == 1 else np.concatenate(col), t) for i, (col, t) in enumerate(zip(cols, kinds))] if cols[0] else [pa.array([], t) for t in kinds]
         yield pa.RecordBatch.from_arrays(made, [x.split()[0] for x in SCORED.split(", ")])
-        words.room()
+        if words.room():
+            every = [Column() for _ in range(4)]
 
 
 def score(docs: DataFrame, held_out_fold: int = 1, id_col="doc_id", text_col="text", **options) -> DataFrame:
