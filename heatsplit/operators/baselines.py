@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..sources.workloads import hashed
 from . import selection
+from .clock import with_sequence
 
 
 def counts(raw: DataFrame) -> DataFrame:
@@ -35,8 +36,9 @@ def lru_k_rank(raw: DataFrame, k: int = 2, mode: str = "gap") -> DataFrame:
     enough = F.size("times") >= k
     kth = F.try_element_at("times", F.lit(k))
     distance = F.when(enough, (F.element_at("times", 1) if mode == "gap" else F.col("e")) - kth)
-    order = Window.orderBy(F.asc_nulls_last("distance"), F.desc("last"), "record_id")
-    return per.select("record_id", distance.alias("distance"), F.element_at("times", 1).alias("last")).withColumn("rank", F.row_number().over(order).cast("long"))
+    ranked = per.select("record_id", distance.alias("distance"), F.element_at("times", 1).alias("last"))
+    ranked = with_sequence(ranked, [F.asc_nulls_last("distance"), F.desc("last"), F.asc("record_id")])
+    return ranked.withColumn("rank", F.col("seq") + 1).drop("seq")
 
 
 def lru_k_hot(raw: DataFrame, hot: int, k: int = 2, mode: str = "backward") -> DataFrame:

@@ -10,7 +10,7 @@ from ..session import staged
 _ROW_BITS = 33
 
 
-def with_sequence(df: DataFrame, order_cols: list[str], method: str = "offsets", partitions: int | None = None) -> DataFrame:
+def with_sequence(df: DataFrame, order_cols: list[str | Column], method: str = "offsets", partitions: int | None = None) -> DataFrame:
     """Adds ``seq``, the position 0, 1, ... of each row in the order of ``order_cols`` (equal rows are interchangeable).
 
     "offsets" sorts ranges in parallel and adds to each row's place in its range the rows of the ranges before it (one

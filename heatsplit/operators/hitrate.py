@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .parallel_forward import segment_of
-from .clock import extent
+from .clock import extent, with_sequence
 
 
 def of_set(raw: DataFrame, hot: DataFrame) -> DataFrame:
@@ -26,7 +26,7 @@ def curve(ranked: DataFrame, counts: DataFrame, ks: list[int], order: list) -> D
     """k, hits, hit_rate for all sizes in one pass: records that a method ranks (by ``order``), with their counts.  Records
     outside the ranking come last and never hit."""
     total = counts.agg(F.sum("n").alias("accesses"))
-    placed = ranked.withColumn("place", F.row_number().over(Window.orderBy(*order))).where(F.col("place") <= max(ks, default=0))
+    placed = with_sequence(ranked, order).withColumn("place", F.col("seq") + 1).where(F.col("place") <= max(ks, default=0))
     grid = ranked.sparkSession.createDataFrame([(int(k),) for k in ks], "k long")
     hits = F.broadcast(grid).join(placed.join(counts, "record_id"), F.col("place") <= F.col("k")).groupBy("k").agg(F.sum("n").alias("hits"))
     return hits.crossJoin(F.broadcast(total)).select("k", "hits", F.round(F.col("hits") / F.col("accesses"), 9).alias("hit_rate"))
@@ -49,9 +49,10 @@ def agreement(hot: DataFrame, truth: DataFrame) -> DataFrame:
 
 def rank_correlation(a: DataFrame, b: DataFrame, value_a: str, value_b: str) -> DataFrame:
     """Spearman correlation of two rankings of the same records (Pearson of average ranks)."""
-    ranks = lambda v: (F.rank().over(Window.orderBy(F.desc(v))) + (F.count("*").over(Window.partitionBy(v)) - 1) / 2)
     both = a.select("record_id", F.col(value_a).alias("va")).join(b.select("record_id", F.col(value_b).alias("vb")), "record_id")
-    return both.select(ranks("va").alias("ra"), ranks("vb").alias("rb")).agg(F.round(F.corr("ra", "rb"), 9).alias("spearman"))
+    for v, r in (("va", "ra"), ("vb", "rb")):
+        both = with_sequence(both, [F.desc(v)]).withColumn(r, F.avg("seq").over(Window.partitionBy(v))).drop("seq")
+    return both.agg(F.round(F.corr("ra", "rb"), 9).alias("spearman"))
 
 
 def entries_forward(log: DataFrame) -> DataFrame:

@@ -33,7 +33,11 @@ def top_k(df: DataFrame, k: int, value: str = "heat", record: str = "record_id")
 
 
 def ranked(df: DataFrame, k: int, value: str = "heat", record: str = "record_id") -> DataFrame:
-    """top_k with its rank 1..k; ranks are made on k rows only."""
+    """top_k with its rank 1..k; ranks are made on k rows only, in one task for a small k and by ranges for a large one."""
+    if k > SMALL_K:
+        from .clock import with_sequence
+
+        return with_sequence(top_k(df, k, value, record), official(value, record)).withColumn("rank", F.col("seq") + 1).drop("seq")
     return top_k(df, k, value, record).withColumn("rank", F.row_number().over(Window.orderBy(*official(value, record))).cast("long"))
 
 

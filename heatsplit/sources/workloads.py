@@ -59,10 +59,13 @@ def zipf_exact(raw: DataFrame, ids: DataFrame, id_col: str, s: float = 1.0, seed
 
     The ranges are cut at bucket edges, so the join is an equality on the bucket and a check of the range."""
     n = ids.count()
-    w = Window.orderBy(id_col)
-    weights = ids.select(F.col(id_col).alias("record_id"), F.row_number().over(w).alias("rank")).withColumn("w", F.pow(F.col("rank").cast("double"), F.lit(-s)))
-    total = sum(j**-s for j in range(1, n + 1))
-    upto = F.sum("w").over(Window.orderBy("rank")) / total
+    ranked = with_sequence(ids.select(F.col(id_col).alias("record_id")), ["record_id"]).withColumn("rank", F.col("seq") + 1)
+    weights = ranked.withColumn("w", F.pow(F.col("rank").cast("double"), F.lit(-s))).withColumn("block", F.expr("seq div 65536"))
+    # prefix sums in two levels: blocks of ranks, and ranks inside a block
+    blocks = weights.groupBy("block").agg(F.sum("w").alias("bw")).withColumn("before", F.coalesce(F.sum("bw").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)))
+    total = blocks.agg(F.sum("bw")).first()[0]
+    weights = weights.join(F.broadcast(blocks.select("block", "before")), "block")  # a row for 65,536 records
+    upto = (F.col("before") + F.sum("w").over(Window.partitionBy("block").orderBy("rank"))) / total
     ranges = weights.select("record_id", (upto - F.col("w") / total).alias("lo"), F.when(F.col("rank") == n, 1.0).otherwise(upto).alias("hi"))
     ranges = ranges.withColumn("bucket", F.explode(F.sequence(F.floor(F.col("lo") * buckets), F.least(F.floor(F.col("hi") * buckets), F.lit(buckets - 1)))))
     u = raw.drop("record_id").withColumn("u", hashed(seed) / F.lit(4294967296.0)).withColumn("bucket", F.floor(F.col("u") * buckets))
