@@ -303,7 +303,7 @@ def segment_merge(spark, d):
 
 
 @query(S.with_(S.ZIPF_LOG, *(S.heat(a, name=f"h{i}") + ", " + S.hot(S.K_PART, f"h{i}", f"k{i}") for i, a in enumerate(DECAYS)), "n AS (SELECT record_id, count(*) AS c FROM z GROUP BY 1)")
-       + " UNION ALL ".join(f"SELECT {a} AS decay, round(sum(c) / (SELECT count(*) FROM z), 9) AS hit_rate FROM n JOIN k{i} USING (record_id)" for i, a in enumerate(DECAYS)))
+       + " UNION ALL ".join(f"SELECT {a}::DOUBLE AS decay, round(sum(c) / (SELECT count(*) FROM z), 9) AS hit_rate FROM n JOIN k{i} USING (record_id)" for i, a in enumerate(DECAYS)))
 def decay_sweep(spark, d):
     from ..operators import hitrate
 

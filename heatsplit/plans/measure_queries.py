@@ -196,7 +196,7 @@ def _sampled_sql(i: int, a: float, rate: float) -> str:
 
 
 @query(S.with_(S.zipf(), "n AS (SELECT record_id, count(*) AS n FROM z GROUP BY 1)", *(_sampled_sql(i, a, r) for i, (a, r) in enumerate((a, r) for a in (0.05, 0.001) for r in RATES)))
-       + " UNION ALL ".join(f"SELECT {a} AS decay, {r} AS rate, round(coalesce((SELECT sum(n) FROM n JOIN k{i} USING (record_id)), 0) / (SELECT count(*) FROM z), 9) AS hit_rate" for i, (a, r) in enumerate((a, r) for a in (0.05, 0.001) for r in RATES)))
+       + " UNION ALL ".join(f"SELECT {a}::DOUBLE AS decay, {r}::DOUBLE AS rate, round(coalesce((SELECT sum(n) FROM n JOIN k{i} USING (record_id)), 0) / (SELECT count(*) FROM z), 9) AS hit_rate" for i, (a, r) in enumerate((a, r) for a in (0.05, 0.001) for r in RATES)))
 def sampling_penalty(spark, d):
     """Hit rate over all accesses when the hot set comes from a sampled log."""
     raw, (_, size, k), out = zipf_raw(spark, d), sizes(spark, d), None
@@ -248,12 +248,12 @@ def break_even(spark, d):
     return rows.select("record_bytes", F.round(economics.break_even_seconds(500.0, 50_000, 10.0, F.col("record_bytes")), 6).alias("seconds"))
 
 
-@query("SELECT CAST(g AS BIGINT) AS gib, round(g * 10.0, 6) AS dram_cost, round(g * 0.5, 6) AS flash_cost, 20.0 AS ratio FROM (VALUES (64), (128), (256), (512), (1024), (2048)) v(g)")
+@query("SELECT CAST(g AS BIGINT) AS gib, g * 10.0::DOUBLE AS dram_cost, g * 0.5::DOUBLE AS flash_cost, 20.0::DOUBLE AS ratio FROM (VALUES (64), (128), (256), (512), (1024), (2048)) v(g)")
 def storage_cost(spark, d):
     return economics.storage_cost(spark.createDataFrame([(g,) for g in (64, 128, 256, 512, 1024, 2048)], "gib long"), 10.0, 0.5)
 
 
-@query("SELECT count(*) * 16 AS queue_bytes, 1.25 AS access_cost FROM part")
+@query("SELECT count(*) * 16 AS queue_bytes, 1.25::DOUBLE AS access_cost FROM part")
 def cache_overhead(spark, d):
     n, cost = economics.cache_overhead(workloads.universe(spark, d))
     return spark.createDataFrame([(n, cost)], "queue_bytes long, access_cost double")

@@ -170,7 +170,7 @@ def window_gaps(spark, d):
     return relops.access_gaps(workloads.raw_trace(spark, d))
 
 
-@query("""SELECT user_id, event_id, sum(h) OVER (PARTITION BY user_id ORDER BY event_id ROWS UNBOUNDED PRECEDING) AS running, round(avg(h) OVER (PARTITION BY user_id ORDER BY event_id ROWS 99 PRECEDING), 9) AS moving
+@query("""SELECT user_id, event_id, CAST(sum(h) OVER (PARTITION BY user_id ORDER BY event_id ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running, round(avg(h) OVER (PARTITION BY user_id ORDER BY event_id ROWS 99 PRECEDING), 9) AS moving
   FROM (SELECT user_id, event_id, CASE WHEN event_type = 'purchase' THEN 1 ELSE 0 END AS h FROM events)""")
 def window_moving_rate(spark, d):
     return relops.moving_rate(_t(spark, d, "events"), "user_id", "event_id", F.col("event_type") == "purchase", 100)
@@ -196,7 +196,7 @@ def scalar_text_keys(spark, d):
     return relops.text_keys(_t(spark, d, "pages"))
 
 
-@query("SELECT strftime(o_orderdate, '%Y-%m') AS month, count(*) AS n, min(date_diff('day', DATE '1990-01-01', CAST(o_orderdate AS DATE))) AS first_day, sum(dayofweek(o_orderdate) + 1) AS weekdays FROM orders GROUP BY 1")
+@query("SELECT strftime(o_orderdate, '%Y-%m') AS month, count(*) AS n, min(date_diff('day', DATE '1990-01-01', CAST(o_orderdate AS DATE))) AS first_day, CAST(sum(dayofweek(o_orderdate) + 1) AS BIGINT) AS weekdays FROM orders GROUP BY 1")
 def scalar_calendar(spark, d):
     return relops.calendar(_t(spark, d, "orders"), "o_orderdate")
 
@@ -211,7 +211,7 @@ def scalar_bands(spark, d):
     return relops.bands(smoothing.heat(events_log(spark, d), A), 0.06, 0.03)
 
 
-@query("SELECT user_id, list_sum(list_transform(list_sort(list_distinct(list(event_id // 10))), lambda x: x % 7)) AS folded, len(list_filter(list(event_type), lambda x: x = 'click')) AS clicks, len(list_distinct(list(event_id // 10))) AS slices FROM events GROUP BY 1")
+@query("SELECT user_id, CAST(list_sum(list_transform(list_sort(list_distinct(list(event_id // 10))), lambda x: x % 7)) AS BIGINT) AS folded, len(list_filter(list(event_type), lambda x: x = 'click')) AS clicks, len(list_distinct(list(event_id // 10))) AS slices FROM events GROUP BY 1")
 def scalar_arrays(spark, d):
     per = _t(spark, d, "events").groupBy("user_id").agg(F.array_sort(F.collect_set(F.expr("event_id div 10"))).alias("s"), F.collect_list("event_type").alias("k"))
     return per.select("user_id", F.aggregate("s", F.lit(0).cast("long"), lambda acc, x: acc + x % 7).alias("folded"), F.size(F.filter("k", lambda x: x == "click")).alias("clicks"), F.size("s").alias("slices"))
@@ -234,7 +234,7 @@ def subquery_exists(spark, d):
     return spark.sql("SELECT DISTINCT source FROM documents_slim d WHERE EXISTS (SELECT 1 FROM documents_slim e WHERE e.source = d.source AND e.n_chars > 5000)")
 
 
-@query("SELECT source AS record_id, count(*) AS n, sum(n_chars) AS chars FROM documents GROUP BY 1")
+@query("SELECT source AS record_id, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars FROM documents GROUP BY 1")
 def coarse_records(spark, d):
     return _t(spark, d, "documents").groupBy(F.col("source").alias("record_id")).agg(F.count("*").alias("n"), F.sum("n_chars").alias("chars"))
 
