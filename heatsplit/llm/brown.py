@@ -226,12 +226,27 @@ class Model:
         return np.where(self.top_hash[at] == hashes, self.top_count[at], -1)
 
 
+def _most_frequent(counts: DataFrame, most: int):
+    """h, c of the most frequent words, most frequent first: all whose count lies in the bins above the one that would exceed
+    ``most`` words.  Bins are fine steps of the logarithm, so the driver gets some hundreds of numbers, then ``most`` rows."""
+    step = F.floor(F.log2("c") * 64).cast("int")
+    bins = sorted(((r["b"], r["n"]) for r in counts.groupBy(step.alias("b")).agg(F.count("*").alias("n")).collect()), reverse=True)
+    total, least = 0, None
+    for b, n in bins:
+        total += n
+        if total > most:
+            break
+        least = b
+    found = counts.where(step >= F.lit(least)) if least is not None else counts.limit(0)
+    return found.select("h", "c").toPandas().sort_values(["c", "h"], ascending=[False, True])
+
+
 def train(docs: DataFrame, own: int = OWN, classes: int = CLASSES, sweeps: int = SWEEPS, frequent: int = FREQUENT) -> tuple[Model, DataFrame]:
     """The model of (doc_id, text), and the counts of all its words."""
     spark = docs.sparkSession
     counts = staged(word_counts(docs), "word-counts")
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
-    top = counts.orderBy(F.desc("c"), "h").limit(frequent).toPandas()  # at most ``frequent`` rows
+    top = _most_frequent(counts, frequent)
     hashes, n = top["h"].to_numpy(np.int64).view(np.uint64), top["c"].to_numpy(np.int64)
     owned = hashes[hashes != np.uint64(END)][:own]
     units = Units(owned)
