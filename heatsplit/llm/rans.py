@@ -20,19 +20,32 @@ and an empty result.  Only the id and text columns are read.
 
 from __future__ import annotations
 
+import functools
+import json
+import os
 import struct
+import unicodedata
 import uuid
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import CACHE_ENTRIES, WORD, rows, shared_root, staged, unstage
+from .common import rows, shared_root, staged, unstage
+from .packed import BLOBS, by_bucket, dealt, gathered, to_driver
 
-BITS, LANES, BLOCK, CHECK_ROWS = 20, 1024, 1 << 19, 128
+BITS, LANES, BLOCK, CHECK_ROWS = 20, 4096, 1 << 20, 128
+#: Entries in each of two generations of a cache of words or stems.
+GENERATION = 250_000
+#: Marks that may follow a word's letters on the short way.
+MARKS = b".,!?;:%&$#*|"
+#: Ranges of ids in which counts are summed.
+COUNT_PARTS = 16
 MAGIC, VERSION, HEAD = b"hsra", 1, struct.Struct("<4sBBIIIII")
 _LOW, _32 = np.uint64(1 << 31), np.uint64(32)
 
@@ -66,19 +79,19 @@ def encode_block(ids: np.ndarray, table: Frequencies, lanes: int = LANES, check_
     n, n_rows = len(ids), -(-len(ids) // lanes)
     if n and (ids.max() >= len(table.freq) or not table.freq[ids].all()):
         raise ValueError("an id isn't in the frequency table")
-    freq, start = table.freq[ids], table.start[ids]
     state, words, checks, held = np.full(lanes, _LOW), [], [], 0
     limit_shift = np.uint64(63 - table.bits)
     for row in range(n_rows - 1, -1, -1):
         a, b = row * lanes, min(n, row * lanes + lanes)
-        f, x = freq[a:b], state[: b - a]
+        part, x = ids[a:b], state[: b - a]
+        f = table.freq[part]
         over = x >= (f << limit_shift)
         if over.any():
             words.append((x[over] & np.uint64(0xFFFFFFFF)).astype("<u4"))
             held += len(words[-1])
             x = np.where(over, x >> _32, x)
         q = x // f
-        state[: b - a] = (q << bits) + (x - q * f) + start[a:b]
+        state[: b - a] = (q << bits) + (x - q * f) + table.start[part]
         if row and row % check_rows == 0:
             checks.append((held, state.copy()))
     out = [HEAD.pack(MAGIC, VERSION, table.bits, lanes, n, check_rows, held, len(checks)), state.astype("<u8").tobytes()]
@@ -134,62 +147,161 @@ class Block:
         return ids
 
 
-class WordIds:
-    """word -> ids as bytes.  The vocabulary drops white space, so a text's ids are its words' ids in turn."""
+def _letters_of_bytes() -> dict[int, str]:
+    """The byte-level alphabet: printable bytes stand for themselves, the others are numbered from 256."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    others = iter(range(256, 512))
+    return {b: chr(b if b in plain else next(others)) for b in range(256)}
 
-    def __init__(self, vocabulary: str):
-        import os
 
+class WordIds(dict):
+    """word (UTF-8) -> ids as bytes.  The vocabulary drops white space, so a text's ids are its words' ids in turn.
+
+    A word of letters with marks after it is its lower-cased letters' ids and the marks'; letters go to the
+    library's merge model directly, all other words through its whole chain of normaliser, splitter and model."""
+
+    def __init__(self, vocabulary: str):
+        super().__init__()
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(vocabulary)
+        self.model = self.tokenizer.model
         self.width = "<u2" if self.tokenizer.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "<u4"
-        self.known: dict[str, bytes] = {}
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        split = [WORD.findall(t) if t else [] for t in texts]
-        fresh = list({w for words in split for w in words if w not in self.known})
-        if len(self.known) + len(fresh) > CACHE_ENTRIES:
-            self.known.clear()
-            fresh = list({w for words in split for w in words})
-        for w, e in zip(fresh, self.tokenizer.encode_batch_fast(fresh, add_special_tokens=False)):
-            self.known[w] = np.asarray(e.ids, self.width).tobytes()
-        return [b"".join(map(self.known.__getitem__, words)) for words in split]
+        #: What was used lately survives a full cache as the older generation.
+        self.older: dict[bytes, bytes] = {}
+        self.stems: dict[bytes, bytes] = {}
+        self.older_stems: dict[bytes, bytes] = {}
+        self.code = "H" if self.width == "<u2" else "I"
+        self.alphabet = _letters_of_bytes()
+        #: The short way is taken only with a vocabulary for which it is known to be the same.
+        chain = json.loads(self.tokenizer.to_str())
+        kinds = [x["type"] for x in (chain["normalizer"] or {}).get("normalizers", [])]
+        self.short = kinds == ["NFC", "Replace", "Lowercase"] and chain["pre_tokenizer"]["type"] == "Sequence"
+
+    def _whole(self, text: str) -> bytes:
+        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, self.width).tobytes()
+
+    def _stem(self, letters: bytes) -> bytes:
+        found = self.stems.get(letters)
+        if found is None:
+            if (found := self.older_stems.get(letters)) is None:
+                text = letters.decode()
+                mapped = text if letters.isascii() else "".join(map(self.alphabet.__getitem__, letters))
+                found = array(self.code, [x.id for x in self.model.tokenize(mapped)]).tobytes()
+            if len(self.stems) >= GENERATION:
+                self.older_stems, self.stems = self.stems, {}
+            self.stems[letters] = found
+        return found
+
+    def _lettered(self, word: bytes) -> bytes | None:
+        """Lower-cased letters if the short way holds for the word."""
+        if word.isascii():
+            return word.lower() if word.isalpha() else None
+        text = word.decode()
+        low = text.lower()
+        if low.isalpha() and len(low) == len(text) and "\u03a3" not in text and unicodedata.is_normalized("NFC", text):
+            return low.encode()
+        return None
+
+    def __missing__(self, word: bytes) -> bytes:
+        found = self.older.get(word)
+        if found is None:
+            stem = word.rstrip(MARKS)
+            marks = len(word) - len(stem)
+            low = self._lettered(stem) if self.short and stem and marks <= 4 else None
+            if low is not None:
+                found = self._stem(low) + self._mark(word[-marks:]) if marks else self._stem(low)
+            else:
+                found = self._whole(word.decode("utf-8", "replace"))
+        if len(self) >= GENERATION:
+            self.older = dict(self)
+            self.clear()
+        self[word] = found
+        return found
+
+    @functools.cache  # noqa: B019
+    def _mark(self, mark: bytes) -> bytes:
+        return self._whole(mark.decode())
+
+    __hash__ = object.__hash__
+
+    def encode(self, texts: pa.Array) -> list[bytes]:
+        """Ids of each text, as bytes.  Arrow splits the texts at white space and numbers their distinct words; only those become
+        Python objects, and the numbers pick the ids of all words at once."""
+        split = pc.ascii_split_whitespace(texts.cast(pa.string()))
+        per_text = pc.fill_null(pc.list_value_length(split), 0).to_numpy(zero_copy_only=False)
+        coded = split.flatten().dictionary_encode()
+        place = coded.indices.to_numpy()
+        get = self.__getitem__
+        found = [get(w) if w else b"" for w in coded.dictionary.cast(pa.binary()).to_pylist()]
+        size = np.dtype(self.width).itemsize
+        each = np.fromiter(map(len, found), np.int64, len(found)) // size
+        ids = np.frombuffer(b"".join(found), self.width)
+        first = np.cumsum(each) - each
+        n = each[place]
+        ends = np.cumsum(n)
+        flat = ids[np.repeat(first[place] - (ends - n), n) + np.arange(ends[-1] if len(ends) else 0)].tobytes()
+        upto = np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum(per_text)])] * size
+        return [flat[x:y] for x, y in zip(upto[:-1].tolist(), upto[1:].tolist())]
+
+
+@functools.cache
+def word_ids(vocabulary: str) -> WordIds:
+    """One for each Python worker, kept from task to task."""
+    return WordIds(vocabulary)
+
+
+def _by_bytes(batches, column: int, most: int = 24 << 20):
+    """The same rows in batches of about ``most`` bytes of a string column, or of one row that has more."""
+    for batch in batches:
+        size = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
+        part = np.cumsum(size, dtype=np.int64) // most
+        edges = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), batch.num_rows]
+        for a, b in zip(edges, edges[1:]):
+            if b > a:
+                yield batch.slice(a, b - a)
 
 
 def tokenise(docs: DataFrame, vocabulary: str | None = None, end_id: int = 1, id_col="doc_id", text_col="text") -> DataFrame:
-    """segment, doc_id, ids (little-endian, 16 bits where the vocabulary allows), in ascending id order within range-partitioned segments."""
+    """segment, doc_id, ids (little-endian, 16 bits where the vocabulary allows), in ascending id order within range-partitioned
+    segments; and, marked ``counts``, rows of packed id counts for each task."""
     vocabulary = vocabulary or default_vocabulary()
     parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     ordered = slim.repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", "text").withColumn("segment", F.spark_partition_id())
 
     def run(batches):
-        coder = WordIds(vocabulary)
+        coder = word_ids(vocabulary)
         end = np.array([end_id], coder.width).tobytes()
-        for batch in rows(batches):
-            ids = [x + end for x in coder.encode(batch.column(1).to_pylist())]
-            yield pa.RecordBatch.from_arrays([batch.column(2), batch.column(0), pa.array(ids, pa.binary())], ["segment", "doc_id", "ids"])
+        total = np.zeros(0, np.int64)
+        for batch in _by_bytes(batches, 1):
+            ids = [x + end for x in coder.encode(batch.column(1))]
+            count = np.bincount(np.frombuffer(b"".join(ids), coder.width), minlength=len(total))
+            count[: len(total)] += total
+            total = count
+            yield pa.RecordBatch.from_arrays([batch.column(2), batch.column(0), pa.array(ids, pa.binary()), pa.array([False] * len(ids))], ["segment", "doc_id", "ids", "counts"])
+        used = np.flatnonzero(total)
+        for part in dealt(used % COUNT_PARTS, used.astype(np.uint64), total[used].astype(np.uint64)):
+            k = part.num_rows
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.nulls(k, pa.int64()), part.column(1), pa.array([True] * k, pa.bool_())], ["segment", "doc_id", "ids", "counts"])
 
-    return ordered.mapInArrow(run, "segment int, doc_id long, ids binary")
+    return ordered.mapInArrow(run, "segment int, doc_id long, ids binary, counts boolean")
 
 
-def frequencies(tokens: DataFrame, width: str = "<u2", bits: int = BITS) -> Frequencies:
-    """The shared table; counts reach the driver as one row per id of the vocabulary."""
+def frequencies(tokens: DataFrame, bits: int = BITS) -> Frequencies:
+    """The shared table, from the counts that each task of ``tokenise`` left; the driver gets one number per id of the vocabulary."""
 
     def run(batches):
-        total = np.zeros(0, np.int64)
-        for batch in rows(batches):
-            count = np.bincount(np.frombuffer(b"".join(batch.column(0).to_pylist()), width))
-            if len(count) > len(total):
-                total = np.concatenate([total, np.zeros(len(count) - len(total), np.int64)])
-            total[: len(count)] += count
-        used = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(used, pa.int64()), pa.array(total[used], pa.int64())], ["id", "n"])
+        for bucket, (ids, n) in gathered(batches):
+            ids, at = np.unique(ids, return_inverse=True)
+            yield from dealt(np.full(len(ids), bucket), ids, np.bincount(at, n).astype(np.uint64))
 
-    found = tokens.select("ids").mapInArrow(run, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).toPandas().sort_values("id")
-    return Frequencies(found["id"].to_numpy(np.int64), found["n"].to_numpy(np.float64), bits)
+    counts = tokens.where("counts").select(F.col("segment").alias("bucket"), F.col("ids").alias("blob"))
+    found = to_driver(by_bucket(counts, COUNT_PARTS).mapInArrow(run, BLOBS))
+    ids, n = (np.concatenate([np.empty(0, np.uint64), *c]) for c in (zip(*found) if found else ((), ())))
+    order = np.argsort(ids)
+    return Frequencies(ids[order].astype(np.int64), n[order].astype(np.float64), bits)
 
 
 BLOCKS = "segment int, first_doc long, n_docs int, n_tokens long, doc_ids array<long>, lengths array<int>, payload binary"
@@ -227,10 +339,10 @@ def blocks(tokens: DataFrame, table: Frequencies, width: str = "<u2", lanes: int
 def write(docs: DataFrame, path: str, vocabulary: str | None = None, end_id: int = 1, id_col="doc_id", text_col="text", bits: int = BITS) -> Frequencies:
     """Tokenise ``docs`` and write the block files to ``path``; gives the table (also written to path/table)."""
     vocabulary = vocabulary or default_vocabulary()
-    width = WordIds(vocabulary).width
+    width = word_ids(vocabulary).width
     tokens = staged(tokenise(docs, vocabulary, end_id, id_col, text_col), "tokens")
-    table = frequencies(tokens, width, bits)
-    blocks(tokens, table, width).sortWithinPartitions("segment", F.col("first_doc").asc_nulls_first()).write.partitionBy("segment").parquet(f"{path}/blocks")
+    table = frequencies(tokens, bits)
+    blocks(tokens.where("NOT counts").drop("counts"), table, width).sortWithinPartitions("segment", F.col("first_doc").asc_nulls_first()).write.partitionBy("segment").parquet(f"{path}/blocks")
     spark = docs.sparkSession
     used = np.flatnonzero(table.freq)
     spark.createDataFrame(zip(used.tolist(), table.freq[used].astype(np.int64).tolist()), "id long, freq long").coalesce(1).write.parquet(f"{path}/table")
