@@ -9,6 +9,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from heatsplit.llm import brown, decontam, fertility, hierbayes, minhash, packed, pieces, rans, secrets, substring, toxicity
@@ -164,8 +165,8 @@ def test_near_duplicates_edges(spark, none):
 
 
 def test_missed_links_are_rare():
-    assert minhash.least_matches(64, 0.8) >= 30
-    assert minhash.least_matches(64, 0.8, 0.01) > minhash.least_matches(64, 0.8)
+    assert minhash.least_matches(96, 0.8) >= 50
+    assert minhash.least_matches(96, 0.8, 0.01) > minhash.least_matches(96, 0.8)
 
 
 def test_components(spark):
@@ -289,7 +290,7 @@ def test_word_ids_equal_the_library():
     w = rans.WordIds(rans.default_vocabulary())
     texts = ["ΣΑΣ. İstanbul éte café. don't <|endoftext|> a<|startoftext|>b １２３ ß ẞ, ͅα ᾳ. ŉ x\x1cz", "Hello, World! a.b c:d 日本語。 😀!", "éte ́x"]
     want = [t.ids for t in w.tokenizer.encode_batch(texts, add_special_tokens=False)]
-    assert [np.frombuffer(x, w.width).tolist() for x in w.encode([t.encode() for t in texts])] == want
+    assert [np.frombuffer(x, w.width).tolist() for x in w.encode(pa.array([*texts, None, '', '  ']))] == [*want, [], [], []]
 
 
 # quality
