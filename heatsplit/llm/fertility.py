@@ -14,6 +14,7 @@ measured each; an empty table gives an empty result.  Only ``id_col``,
 from __future__ import annotations
 
 import base64
+import functools
 import math
 from collections import Counter
 from itertools import chain, repeat
@@ -108,8 +109,14 @@ class _Pieces:
             self.known[w] = np.asarray(ids, "<u2").tobytes(), len(ids), sum(map(self.is_byte.__getitem__, ids)), second
 
 
+@functools.cache
+def _pieces(model: str, ranks_file: str | None) -> _Pieces:
+    """One for each Python worker, kept from task to task."""
+    return _Pieces(model, ranks_file)
+
+
 def _measure(batches, model: str, ranks_file: str | None):
-    pieces, schema = _Pieces(model, ranks_file), None
+    pieces, schema = _pieces(model, ranks_file), None
     for batch in rows(batches):
         out = []
         for doc_id, text, lang in zip(*(batch.column(i).to_pylist() for i in range(3))):
