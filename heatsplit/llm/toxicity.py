@@ -100,6 +100,7 @@ def _train(batches, epochs: int, bits: int):
     for batch in rows(batches):
         for key, text, label in zip(*(batch.column(i).to_pylist() for i in range(3))):
             seen.append((key, features(text, hashes, stems, bits).astype(np.int32), label))
+    hashes.clear(), stems.clear()
     model = Ftrl(bits)
     seen.sort(key=lambda x: x[0])
     for epoch in range(epochs):
