@@ -7,7 +7,11 @@ share one of the k - t + 1 rarest values of either side, so only that prefix is
 posted: the common, long lists are skipped.  Inside a list, members first link
 to the list's smallest member; lists that are then one component are skipped,
 and only members of different components have their collisions counted on whole
-signatures, in blocks.  What passes is confirmed on the full shingle sets.
+signatures, in blocks.  What passes attaches a document to the list's largest
+component, it isn't a pair: the document visits that cluster's members, dealt to
+chunks, and links are confirmed there on the full shingle sets.  So a group of
+thousands of texts that are nearly similar enough makes rows for its texts, not
+for its pairs.
 
 The match threshold t is the largest at which a pair at the similarity limit is
 missed with probability below MISS, so links are lost at about that rate.
@@ -29,12 +33,15 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, WordHashes, grams, lower_ascii, mix, rows, staged, unstage
+from .common import ByteHashes, byte_hashes, byte_texts, grams, mix, rows, staged, unstage
 from .components import components
+from .packed import BLOBS, by_bucket, dealt, gathered, to_driver
 
-K, MISS = 64, 5e-8
+K, MISS = 96, 5e-8
 #: Slots of the table that orders values by rarity; 4 bytes each are broadcast, whatever the input.
-SLOTS = 1 << 20
+SLOTS, RANGES = 1 << 20, 16
+#: Lists in which a member meets the same smallest member before the two are confirmed first; the rest wait for the comparison.
+STAR_LISTS = 8
 #: Members of a list that are compared at once.
 CHUNK = 256
 #: Ids that are broadcast to fetch their sets; above it a shuffle join does.
@@ -55,9 +62,9 @@ def least_matches(k: int, similarity: float, miss: float = MISS) -> int:
     return max(1, t)
 
 
-def shingles(text: str | None, size: int, hashes: WordHashes) -> np.ndarray:
-    """Sorted hashes of the distinct shingles."""
-    words = WORD.findall(lower_ascii(text)) if text else []
+def shingles(text: bytes | None, size: int, hashes: ByteHashes) -> np.ndarray:
+    """Sorted hashes of the distinct shingles of a UTF-8 text."""
+    words = text.lower().split() if text else []
     if not words:
         return np.empty(0, np.uint64)
     return np.unique(grams(hashes.of(words), min(size, len(words))))
@@ -72,25 +79,33 @@ def signature(found: np.ndarray) -> np.ndarray:
 
 
 def _signed(batches, size: int):
-    hashes = WordHashes()
+    hashes = byte_hashes()
     for batch in rows(batches):
         n, high, low, signatures = [], [], [], []
-        for text in batch.column(1).to_pylist():
+        for text in byte_texts(batch, 1):
             found = shingles(text, size, hashes)
             n.append(len(found))
             key = xxhash.xxh3_128_digest(found.tobytes()) if len(found) else None
             high.append(int.from_bytes(key[:8], "little", signed=True) if key else None)
             low.append(int.from_bytes(key[8:], "little", signed=True) if key else None)
             signatures.append(signature(found).tobytes() if len(found) else None)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(high, pa.int64()), pa.array(low, pa.int64()), pa.array(signatures, pa.binary())], ["doc_id", "n", "high", "low", "sig"])
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(high, pa.int64()), pa.array(low, pa.int64()), pa.array(signatures, pa.binary()), pa.array([x and x[::4] for x in signatures], pa.binary())], ["doc_id", "n", "high", "low", "sig", "short"])
 
 
 def _slots(batches):
-    total = np.zeros(SLOTS, np.int64)
+    """A task's counts of each slot, in RANGES rows."""
+    total = np.zeros(SLOTS, np.uint64)
     for batch in rows(batches, 4096):
-        total += np.bincount(_keys(batch.column(0)).ravel() & np.uint64(SLOTS - 1), minlength=SLOTS)
-    used = np.flatnonzero(total)
-    yield pa.RecordBatch.from_arrays([pa.array(used, pa.int64()), pa.array(total[used], pa.int64())], ["slot", "n"])
+        total += np.bincount((_keys(batch.column(0)).ravel() & np.uint64(SLOTS - 1)).astype(np.int64), minlength=SLOTS).astype(np.uint64)
+    slots = np.flatnonzero(total)
+    yield from dealt(slots // (SLOTS // RANGES), slots.astype(np.uint64), total[slots])
+
+
+def _summed(batches):
+    for bucket, (slots, counts) in gathered(batches):
+        total = np.bincount(slots.astype(np.int64) - bucket * (SLOTS // RANGES), counts, SLOTS // RANGES)
+        used = np.flatnonzero(total)
+        yield from dealt(np.full(len(used), bucket), (used + bucket * (SLOTS // RANGES)).astype(np.uint64), total[used].astype(np.uint64))
 
 
 def _keys(column: pa.Array) -> np.ndarray:
@@ -110,56 +125,104 @@ def _post(batches, sent, prefix: int):
         yield pa.RecordBatch.from_arrays([pa.array(keys.ravel().view(np.int64)), pa.array(node, pa.int64()), pa.array(n, pa.int64())], ["key", "node", "n"])
 
 
+class _Homes:
+    """Members that live in a chunk of a list, for comparing others with them.  Coordinates are compared by their lowest byte,
+    which finds every equal pair and few others."""
+
+    def __init__(self, held, least: int, percent: int):
+        self.comp, self.node, self.n, minor = (np.array(x) for x in list(zip(*held))[:4])
+        self.minor = minor.astype(bool)
+        self.sig = np.frombuffer(b"".join(x[4] for x in held), np.uint8).reshape(len(held), -1)
+        self.least, self.percent = least, percent
+
+    def near(self, comp: int, n: int, sig: np.ndarray) -> np.ndarray:
+        """Places of the members of other components with enough collisions."""
+        at = np.flatnonzero((self.comp != comp) & (100 * np.minimum(self.n, n) >= self.percent * np.maximum(self.n, n)))
+        return at[(self.sig[at] == sig).sum(axis=1) >= self.least] if len(at) else at
+
+
 def _compare(batches, least: int, percent: int):
-    """Pairs of different components in each (key, chunk) that have enough equal coordinates; rows arrive sorted by group."""
-
-    def pairs(held):
-        comp, node, n, sig, own = (np.array(x) for x in zip(*held))
-        sig = np.frombuffer(b"".join(x[3] for x in held), np.uint32).reshape(-1, K)
-        for i in range(len(held)):
-            may = (comp != comp[i]) & (100 * np.minimum(n, n[i]) >= percent * np.maximum(n, n[i]))
-            if not own[i]:  # it visits this chunk: only members that live here
-                may &= own
-            else:
-                may[: i + 1] &= ~own[: i + 1]
-                may &= own
-            at = np.flatnonzero(may)
-            if len(at):
-                at = at[(sig[at] == sig[i]).sum(axis=1) >= least]
-                yield from ((max(node[i], node[j]), min(node[i], node[j])) for j in at.tolist())
-
-    def emit(held):
-        found = set(pairs(held)) if len(held) > 1 else ()
-        return found
-
-    held, last, out = [], None, set()
+    """(document, major component of the list) for the candidates of each (key, chunk); rows arrive sorted by group, a chunk's
+    own members before visitors.  Only the own members of one chunk are held."""
+    held, homes, last, top, out = [], None, None, None, set()
+
+    def met(node: int, at: np.ndarray, made: _Homes):
+        if len(at):
+            out.add((node, top))
+            out.update((x, top) for x in made.node[at[made.minor[at]]].tolist())
+
+    def settle():
+        made = _Homes(held, least, percent) if held else None
+        if made is not None and len(held) > 1:
+            for i in np.flatnonzero(made.minor).tolist():
+                met(int(made.node[i]), made.near(int(made.comp[i]), int(made.n[i]), made.sig[i]), made)
+        return made
+
     for batch in rows(batches, 4096):
-        for key, chunk, comp, node, n, sig, own in zip(*(c.to_pylist() for c in batch.columns)):
+        for key, chunk, major, comp, node, n, minor, sig, own in zip(*(c.to_pylist() for c in batch.columns)):
             if (key, chunk) != last:
-                out |= set(emit(held))
-                held, last = [], (key, chunk)
-            held.append((comp, node, n, sig, own))
+                if homes is None:
+                    settle()
+                held, homes, last, top = [], None, (key, chunk), major
+            if own:
+                held.append((comp, node, n, minor, sig))
+            else:
+                homes = homes or settle()
+                if homes is not None:
+                    met(node, homes.near(comp, n, np.frombuffer(sig, np.uint8)), homes)
         if len(out) > 50_000:
             yield _pairs_batch(out)
-            out = set()
-    out |= set(emit(held))
+            out.clear()
+    if homes is None:
+        settle()
     yield _pairs_batch(out)
 
 
 def _pairs_batch(found) -> pa.RecordBatch:
     a, b = zip(*found) if found else ((), ())
-    return pa.RecordBatch.from_arrays([pa.array([int(x) for x in a], pa.int64()), pa.array([int(x) for x in b], pa.int64())], ["a", "b"])
+    return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
 
-def _confirmed(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
-    """The pairs (a, b) whose full shingle sets have intersection / union of at least ``percent``."""
-    nodes = pairs.select(F.col("a").alias("node")).unionAll(pairs.select("b")).distinct()
+def _visit(batches, percent: int):
+    """Exact links of visitors with the members that live in a chunk of a cluster: one for each visitor, chunk and component
+    of members.  Only the members of one chunk are held."""
+    last, held, flat, owner, sizes, comps, out = None, [], None, None, None, None, []
+    for batch in rows(batches):
+        for cluster, chunk, comp, node, found, own in zip(*(c.to_pylist() for c in batch.columns)):
+            if (cluster, chunk) != last:
+                last, held, flat = (cluster, chunk), [], None
+            if own:
+                held.append((node, np.frombuffer(found, np.uint64), comp))
+                continue
+            if not held:
+                continue
+            if flat is None:
+                flat, sizes = np.concatenate([x for _, x, _ in held]), np.array([len(x) for _, x, _ in held])
+                owner, comps = np.repeat(np.arange(len(held)), sizes), np.array([c for _, _, c in held])
+            mine = np.frombuffer(found, np.uint64)
+            at = np.minimum(np.searchsorted(mine, flat), len(mine) - 1)
+            both = np.bincount(owner[mine[at] == flat], minlength=len(held))
+            link = np.flatnonzero((100 * both >= percent * (sizes + len(mine) - both)) & (comps != comp))
+            if len(link):
+                out += [(node, held[i][0]) for i in link[np.unique(comps[link], return_index=True)[1]].tolist()]
+    yield _pairs_batch(out)
+
+
+def _sets(nodes: DataFrame, docs: DataFrame, size: int) -> DataFrame:
+    """node, found: the full shingle sets of some documents, from their whole texts."""
     nodes = F.broadcast(nodes) if nodes.count() <= MOST_SENT else nodes
 
     def sets(batches):
-        hashes = WordHashes()
+        hashes = byte_hashes()
         for batch in rows(batches):
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([shingles(t, size, hashes).tobytes() for t in batch.column(1).to_pylist()], pa.binary())], ["node", "found"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([shingles(t, size, hashes).tobytes() for t in byte_texts(batch, 1)], pa.binary())], ["node", "found"])
+
+    chosen = docs.join(nodes, docs.doc_id == nodes.node, "left_semi")
+    return staged(chosen.mapInArrow(sets, "node long, found binary"), "sets")
+
+
+def _confirmed(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
+    """The pairs (a, b) whose full shingle sets have intersection / union of at least ``percent``."""
 
     def similar(batches):
         for batch in rows(batches):
@@ -170,49 +233,66 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> Da
                 keep.append(100 * both >= percent * (len(x) + len(y) - both))
             yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
-    found = docs.join(nodes, docs.doc_id == nodes.node, "left_semi").dropDuplicates(["doc_id"]).mapInArrow(sets, "node long, found binary")
-    found = staged(found, "sets")
+    found = _sets(pairs.select(F.col("a").alias("node")).unionAll(pairs.select("b")).distinct(), docs, size)
     left, right = found.select(F.col("node").alias("a"), F.col("found").alias("x")), found.select(F.col("node").alias("b"), F.col("found").alias("y"))
     return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(similar, "a long, b long")
 
 
+def _visited(need: DataFrame, member: DataFrame, docs: DataFrame, size: int, percent: int, parts: int) -> DataFrame:
+    """Links (a, b) inside clusters: a cluster is a component and the documents that ``need`` (document a, component b) attaches
+    to it.  Its members are dealt to chunks and sent once; an attached document visits every chunk, so no pair is a row."""
+    attached = need.select(F.col("a").alias("node"), F.col("b").alias("cluster")).join(member, "node")
+    own = member.withColumnRenamed("component", "cluster").join(attached.select("cluster").distinct(), "cluster").select("cluster", "node", F.col("cluster").alias("component"))
+    every = staged(own.withColumn("guest", F.lit(False)).unionByName(attached.withColumn("guest", F.lit(True)).select("cluster", "node", "component", "guest")), "clusters")
+    chunks = every.groupBy("cluster").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
+    placed = every.join(chunks, "cluster")
+    homes = placed.select("cluster", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int").alias("chunk"), "component", "node", F.lit(True).alias("own"))
+    guests = placed.where("guest").select("cluster", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), "component", "node", F.lit(False).alias("own"))
+    found = _sets(every.select("node").distinct(), docs, size)
+    dealt_out = homes.unionByName(guests).join(found, "node").select("cluster", "chunk", "component", "node", "found", "own")
+    return dealt_out.repartition(parts, "cluster", "chunk").sortWithinPartitions("cluster", "chunk", F.desc("own")).mapInArrow(lambda b: _visit(b, percent), "a long, b long")
+
+
 def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="doc_id", text_col="text") -> DataFrame:
     """doc_id, n_shingles, component_id and kept for every row of ``docs``; links have 100 * intersection >= percent * union."""
     spark = docs.sparkSession
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    signed = staged(slim.mapInArrow(lambda b: _signed(b, size), "doc_id long, n long, high long, low long, sig binary"), "signatures")
+    signed = staged(slim.mapInArrow(lambda b: _signed(b, size), "doc_id long, n long, high long, low long, sig binary, short binary"), "signatures")
     groups = signed.where("high IS NOT NULL").groupBy("high", "low").agg(F.min("doc_id").alias("node"))
-    nodes = signed.where("high IS NOT NULL").join(groups.where("node IS NOT NULL"), ["high", "low"]).where("doc_id = node").select("node", "n", "sig").dropDuplicates(["node"])
+    nodes = signed.where("high IS NOT NULL").join(groups.where("node IS NOT NULL"), ["high", "low"]).where("doc_id = node").select("node", "n", "sig", "short").dropDuplicates(["node"])
     nodes = staged(nodes, "nodes")
 
     least = least_matches(K, percent / 100)
-    counted = nodes.select("sig").mapInArrow(_slots, "slot long, n long").groupBy("slot").agg(F.sum("n").alias("n")).toPandas()  # SLOTS rows at most
     rarity = np.zeros(SLOTS, np.uint32)
-    rarity[counted["slot"]] = np.minimum(counted["n"], 0xFFFFFFFF)
+    for slots, counts in to_driver(by_bucket(nodes.select("sig").mapInArrow(_slots, BLOBS), RANGES).mapInArrow(_summed, BLOBS)):  # SLOTS numbers at most
+        rarity[slots] = np.minimum(counts, 0xFFFFFFFF)
     sent = spark.sparkContext.broadcast(rarity)
     posted = nodes.select("node", "n", "sig").mapInArrow(lambda b: _post(b, sent, K - least + 1), "key long, node long, n long")
     lists = posted.groupBy("key").agg(F.min("node").alias("first"), F.count("*").alias("members")).where("members > 1")
     posted = staged(posted.join(lists, "key"), "postings")
 
     ratio = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)
-    stars = staged(posted.where("node <> first").select(F.col("node").alias("a"), F.col("first").alias("b")).distinct(), "stars")
+    stars = posted.where("node <> first").groupBy(F.col("node").alias("a"), F.col("first").alias("b")).agg(F.count("*").alias("lists")).where(F.col("lists") >= STAR_LISTS)
     sizes = nodes.select(F.col("node").alias("s"), F.col("n").alias("ns"))
     stars = stars.join(sizes.select(F.col("s").alias("a"), F.col("ns").alias("na")), "a").join(sizes.select(F.col("s").alias("b"), F.col("ns").alias("nb")), "b").where(ratio(F.col("na"), F.col("nb"))).select("a", "b")
     linked = staged(_confirmed(staged(stars, "stars"), slim, size, percent), "links")
     first = staged(components(linked), "components")
 
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     labelled = posted.select("key", "node", "n", "members").join(first, "node", "left").withColumn("component", F.coalesce("component", "node"))
     labelled = staged(labelled, "labelled")
     per = labelled.groupBy("key", "component").agg(F.count("*").alias("m"))
     mixed = per.groupBy("key").agg(F.max_by("component", F.struct("m", "component")).alias("major"), F.count("*").alias("kinds")).where("kinds > 1")
     chunks = F.ceil(F.col("members") / CHUNK).cast("int")
     home = F.pmod(F.xxhash64("node"), chunks).cast("int")
-    visits = F.when(F.col("component") == F.col("major"), F.array(home)).otherwise(F.sequence(F.lit(0), chunks - 1))
-    dealt = labelled.join(mixed, "key").select("key", "component", "node", "n", home.alias("home"), F.explode(visits).alias("chunk"))
-    dealt = dealt.join(nodes.select("node", "sig"), "node").select("key", "chunk", "component", "node", "n", "sig", (F.col("home") == F.col("chunk")).alias("own"))
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    pairs = dealt.repartition(parts, "key", "chunk").sortWithinPartitions("key", "chunk").mapInArrow(lambda b: _compare(b, least, percent), "a long, b long").distinct()
-    crossing = _confirmed(staged(pairs, "pairs"), slim, size, percent)
+    minor = F.col("component") != F.col("major")
+    visits = F.when(minor, F.sequence(F.lit(0), chunks - 1)).otherwise(F.array(home))
+    dealt_out = labelled.join(mixed, "key").select("key", "major", "component", "node", "n", minor.alias("minor"), home.alias("home"), F.explode(visits).alias("chunk"))
+    dealt_out = dealt_out.join(nodes.select("node", "short"), "node").select("key", "chunk", "major", "component", "node", "n", "minor", "short", (F.col("home") == F.col("chunk")).alias("own"))
+    need = dealt_out.repartition(parts, "key", "chunk").sortWithinPartitions("key", "chunk", F.desc("own")).mapInArrow(lambda b: _compare(b, least, percent), "a long, b long").distinct()
+    need = staged(need, "candidates")
+    member = nodes.select("node").join(first, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
+    crossing = _visited(need, member, slim, size, percent, parts)
     label = first.select(F.col("node").alias("x"), F.col("component").alias("cx"))
     between = crossing.join(label, F.col("a") == F.col("x"), "left").withColumn("ca", F.coalesce("cx", "a")).drop("x", "cx").join(label, F.col("b") == F.col("x"), "left").withColumn("cb", F.coalesce("cx", "b"))
     second = components(between.select(F.col("ca").alias("a"), F.col("cb").alias("b")))
