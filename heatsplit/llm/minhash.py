@@ -35,11 +35,11 @@ from pyspark.sql import functions as F
 
 from .common import ByteHashes, byte_hashes, byte_texts, grams, mix, rows, staged, unstage
 from .components import components
-from .packed import BLOBS, by_bucket, dealt, gathered, to_driver
+from .packed import BLOBS, by_bucket, dealt, gathered
 
 K, MISS = 96, 5e-8
-#: Slots of the table that orders values by rarity; 4 bytes each are broadcast, whatever the input.
-SLOTS, RANGES = 1 << 20, 16
+#: Slots of the table that orders values by rarity; a byte each is broadcast, whatever the input.
+SLOTS, RANGES = 1 << 23, 16
 #: Lists in which a member meets the same smallest member before the two are confirmed first; the rest wait for the comparison.
 STAR_LISTS = 8
 #: Members of a list that are compared at once.
@@ -93,19 +93,29 @@ def _signed(batches, size: int):
 
 
 def _slots(batches):
-    """A task's counts of each slot, in RANGES rows."""
-    total = np.zeros(SLOTS, np.uint64)
+    """A task's counts of the slots, dealt to ranges of slots."""
+
+    def counted(held):
+        slots, n = np.unique(np.concatenate([np.empty(0, np.uint64), *held]), return_counts=True)
+        yield from dealt((slots // np.uint64(SLOTS // RANGES)).astype(np.int64), slots, n.astype(np.uint64))
+
+    held, size = [], 0
     for batch in rows(batches, 4096):
-        total += np.bincount((_keys(batch.column(0)).ravel() & np.uint64(SLOTS - 1)).astype(np.int64), minlength=SLOTS).astype(np.uint64)
-    slots = np.flatnonzero(total)
-    yield from dealt(slots // (SLOTS // RANGES), slots.astype(np.uint64), total[slots])
+        held.append(_keys(batch.column(0)).ravel() & np.uint64(SLOTS - 1))
+        size += len(held[-1])
+        if size > 2_000_000:
+            yield from counted(held)
+            held, size = [], 0
+    yield from counted(held)
 
 
-def _summed(batches):
+def _levels(batches):
+    """Of each range, a byte for every slot: its count on a scale of sixteenths of the binary logarithm."""
+    width = SLOTS // RANGES
     for bucket, (slots, counts) in gathered(batches):
-        total = np.bincount(slots.astype(np.int64) - bucket * (SLOTS // RANGES), counts, SLOTS // RANGES)
-        used = np.flatnonzero(total)
-        yield from dealt(np.full(len(used), bucket), (used + bucket * (SLOTS // RANGES)).astype(np.uint64), total[used].astype(np.uint64))
+        total = np.bincount(slots.astype(np.int64) - bucket * width, counts, width)
+        levels = np.minimum(255, np.rint(16 * np.log2(1 + total))).astype(np.uint8)
+        yield pa.RecordBatch.from_arrays([pa.array([bucket], pa.int32()), pa.array([levels.tobytes()], pa.binary())], ["bucket", "blob"])
 
 
 def _keys(column: pa.Array) -> np.ndarray:
@@ -263,9 +273,10 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="d
     nodes = staged(nodes, "nodes")
 
     least = least_matches(K, percent / 100)
-    rarity = np.zeros(SLOTS, np.uint32)
-    for slots, counts in to_driver(by_bucket(nodes.select("sig").mapInArrow(_slots, BLOBS), RANGES).mapInArrow(_summed, BLOBS)):  # SLOTS numbers at most
-        rarity[slots] = np.minimum(counts, 0xFFFFFFFF)
+    rarity = np.zeros((RANGES, SLOTS // RANGES), np.uint8)
+    for r in by_bucket(nodes.select("sig").mapInArrow(_slots, BLOBS), RANGES).mapInArrow(_levels, BLOBS).collect():  # SLOTS bytes at most
+        rarity[r["bucket"]] = np.frombuffer(r["blob"], np.uint8)
+    rarity = rarity.ravel()
     sent = spark.sparkContext.broadcast(rarity)
     posted = nodes.select("node", "n", "sig").mapInArrow(lambda b: _post(b, sent, K - least + 1), "key long, node long, n long")
     lists = posted.groupBy("key").agg(F.min("node").alias("first"), F.count("*").alias("members")).where("members > 1")
