@@ -17,11 +17,13 @@ from __future__ import annotations
 
 import hashlib
 import re
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import lower_ascii, rows
 
@@ -202,29 +204,50 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, i
 
 def remove_spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, text_col="text", most=MOST_ITEM_WORDS, coverage=COVERAGE, longest: int | None = None, excise=False) -> DataFrame:
     """The rows of ``docs`` that are not contaminated: hit words stay under 1/``coverage`` of all, and no hit range is longer
-    than ``longest`` words.  With ``excise`` the hit ranges of the rows that stay are cut from their texts."""
-    context, at = docs.sparkSession.sparkContext, docs.columns.index(text_col)
-    for shard in shards(benchmark, window, most=most):
-        sent = context.broadcast(shard)
-
-        def run(batches, sent=sent):
+    than ``longest`` words.  With ``excise`` the hit ranges of the rows that stay are cut from their texts.  Rows carry their
+    ranges from shard to shard, and the last shard judges and cuts, so the size of the shards changes nothing."""
+    context, schema, at = docs.sparkSession.sparkContext, docs.schema, docs.columns.index(text_col)
+    ranges = [T.StructField(_unused(name, docs.columns), T.ArrayType(T.IntegerType())) for name in ("starts", "ends")]
+    found = shards(benchmark, window, most=most)
+    for k, shard in enumerate(found):
+        sent, first, final = context.broadcast(shard), k == 0, k == len(found) - 1
+
+        def run(batches, sent=sent, first=first, final=final):
             items = sent.value
             for batch in rows(batches):
-                keep, out = [], []
-                for t in batch.column(at).to_pylist():
+                keep, out, cols = [], [], ([], [])
+                earlier = repeat(([], [])) if first else zip(*(batch.column(i).to_pylist() for i in (-2, -1)))
+                for t, (s0, e0) in zip(batch.column(at).to_pylist(), earlier):
                     words = normal_words(t)
                     s, e, _ = items.find(words)
+                    s, e = merged(s0 + s, e0 + e) if s0 else (s, e)
+                    if not final:
+                        cols[0].append(s), cols[1].append(e)
+                        continue
                     hit = sum(e) - sum(s)
                     keep.append(not (hit >= MIN_HIT and coverage * hit >= len(words)) and (longest is None or all(b - a <= longest for a, b in zip(s, e))))
                     out.append(_without(t, s, e) if excise and s else t)
+                names, made = batch.schema.names, batch.columns
+                if not first:
+                    names, made = names[:-2], made[:-2]
+                if not final:
+                    yield pa.RecordBatch.from_arrays([*made, *(pa.array(c, pa.list_(pa.int32())) for c in cols)], [*names, *(f.name for f in ranges)])
+                    continue
                 if excise:
-                    batch = batch.set_column(at, batch.schema.field(at), pa.array(out, pa.string()))
-                yield batch.filter(pa.array(keep, pa.bool_()))
+                    made[at] = pa.array(out, pa.string())
+                yield pa.RecordBatch.from_arrays(made, names).filter(pa.array(keep, pa.bool_()))
 
-        docs = docs.mapInArrow(run, docs.schema)
+        docs = docs.mapInArrow(run, schema if final else T.StructType([*schema.fields, *ranges]))
     return docs
 
 
+def _unused(name: str, columns: list[str]) -> str:
+    """A column name that no column has, upper and lower case being the same."""
+    while name.lower() in {c.lower() for c in columns}:
+        name = f"_{name}"
+    return name
+
+
 def _without(text: str, starts: list[int], ends: list[int]) -> str:
     """The text without the words of the ranges; a lower-cased text has its words at the same places."""
     at = [m.span() for m in NORMAL_WORD.finditer(lower_ascii(text))]

@@ -396,6 +396,19 @@ def test_decontamination(spark, window, most, none):
     assert decontam.contamination(frame(spark, rows), bench.limit(0)).where("n_hit > 0").count() == 0
 
 
+@pytest.mark.parametrize("most", [1000, 1])
+def test_shards_judge_together(spark, most):
+    bench = spark.createDataFrame([(1, "p q r"), (2, "s t u"), (3, "v w x")], "item_id long, text string")
+    texts = {1: "keep " * 94 + "p q r end s t u", 2: "keep " * 97 + "p q r", 3: "keep " * 97 + "s p q r t u", 4: None, 5: "p q r", 6: "keep " * 194 + "p q r s t u"}
+    docs = spark.createDataFrame([(i, t, "clash") for i, t in texts.items()], "doc_id long, text string, Starts string")
+    marked = {r["doc_id"] for r in decontam.contamination(docs, bench, 3, most=most).collect() if r["contaminated"]}
+    kept = decontam.remove_spans(docs, bench, 3, most=most)
+    assert marked == {1, 5} and kept.columns == docs.columns and set(keyed(kept)) == set(texts) - marked
+    cut = keyed(decontam.remove_spans(docs, bench, 3, most=most, excise=True))
+    assert cut[3]["text"] == "keep " * 97 + "s  t u" and cut[2]["text"] == "keep " * 97 and cut[3]["Starts"] == "clash"
+    assert set(keyed(decontam.remove_spans(docs, bench, 3, most=most, longest=5))) == {2, 3, 4}
+
+
 def test_spans_are_cut_out(spark):
     bench = spark.createDataFrame([(1, "p q r s")], "item_id long, text string")
     text = "keep " * 100 + "P, q; r s! end"
