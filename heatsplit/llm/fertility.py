@@ -1,9 +1,10 @@
 """Quality rules from tokeniser fertility.
 
-Public vocabularies segment each word of a text; characters per token, the
-share of byte-fallback tokens and the entropy of the token distribution are
+Public vocabularies segment each word of a text; characters per token of both,
+the share of byte-fallback tokens and the entropy of the token distribution are
 compared with bands that are learned per language (per script where the
-language is null).  Plain counting rules run beside them.
+language is null) and length class, because short texts vary more and have
+another entropy.  Plain counting rules run beside them.
 
 Defined cases: null text counts as a text without words; a text without words
 has zero counts, null ratios and fails the base rule; repeated rows are
@@ -27,10 +28,13 @@ from pyspark.sql import functions as F
 from .common import CACHE_ENTRIES, WORD, rows, staged
 
 SYMBOLS = "#*$%&|<>"
-#: Narrowest evidence on which a band is learned, and how far it reaches below the median in units of (median - low quantile).
-LOW_QUANTILE, REACH, LEAST_DOCS = 0.05, 4.0, 50
+#: Narrowest evidence on which a band is learned, and how far it reaches from the median in units of (median - low quantile).
+#: A quartile stays among the ordinary documents while fewer than a quarter of them are bad.
+LOW_QUANTILE, REACH, LEAST_DOCS = 0.25, 4.0, 50
+#: Least such unit as a share of the median, share of byte-fallback tokens always allowed beyond the band, and bytes of a character.
+LEAST_SPREAD, BYTE_SLACK, CHARACTER = 0.01, 0.05, 4
 #: Bands where a language has fewer than LEAST_DOCS documents, and outer limits for all.
-FALLBACK = {"min_chars_per_token": 1.0, "max_byte_share": 0.5, "min_entropy": 0.2}
+FALLBACK = {"min_chars_per_token": 1.0, "min_chars_per_token_2": 1.0, "max_byte_share": 0.5, "min_entropy": 0.2}
 MAX_CHARS_PER_TOKEN = 12.0
 
 METRICS = (
@@ -148,29 +152,45 @@ def measures(docs: DataFrame, model: str | None = None, second: str | None = Non
     return slim.mapInArrow(lambda batches: _measure(batches, model, second), METRICS)
 
 
+MEASURES = ("chars_per_token", "chars_per_token_2", "byte_share", "entropy")
+
+
+def length_class(n_tokens):
+    """Binary digits of the number of tokens."""
+    return F.length(F.bin(n_tokens))
+
+
 def bands(measured: DataFrame) -> DataFrame:
-    """Rejection bands of each language or script, from exact quantiles of the measures in steps of 1/256.
+    """Rejection bands of each language or script and length class, from exact quantiles of the measures in steps of 1/256.
 
-    Counts are made for each step first, so one frequent language is a few hundred rows."""
+    Counts are made for each step first, so one frequent language is a few thousand rows.  A length class of fewer than
+    LEAST_DOCS documents takes its language's quantiles; the reach of the means of tokens then grows with 1/sqrt(length) for
+    classes shorter than the language's usual one."""
     cut = lambda c: F.floor(F.col(c) * 256) / 256
     steps = (
         measured.where("n_words >= 10")
-        .select("band", F.explode(F.array(*(F.struct(F.lit(c).alias("what"), cut(c).alias("v")) for c in ("chars_per_token", "byte_share", "entropy")))).alias("x"))
-        .groupBy("band", "x.what", "x.v").agg(F.count("*").alias("n"))
+        .select("band", length_class("n_tokens").alias("length"), F.explode(F.array(*(F.struct(F.lit(c).alias("what"), cut(c).alias("v")) for c in MEASURES))).alias("x"))
+        .groupBy("band", "length", "x.what", "x.v").agg(F.count("*").alias("n"))
     )
-    wide = steps.groupBy("band").agg(
-        *(F.expr(f"percentile(CASE WHEN what = '{c}' THEN v END, array({LOW_QUANTILE}, 0.5, {1 - LOW_QUANTILE}), n)").alias(c) for c in ("chars_per_token", "byte_share", "entropy")),
+    quantiles = [
+        *(F.expr(f"percentile(CASE WHEN what = '{c}' THEN v END, array({LOW_QUANTILE}, 0.5, {1 - LOW_QUANTILE}), n)").alias(c) for c in MEASURES),
         F.sum(F.when(F.col("what") == "entropy", F.col("n"))).alias("docs"),
+    ]
+    whole = steps.groupBy("band").agg(
+        *(c.alias(f"all_{n}") for c, n in zip(quantiles, (*MEASURES, "docs"))),
+        F.expr("percentile(CASE WHEN what = 'entropy' THEN length END, 0.5, n)").alias("usual"),
     )
-    low = lambda c: F.col(c)[1] - REACH * (F.col(c)[1] - F.col(c)[0])
-    high = lambda c: F.col(c)[1] + REACH * (F.col(c)[2] - F.col(c)[1]) + 0.05
-    enough = F.col("docs") >= LEAST_DOCS
-    return wide.select(
-        "band",
-        F.when(enough, F.greatest(F.lit(FALLBACK["min_chars_per_token"] / 2), F.least(low("chars_per_token"), F.col("chars_per_token")[1] * 0.7))).otherwise(FALLBACK["min_chars_per_token"]).alias("min_chars_per_token"),
-        F.when(enough, F.least(F.lit(0.9), F.greatest(high("byte_share"), F.lit(0.1)))).otherwise(FALLBACK["max_byte_share"]).alias("max_byte_share"),
-        F.when(enough, F.least(low("entropy"), F.col("entropy")[1] * 0.6)).otherwise(FALLBACK["min_entropy"]).alias("min_entropy"),
-    )
+    own, enough = F.col("docs") >= LEAST_DOCS, F.col("all_docs") >= LEAST_DOCS
+    q = lambda c, i: F.when(own, F.col(c)[i]).otherwise(F.col(f"all_{c}")[i])
+    unit = lambda c, i: F.greatest(F.abs(q(c, 1) - q(c, i)), LEAST_SPREAD * q(c, 1))
+    wider = F.when(own, 1.0).otherwise(F.pow(F.lit(2.0), F.greatest(F.lit(0.0), F.col("usual") - F.col("length")) / 2))
+    low = lambda c: q(c, 1) - REACH * wider * unit(c, 0)
+    chars = lambda c: F.when(enough, F.greatest(F.lit(FALLBACK[f"min_{c}"] / 2), low(c))).otherwise(FALLBACK[f"min_{c}"]).alias(f"min_{c}")
+    return steps.groupBy("band", "length").agg(*quantiles).join(whole, "band").select(
+        "band", "length", chars("chars_per_token"), chars("chars_per_token_2"),
+        F.when(enough, F.least(F.lit(0.9), q("byte_share", 1) + REACH * wider * unit("byte_share", 2) + BYTE_SLACK)).otherwise(FALLBACK["max_byte_share"]).alias("max_byte_share"),
+        F.when(enough, low("entropy")).otherwise(FALLBACK["min_entropy"]).alias("min_entropy"),
+    )
 
 
 def fertility_rules(docs: DataFrame, model: str | None = None, second: str | None = None, id_col="doc_id", text_col="text", lang_col="lang") -> DataFrame:
@@ -179,10 +199,11 @@ def fertility_rules(docs: DataFrame, model: str | None = None, second: str | Non
     failed = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
     within = (
         F.col("chars_per_token").between(F.col("min_chars_per_token"), F.lit(MAX_CHARS_PER_TOKEN))
-        & (F.col("byte_share") <= F.col("max_byte_share"))
+        & (F.col("chars_per_token_2") >= F.col("min_chars_per_token_2"))
+        & (F.col("n_byte_tokens") - CHARACTER <= F.col("max_byte_share") * F.col("n_tokens"))  # one character is no evidence
         & (F.col("entropy") >= F.col("min_entropy"))
     )
-    return measured.join(bands(measured), "band", "left").select(
+    return measured.withColumn("length", length_class("n_tokens")).join(bands(measured), ["band", "length"], "left").select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
         failed.alias("base_failed"),
         (~failed & F.coalesce(within, F.lit(True))).alias("kept"),

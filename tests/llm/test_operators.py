@@ -114,6 +114,20 @@ def test_rejects_words_without_merges(spark):
     assert not got[500]["base_failed"] and not got[500]["kept"]
 
 
+def test_bands_reject_texts_that_are_partly_broken(spark):
+    rng = random.Random(7)
+    common = "the of and to in is for that with this there they were again number people water other after through little before great house small world never under between".split()
+    junk = lambda: "".join(rng.choice("qzxvjkwbg") for _ in range(7))
+    make = lambda n, share: " ".join(junk() if rng.random() < share else rng.choice(common) for _ in range(n))
+    rows = [(i, make(rng.choice((20, 60, 150, 400)), 0), "en") for i in range(400)] + [(1000 + i, make(120, 0.15), "en") for i in range(30)]
+    rows += [(2000 + i, make(120, 0), "en") for i in range(20)] + [(3000, " ".join(rng.choice("the of and to in is".split()) for _ in range(120)), "en")]
+    got = keyed(fertility.fertility_rules(spark.createDataFrame(rows, "doc_id long, text string, lang string")))
+    assert not any(got[1000 + i]["kept"] or got[1000 + i]["base_failed"] for i in range(30))
+    assert not got[3000]["kept"] and not got[3000]["base_failed"]  # low entropy
+    plain = [r["kept"] for i, r in got.items() if (i < 1000 or 2000 <= i < 3000) and not r["base_failed"]]
+    assert len(plain) > 350 and sum(plain) >= 0.95 * len(plain)
+
+
 # near duplicates
 
 
