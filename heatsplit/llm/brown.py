@@ -1,13 +1,17 @@
 """Class-based bigram scores: exchange clustering and smoothed class transitions.
 
-Frequent words are clustering units of their own; every other word belongs to a
-unit for its ending, so each word has a class.  The exchange algorithm moves
-units between classes while the likelihood of the class bigrams grows.  A
-text's score is the sum of log10 P(class | class before) + log10 P(word | class).
-
-Counts cover all training texts.  The model that is broadcast has a fixed size:
-units, class tables, and the counts of the FREQUENT most frequent words; the
-counts of all other words meet the documents in a shuffle join.
+The most frequent words are clustering units of their own, and at first every
+other word belongs to a unit for its ending.  The exchange algorithm moves
+units between classes while the likelihood of the class bigrams grows.  Then
+each other word of LEAST_COUNT occurrences or more is exchanged against these
+classes by the counts of its neighbours' classes, in one pass over all texts;
+only rarer words keep the class of their ending.  Class bigrams are counted
+again with the final classes.  A text's score is the sum of log10 P(class | class before) + log10 P(word | class).
+
+Counts cover all training texts.  The model that is broadcast has class tables,
+a hash and a class for each word of LEAST_COUNT occurrences, and the counts of
+the FREQUENT most frequent words; the counts of all other words meet the
+documents in a shuffle join.
 
 Defined cases: null text is empty and is scored as one end; words that training
 lacks get the smoothed share of the unseen; repeated rows are scored each; an
@@ -32,6 +36,8 @@ from .packed import BLOBS, by_bucket, dealt, gathered, to_driver
 
 #: Words with units of their own, units for endings, classes, sweeps, words whose counts are broadcast.
 OWN, ENDINGS, CLASSES, SWEEPS, FREQUENT = 1024, 512, 64, 8, 1 << 18
+#: Occurrences from which a word without a unit is placed in a class by its neighbours.
+LEAST_COUNT = 10
 HALF, TRANSITION_WEIGHT = 0.5, 5.0
 #: Hash that stands for the end of a text.
 END = xxhash.xxh3_64_intdigest(b"\x00end of text")
@@ -132,20 +138,20 @@ class Units:
         return np.where(hashes == np.uint64(END), 0, np.where(found, 1 + at, 1 + len(self.own) + endings))
 
 
-def _pairs(batches, units: Units, parts: int):
-    """Counts of neighbouring units, dealt to buckets by the first unit."""
-    words, total, unit = known_words(), np.zeros(units.size * units.size, np.uint32), Column()
+def _pairs(batches, units: Units, label: np.ndarray, size: int, parts: int):
+    """Counts of neighbouring labels of units, dealt to buckets by the first label."""
+    words, total, unit = known_words(), np.zeros(size * size, np.uint32), Column()
     words.room()
     for batch in rows(batches):
         places = [np.concatenate([words.tokens(t), [0]]) for t in byte_texts(batch, 1)]
-        unit.extend(units.of(*words.since(len(unit.data))))
+        unit.extend(label[units.of(*words.since(len(unit.data)))])
         u = unit.data[np.concatenate(places)] if places else np.empty(0, np.int64)
         # an end comes before each text's first word, and texts follow one another
-        np.add.at(total, np.concatenate([[0], u[:-1]]) * units.size + u if len(u) else u, 1)
+        np.add.at(total, np.concatenate([[0], u[:-1]]) * size + u if len(u) else u, 1)
         if words.room():
             unit = Column()
     used = np.flatnonzero(total)
-    yield from dealt(used // units.size % parts, used.astype(np.uint64), total[used].astype(np.uint64))
+    yield from dealt(used // size % parts, used.astype(np.uint64), total[used].astype(np.uint64))
 
 
 def _pair_sums(batches):
@@ -154,6 +160,88 @@ def _pair_sums(batches):
         yield from dealt(np.full(len(code), bucket), code, np.bincount(at, n).astype(np.uint64))
 
 
+def _counted_pairs(docs: DataFrame, units: Units, label: np.ndarray, size: int, parts: int) -> np.ndarray:
+    """[a, b]: how often label b follows label a."""
+    sent = docs.sparkSession.sparkContext.broadcast((units, label))
+    found = by_bucket(docs.mapInArrow(lambda b: _pairs(b, *sent.value, size, parts), BLOBS), parts).mapInArrow(_pair_sums, BLOBS)
+    pairs = np.zeros(size * size)
+    for code, times in to_driver(found):  # at most size ** 2 numbers
+        pairs[code.astype(np.int64)] = times
+    return pairs.reshape(size, size)
+
+
+def _log(x: np.ndarray) -> np.ndarray:
+    return x * np.log(np.maximum(x, 1))
+
+
+def gains(table: np.ndarray, out: np.ndarray, into: np.ndarray, ww: float) -> np.ndarray:
+    """Growth of the likelihood by a unit that joins each class of ``table``, which doesn't count it.  ``out`` and ``into``
+    count its neighbours' classes after and before it, ``ww`` itself after itself."""
+    rows_, cols, diagonal = table.sum(1), table.sum(0), table.diagonal()
+    gain = (_log(table + out) - _log(table)).sum(1) + (_log(table.T + into) - _log(table.T)).sum(1)
+    gain -= _log(diagonal + out) - _log(diagonal) + _log(diagonal + into) - _log(diagonal)
+    gain += _log(diagonal + out + into + ww) - _log(diagonal)
+    gain -= _log(rows_ + out.sum() + ww) - _log(rows_) + _log(cols + into.sum() + ww) - _log(cols)
+    gain[0] = -np.inf
+    return gain
+
+
+def _neighbours(batches, units: Units, label: np.ndarray, placed: np.ndarray, size: int, parts: int):
+    """Counts of (placed word, class after it), (placed word, class before it) and (placed word, itself), dealt by word."""
+    words, cls, place, per = known_words(), Column(), Column(), 2 * size + 1
+    held, many = [], 0
+    words.room()
+
+    def summed():
+        code, times = np.unique(np.concatenate(held), return_counts=True)
+        yield from dealt(code // per % parts, code.astype(np.uint64), times.astype(np.uint64))
+
+    for batch in rows(batches):
+        places = [np.concatenate([words.tokens(t), [0]]) for t in byte_texts(batch, 1)]
+        new, endings = words.since(len(cls.data))
+        cls.extend(label[units.of(new, endings)])
+        at = np.minimum(np.searchsorted(placed, new), len(placed) - 1)
+        place.extend(np.where(placed[at] == new, at, -1))
+        if places:
+            p = np.concatenate([[0], *places])
+            c, w = cls.data[p], place.data[p]
+            first, second = w[:-1] >= 0, w[1:] >= 0
+            held += [w[:-1][first] * per + c[1:][first], w[1:][second] * per + size + c[:-1][second], w[1:][second & (w[:-1] == w[1:])] * per + 2 * size]
+            many += sum(map(len, held[-3:]))
+        if many > HELD:
+            yield from summed()
+            held, many = [], 0
+        if words.room():
+            cls, place = Column(), Column()
+    if held:
+        yield from summed()
+
+
+def _placed(batches, table: np.ndarray, home: np.ndarray):
+    """(placed word, its class): the class that gains most, its present one where none gains more."""
+    size = len(table)
+    per = 2 * size + 1
+    for bucket, (code, n) in gathered(batches):
+        code, at = np.unique(code.astype(np.int64), return_inverse=True)
+        n, word = np.bincount(at, n), code // per
+        starts = np.flatnonzero(np.diff(word, prepend=-1))
+        chosen = []
+        for a, b in zip(starts.tolist(), [*starts[1:].tolist(), len(code)]):
+            line = np.zeros(per)
+            line[code[a:b] % per] = n[a:b]
+            out, into, ww, old = line[:size], line[size:-1], line[-1], home[word[a]]
+            out[old] -= ww
+            into[old] -= ww
+            rest = table.copy()
+            rest[old, :] -= out
+            rest[:, old] -= into
+            rest[old, old] -= ww
+            gain = gains(np.maximum(rest, 0), out, into, ww)
+            best = int(np.argmax(gain))
+            chosen.append(best if gain[best] > gain[old] + 1e-9 else old)
+        yield from dealt(np.full(len(starts), bucket), word[starts].astype(np.uint64), np.array(chosen, np.uint64))
+
+
 def exchange(pairs: np.ndarray, classes: int, sweeps: int) -> np.ndarray:
     """Class of each unit; ``pairs[a, b]`` counts b after a.  Unit 0 keeps a class of its own, and no class is emptied on purpose."""
     size, counts = len(pairs), pairs.sum(0) + pairs.sum(1)
@@ -162,12 +250,10 @@ def exchange(pairs: np.ndarray, classes: int, sweeps: int) -> np.ndarray:
     order = order[order != 0]
     label[0] = 0
     label[order] = 1 + np.arange(size - 1) % (classes - 1)
-    log = lambda x: x * np.log(np.maximum(x, 1))
     one = np.zeros((size, classes))
     one[np.arange(size), label] = 1
     right, left = pairs @ one, pairs.T @ one  # from a unit to classes, from classes to a unit
     table = one.T @ right
-    every = np.arange(classes)
     for _ in range(sweeps):
         moved = 0
         for w in order.tolist():
@@ -180,13 +266,7 @@ def exchange(pairs: np.ndarray, classes: int, sweeps: int) -> np.ndarray:
             table[a, :] -= out
             table[:, a] -= into
             table[a, a] -= ww
-            rows_, cols = table.sum(1), table.sum(0)
-            gain = (log(table + out) - log(table)).sum(1) + (log(table.T + into) - log(table.T)).sum(1)
-            diagonal = table[every, every]
-            gain -= log(diagonal + out) - log(diagonal) + log(diagonal + into) - log(diagonal)
-            gain += log(diagonal + out + into + ww) - log(diagonal)
-            gain -= log(rows_ + out.sum() + ww) - log(rows_) + log(cols + into.sum() + ww) - log(cols)
-            gain[0] = -np.inf
+            gain = gains(table, out, into, ww)
             b = int(np.argmax(gain))
             if gain[b] <= gain[a] + 1e-9:
                 b = a
@@ -206,7 +286,7 @@ def exchange(pairs: np.ndarray, classes: int, sweeps: int) -> np.ndarray:
 
 
 class Model:
-    """What scorers need; its size doesn't grow with the corpus."""
+    """What scorers need; it grows with the words of LEAST_COUNT occurrences."""
 
     def __init__(self, units: Units, label, transitions, class_count, class_words, top_hash, top_count, tokens: int, words: int):
         self.units, self.label, self.tokens, self.words = units, label, tokens, words
@@ -227,7 +307,7 @@ class Model:
 
 
 def _most_frequent(counts: DataFrame, most: int):
-    """h, c of the most frequent words, most frequent first: all whose count lies in the bins above the one that would exceed
+    """h, ending, c of the most frequent words, most frequent first: all whose count lies in the bins above the one that would exceed
     ``most`` words.  Bins are fine steps of the logarithm, so the driver gets some hundreds of numbers, then ``most`` rows."""
     step = F.floor(F.log2("c") * 64).cast("int")
     bins = sorted(((r["b"], r["n"]) for r in counts.groupBy(step.alias("b")).agg(F.count("*").alias("n")).collect()), reverse=True)
@@ -238,36 +318,52 @@ def _most_frequent(counts: DataFrame, most: int):
             break
         least = b
     found = counts.where(step >= F.lit(least)) if least is not None else counts.limit(0)
-    return found.select("h", "c").toPandas().sort_values(["c", "h"], ascending=[False, True])
+    return found.select("h", "ending", "c").toPandas().sort_values(["c", "h"], ascending=[False, True])
 
 
-def train(docs: DataFrame, own: int = OWN, classes: int = CLASSES, sweeps: int = SWEEPS, frequent: int = FREQUENT) -> tuple[Model, DataFrame]:
+def train(docs: DataFrame, own: int = OWN, classes: int = CLASSES, sweeps: int = SWEEPS, frequent: int = FREQUENT, least: int = LEAST_COUNT) -> tuple[Model, DataFrame]:
     """The model of (doc_id, text), and the counts of all its words."""
     spark = docs.sparkSession
     counts = staged(word_counts(docs), "word-counts")
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     top = _most_frequent(counts, frequent)
     hashes, n = top["h"].to_numpy(np.int64).view(np.uint64), top["c"].to_numpy(np.int64)
-    owned = hashes[hashes != np.uint64(END)][:own]
+    words = hashes != np.uint64(END)
+    owned, endings = hashes[words][:own], top["ending"].to_numpy(np.int64)[words][:own]
     units = Units(owned)
-    sent = spark.sparkContext.broadcast(units)
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    found = by_bucket(docs.mapInArrow(lambda b: _pairs(b, sent.value, parts), BLOBS), parts).mapInArrow(_pair_sums, BLOBS)
-    pairs = np.zeros(units.size * units.size)
-    for code, times in to_driver(found):  # at most units.size ** 2 numbers
-        pairs[code.astype(np.int64)] = times
-    pairs = pairs.reshape(units.size, units.size)
+    pairs = _counted_pairs(docs, units, np.arange(units.size), units.size, parts)
     label = exchange(pairs, classes, sweeps)
     one = np.zeros((units.size, classes))
     one[np.arange(units.size), label] = 1
-    # every word's class: own words by their unit, the rest by ending
-    in_own = F.col("h").isin([int(x) for x in owned.view(np.int64)] + [int(np.uint64(END).view(np.int64))])
-    rest = counts.where(~in_own).groupBy("ending").agg(F.count("*").alias("v")).toPandas()
-    unit_words = np.zeros(units.size)
-    unit_words[: 1 + len(owned)] = 1
-    unit_words[1 + len(owned) + rest["ending"].to_numpy(np.int64)] = rest["v"]
-    unit_count = pairs.sum(0)
-    model = Model(units, label, one.T @ pairs @ one, one.T @ unit_count, one.T @ unit_words, hashes, n, int(total["n"]), int(total["v"]))
+    transitions = one.T @ pairs @ one
+    # the other words of enough occurrences, against the classes found
+    is_word = F.col("h") != int(np.uint64(END).view(np.int64))
+    more = counts.where((F.col("c") >= least) & is_word).select("h", "ending").toPandas()
+    placed, of = more["h"].to_numpy(np.int64).view(np.uint64), more["ending"].to_numpy(np.int64)
+    fresh = ~np.isin(placed, owned)
+    order = np.argsort(placed[fresh])
+    placed, of = placed[fresh][order], of[fresh][order]
+    if len(placed):
+        home = label[units.of(placed, of)]
+        sent = spark.sparkContext.broadcast((units, label, placed))
+        model_sent = spark.sparkContext.broadcast((transitions, home))
+        found = by_bucket(docs.mapInArrow(lambda b: _neighbours(b, *sent.value, classes, parts), BLOBS), parts).mapInArrow(lambda b: _placed(b, *model_sent.value), BLOBS)
+        chosen = home.copy()
+        for word, cls in to_driver(found):  # one number for each placed word
+            chosen[word.astype(np.int64)] = cls
+        k = 1 + len(units.own)
+        every = np.concatenate([units.own, placed])
+        label = np.concatenate([label[:1], np.concatenate([label[1:k], chosen])[np.argsort(every)], label[k:]])
+        units, endings = Units(every), np.concatenate([endings, of])
+        transitions = _counted_pairs(docs, units, label, classes, parts)
+    # words by unit: the end and the words above are one each, endings hold the rest
+    rest = counts.where(is_word).groupBy("ending").agg(F.count("*").alias("v")).toPandas()
+    unit_words = np.ones(units.size)
+    unit_words[-ENDINGS:] = -np.bincount(endings, minlength=ENDINGS)
+    unit_words[units.size - ENDINGS + rest["ending"].to_numpy(np.int64)] += rest["v"]
+    class_words = np.bincount(label, unit_words, minlength=classes)
+    model = Model(units, label, transitions, transitions.sum(0), class_words, hashes, n, int(total["n"]), int(total["v"]))
     return model, counts
 
 

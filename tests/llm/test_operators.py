@@ -361,6 +361,18 @@ def test_exchange_finds_alternating_classes():
     assert len(set(label[1:7])) == 1 and len(set(label[7:])) == 1 and label[1] != label[7] and label[0] == 0
 
 
+def test_words_of_one_ending_get_classes_by_their_neighbours(spark):
+    rng = random.Random(12)
+    pick = lambda x: rng.choice([f"{x}{i}" for i in range(6)] * 6 + [f"{x}{i}same" for i in range(30)])
+    docs = spark.createDataFrame([(i, " ".join(pick(x) for _ in range(15) for x in "pq")) for i in range(300)], "doc_id long, text string")
+    model, counts = brown.train(docs, own=12, classes=3)
+    end = brown.ending(b"same")
+    cls = lambda x: {int(model.label[model.units.of(np.array([brown.xxhash.xxh3_64_intdigest(f"{x}{i}same".encode())], np.uint64), np.array([end]))[0]]) for i in range(30)}
+    assert len(cls("p")) == len(cls("q")) == 1 and cls("p") != cls("q")
+    table = counts.toPandas()
+    assert model.units.size == 1 + 72 + brown.ENDINGS and int(table["c"].sum()) == 300 * 31
+
+
 def test_brown_probabilities_sum_to_one(spark):
     rows = [(i, "a b c a b d") for i in range(20) if zlib.crc32(str(i).encode()) % 5 != 1]
     model, counts = brown.train(frame(spark, rows).select("doc_id", "text"), own=2, classes=4)
