@@ -25,8 +25,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with benchmark windows in a twentieth of their words go."""
-    return decontam.remove_spans(docs, table(spark, sf_dir, "benchmark"))
+    """Documents with benchmark windows in a twentieth of their words go; from the others the windows are cut."""
+    return decontam.remove_spans(docs, table(spark, sf_dir, "benchmark"), excise=True)
 
 
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -48,6 +48,15 @@ def test_stages(spark, sf):
     assert coded.where("round_trip").count() == docs.count() and "token_ids" in coded.columns
 
 
+def test_no_benchmark_span_stays(spark, sf):
+    item = max((r["text"] for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()), key=lambda t: len(t or ""))
+    text = "keep " * 30 * len(item.split()) + item + " end"
+    docs = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    out = dict(corpus_pipeline.STAGES)["decontamination"](spark, docs, sf).collect()
+    assert len(out) == 1 and brute_hits(text, [("x", item)], 13)[1] and not brute_hits(out[0]["text"], [("x", item)], 13)[1]
+    assert out[0]["text"].startswith("keep keep ") and out[0]["text"].endswith("end")
+
+
 def test_whole_run(spark, sf):
     out = corpus_pipeline.run(spark, sf)
     assert 0 < out.count() < spark.read.parquet(f"{sf}/documents.parquet").count()
