@@ -2,7 +2,8 @@
 
 A driver loop reads the log newest first in chunks of whole slices.  The state is a table of records in contention; every
 round adds a chunk to it, derives bounds, finds the k-th lower bound, drops what cannot be hot, and may prove that the
-state is the hot set.  The log should be stored by slice, so that a chunk is a pruned scan."""
+state is the hot set.  A log of ``logio.write_log`` is stored by buckets of slices, so that a chunk reads its own folders; slices
+without any row are like any others."""
 
 from __future__ import annotations
 
@@ -11,7 +12,8 @@ import math
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
-from ..session import staged
+from ..session import observed, staged, unstage
+from ..sources import logio
 from . import selection, smoothing
 from .classification import Classification
 from .clock import extent, presence
@@ -35,6 +37,11 @@ def upper(est: Column, a: float, t: int, end: int, begin: int, initial: float =
     return lower(est, a, end, begin, initial) + F.lit(gap(a, t, end, begin))
 
 
+def unseen_bound(a: float, t: int, end: int, begin: int, initial: float = 1.0) -> float:
+    """Highest heat of a record without any access in the slices from ``t`` on; 0 when all slices have been read."""
+    return smoothing.tail(a, begin, end, initial) + gap(a, t, end, begin) if t > begin else 0.0
+
+
 def accept_slice(kth: float | None, a: float, end: int, form: str = "safe") -> int | None:
     """Records first met at this slice or an older one cannot reach the k-th lower bound.
 
@@ -93,20 +100,19 @@ def classify(log: DataFrame, k: int, a: float, chunk: str | int = "predict", ini
     if first_depth is None:
         first_depth = max(1, min(end - begin + 1, _first_depth(log, k, end)))
     state, kth, accept, depth, done, steps = None, None, None, 0, False, []
-    entries = 0
     while not done and len(steps) < max_rounds:
         deeper = min(end - begin + 1, next_depth(depth, chunk, accept, end, first_depth))
         t = end - deeper + 1
-        piece = log.where((F.col("slice") >= t) & (F.col("slice") <= end - depth))
+        piece = logio.slices(log, t, end - depth)
         seen = Observation()  # counts the chunk's rows while they are read
         pairs = presence(piece.observe(seen, F.count(F.lit(1)).alias("n")))
-        held = staged(accumulate(state, pairs, a, end, accept, gate), "state")
-        got = seen.get["n"]
-        entries = held.count()
+        before, held = held if steps else None, staged(accumulate(state, pairs, a, end, accept, gate), "state")
+        unstage(before)
+        got, entries = observed(seen, "n"), held.count()
         lows = held.select(lower(F.col("est"), a, end, begin, initial).alias("lo"))
         kth = selection.kth_largest(lows, "lo", k)
         accept = accept_slice(kth, a, end)
-        unseen = (1 - a) ** deeper if t > begin else 0.0
+        unseen = unseen_bound(a, t, end, begin, initial)
         state = prune(held, kth, a, t, end, begin, initial)
         contenders = state.count()
         if not prune_state:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 #: Up to here the K largest are taken by local tops and one merge; beyond it by counts in bins.
-SMALL_K, BINS = 100_000, 4096
+SMALL_K, BINS, GROUP_BINS = 100_000, 4096, 1024
 
 
 def official(value: str = "heat", record: str = "record_id", digits: int = 12) -> list:
@@ -73,6 +73,35 @@ def kth_largest(df: DataFrame, col: str, k: int, method: str = "auto") -> float
     return lo
 
 
+def kth_largest_by_group(df: DataFrame, group: str, col: str, k: int) -> dict:
+    """group -> its k-th largest value, for the groups that have k values.  Counts in bins, all groups at once, and each group
+    goes on inside the bin that holds its rank k until the values there are equal; the driver sees a row per group and bin."""
+    ends = df.groupBy(group).agg(F.min(col).alias("lo"), F.max(col).alias("hi"), F.count(col).alias("n")).collect()
+    found, spans = {}, {r[group]: (r["lo"], r["hi"], k) for r in ends if r["n"] >= k > 0}
+    while spans:
+        for g, (lo, hi, _) in list(spans.items()):
+            width = (hi - lo) / GROUP_BINS
+            if lo == hi or lo + width == lo:
+                found[g] = lo
+                del spans[g]
+        if not spans:
+            break
+        sent = F.broadcast(df.sparkSession.createDataFrame([(g, lo, hi, (hi - lo) / GROUP_BINS) for g, (lo, hi, _) in spans.items()], f"g_ {df.schema[group].dataType.simpleString()}, lo_ double, hi_ double, width_ double"))
+        v = F.col(col)
+        binned = df.join(sent, F.col(group) == F.col("g_")).where(v.between(F.col("lo_"), F.col("hi_"))).withColumn("b_", F.least(F.floor((v - F.col("lo_")) / F.col("width_")), F.lit(GROUP_BINS - 1)))
+        bins = {}
+        for r in binned.groupBy("g_", "b_").agg(F.count("*").alias("n"), F.min(v).alias("lo"), F.max(v).alias("hi")).collect():
+            bins.setdefault(r["g_"], []).append((r["b_"], r["n"], r["lo"], r["hi"]))
+        for g, counts in bins.items():
+            left = spans[g][2]
+            for _, n, lo, hi in sorted(counts, reverse=True):
+                if left <= n:
+                    spans[g] = (lo, hi, left)
+                    break
+                left -= n
+    return found
+
+
 def approx_kth(df: DataFrame, col: str, k: int, accuracy: int = 10_000) -> float | None:
     """The k-th largest within rank error n / accuracy."""
     n = df.count()

@@ -10,15 +10,24 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def _layout(log: DataFrame) -> dict:
+    """How ``write_log`` stored the log: {} for any other frame."""
+    field = next((f for f in log.schema.fields if f.name == "slice"), None)
+    return field.metadata if field is not None and "slice_bucket" in log.columns else {}
+
+
 def route(log: DataFrame, n: int, record: str = "record_id") -> DataFrame:
-    """Adds ``stream_id``: the record's stream of n, by hash."""
+    """Adds ``stream_id``: the record's stream of n, by hash.  A log stored by n streams has it already, and its folders."""
+    if "stream_id" in log.columns and _layout(log).get("streams") == n:
+        return log
     return log.withColumn("stream_id", F.pmod(F.xxhash64(record), F.lit(n)).cast("int"))
 
 
 def write_log(log: DataFrame, path: str, bucket_slices: int = 64, n_streams: int | None = None) -> None:
     """A log as Parquet in folders by bucket of slices (and by stream), newest slices first inside a file: a chunk of the
-    backward scan then lists and reads its own folders only."""
-    log = log.withColumn("slice_bucket", F.expr(f"slice div {bucket_slices}"))
+    backward scan then lists and reads its own folders only.  The layout is kept as metadata of the column ``slice``."""
+    layout = {"bucket_slices": bucket_slices, "streams": n_streams or 0}
+    log = log.withColumn("slice", F.col("slice").alias("slice", metadata=layout)).withColumn("slice_bucket", F.expr(f"slice div {bucket_slices}"))
     keys = ["slice_bucket"]
     if n_streams:
         log, keys = route(log, n_streams), ["stream_id", "slice_bucket"]
@@ -30,7 +39,8 @@ def read_log(spark: SparkSession, path: str) -> DataFrame:
 
 
 def slices(log: DataFrame, first: int, last: int, bucket_slices: int | None = None) -> DataFrame:
-    """Rows of slices first..last; where the log has buckets, folders outside are never listed."""
+    """Rows of slices first..last; where the log has buckets, folders outside are never read."""
+    bucket_slices = bucket_slices or _layout(log).get("bucket_slices")
     if bucket_slices:
         log = log.where(F.col("slice_bucket").between(first // bucket_slices, last // bucket_slices))
     return log.where(F.col("slice").between(first, last))

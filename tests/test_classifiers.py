@@ -1,3 +1,4 @@
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -97,6 +98,124 @@ def test_controller_holds_its_threshold_when_only_bounds_are_loose():
     assert low.next(1) == 0.0
 
 
+class PlainStreams:
+    """Streams over arrays: a row for each record, a column for each slice, newest first."""
+
+    def __init__(self, seen, n, a):
+        self.a, self.n, self.span, self.weights = a, n, seen.shape[1], a * (1 - a) ** np.arange(seen.shape[1])
+        self.seen, self.stream = seen, np.arange(len(seen)) % n
+        self.depths, self.messages, self.reads = [0] * n, [], 0
+
+    exhausted = property(lambda self: min(self.depths) >= self.span)
+
+    def unseen(self, s):
+        return 0.0 if self.depths[s] >= self.span else (1 - self.a) ** self.depths[s]
+
+    def uncovered(self, q):
+        return [s for s in range(self.n) if self.depths[s] < self.span and self.unseen(s) >= q - backward.MARGIN]
+
+    def tighten(self, streams=None, depth=None):
+        chosen = [s for s in (range(self.n) if streams is None else streams) if self.depths[s] < self.span]
+        said = max((self.unseen(s) for s in chosen), default=0.0)
+        for s in chosen:
+            self.depths[s] = min(self.span, depth or 2 * self.depths[s])
+        self.reads += 1
+        return said, said
+
+    def bounds(self):
+        depth = np.array(self.depths)[self.stream]
+        read = self.seen & (np.arange(self.span)[None, :] < depth[:, None])
+        met, tail = read.any(axis=1), (1 - self.a) ** self.span
+        lo = read @ self.weights + tail
+        return lo[met], (lo + (1 - self.a) ** depth - tail)[met], self.stream[met], np.flatnonzero(met)
+
+    def counts(self, thresholds):
+        lo, up, stream, _ = self.bounds()
+        total, loose = [], []
+        for q in thresholds:
+            low, high = lo >= q, up >= q - backward.MARGIN
+            total.append((int(low.sum()), int(high.sum())))
+            loose.append([s for s in range(self.n) if (low != high)[stream == s].any()])
+        return total, loose
+
+    def raise_floor(self, q):
+        pass
+
+
+@pytest.mark.parametrize("policy", ["grid", "steps", "bisect"])
+def test_search_ends_and_is_right_on_many_logs(policy):
+    rng, probes, early = np.random.default_rng(7), [], 0
+    for _ in range(300):
+        records, slices, n = int(rng.integers(5, 300)), int(rng.integers(20, 1500)), int(rng.choice([1, 3, 8]))
+        a, k = float(rng.choice([0.05, 0.01, 0.3])), int(rng.integers(1, max(2, records // 2)))
+        share = np.minimum(1.0, rng.choice([0.2, 1.0, 3.0]) / np.arange(1, records + 1) ** rng.choice([0.0, 1.0]))
+        seen = rng.random((records, slices)) < share[:, None]
+        if rng.random() < 0.3:
+            seen[:, : slices // 2] = False  # a quiet night
+        if rng.random() < 0.3:
+            seen[records // 2 :] = seen[: records - records // 2]  # ties
+        heat = np.round(seen @ (a * (1 - a) ** np.arange(slices)) + (1 - a) ** slices, 12)
+        alive = np.flatnonzero(seen.any(axis=1))
+        want = sorted(alive[np.lexsort((alive, -heat[alive]))][:k].tolist())
+        streams = PlainStreams(seen, n, a)
+        streams.tighten(depth=16)
+        lo, _, stream, _ = streams.bounds()
+        at = -(-k // n)
+        reports = [float(np.sort(lo[stream == s])[-at]) if (stream == s).sum() >= at else 0.0 for s in range(n)]
+        search = ThresholdSearch(reports, k, top=1.0 + (1 - a) ** slices, policy=policy)
+        found = parallel_backward.run_search(streams, search)
+        lo, up, _, who = streams.bounds()
+        if found:
+            got, early = sorted(who[up >= search.q - backward.MARGIN].tolist()), early + 1
+        else:
+            got = sorted(who[np.lexsort((who, -np.round(lo, 12)))][:k].tolist())
+        assert got == want
+        probes.append(len(streams.messages))
+    assert max(probes) <= 100 and early > 50
+
+
+def test_no_policy_but_the_three():
+    with pytest.raises(ValueError):
+        ThresholdSearch([0.5], 3, policy="guess")
+
+
+@pytest.mark.parametrize("stored", [False, True])
+def test_gaps_of_empty_slices(spark, tmp_path, stored):
+    """Quiet times: ranges of slices without any row, for both backward methods."""
+    from heatsplit.sources import logio
+
+    pairs = [(r, t) for r, t in brute.skewed_log(5, slices=40)] + [(r + 100, t + 3000) for r, t in brute.skewed_log(6, slices=6)] + [(7, 900)]
+    log = frame(spark, pairs)
+    if stored:
+        logio.write_log(log, str(tmp_path / "log"), 16, 3)
+        log = logio.read_log(spark, str(tmp_path / "log"))
+    for k, a, policy in ((6, A, "grid"), (40, 0.002, "steps")):
+        want = sorted(brute.hot(pairs, k, a))
+        assert ids(backward.classify(log, k, a, first_depth=4)) == want
+        assert ids(parallel_backward.classify(log, k, a, 3, first_depth=16, policy=policy)) == want
+    c = backward.classify(log, 6, 0.002, first_depth=4, chunk="double")
+    assert sum(s[3] == 0 for s in c.steps) > 0 and c.rows_read == len(pairs)
+
+
+def test_streams_keep_few_records_and_depths_of_their_own(spark):
+    pairs = sorted(set(brute.skewed_log(11, records=400, slices=600, per=6)))
+    log, want = frame(spark, pairs).repartition(2), sorted(brute.hot(pairs, 6, 0.02))
+    lean = parallel_backward.classify(log, 6, 0.02, 4, first_depth=8)
+    full = parallel_backward.classify(log, 6, 0.02, 4, first_depth=8, gate=False, prune=False)
+    assert ids(lean) == ids(full) == want
+    assert lean.max_entries < full.max_entries
+    assert {m[0] for m in lean.messages} == {"Initialization", "TightenBounds", "ReportCounts", "Finalize"}
+    assert lean.commands(spark).count() == len(lean.messages)
+
+
+def test_kth_by_group_equals_sort(spark):
+    rows = [(g, float((i * 37 + g * 11) % 50) / 7) for g in range(3) for i in range(40 * (g + 1))]
+    df = spark.createDataFrame(rows, "g int, v double")
+    for k in (1, 17, 41, 100):
+        want = {g: sorted((v for h, v in rows if h == g), reverse=True)[k - 1] for g in range(3) if 40 * (g + 1) >= k}
+        assert selection.kth_largest_by_group(df, "g", "v", k) == want
+
+
 @pytest.mark.parametrize("k", [1, 37, 500, 999])
 def test_selection_by_bins_equals_sort(spark, k, monkeypatch):
     monkeypatch.setattr(selection, "SMALL_K", 20)
@@ -124,3 +243,21 @@ def test_slices_prune_the_stored_log(spark, tmp_path):
     plan = piece._jdf.queryExecution().executedPlan().toString()
     assert "PartitionFilters: [isnotnull(slice_bucket" in plan and "GreaterThanOrEqual(slice,40)" in plan
     assert {r["slice"] for r in piece.collect()} == set(range(40, 51))
+
+
+def test_backward_methods_read_their_folders_only(spark, tmp_path, monkeypatch):
+    """The scans of both methods themselves are pruned by the folders of ``write_log``, without being told of them."""
+    from heatsplit.sources import logio
+
+    logio.write_log(frame(spark, brute.skewed_log(1)), str(tmp_path / "log"), 16, 4)
+    log, plans, plain = logio.read_log(spark, str(tmp_path / "log")), [], logio.slices
+
+    def kept(*args):
+        piece = plain(*args)
+        plans.append(piece._jdf.queryExecution().executedPlan().toString())
+        return piece
+
+    monkeypatch.setattr(logio, "slices", kept)
+    assert ids(backward.classify(log, 3, A)) == ids(parallel_backward.classify(log, 3, A, 4)) == sorted(brute.hot(brute.skewed_log(1), 3, A))
+    assert len(plans) >= 2 and all("PartitionFilters: [isnotnull(slice_bucket" in p for p in plans)
+    assert logio.route(log, 4) is log and "xxhash64" in logio.route(log, 5)._jdf.queryExecution().toString()
