@@ -7,8 +7,10 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import staged
+
 #: Up to here the K largest are taken by local tops and one merge; beyond it by counts in bins.
-SMALL_K, BINS, GROUP_BINS = 100_000, 4096, 1024
+SMALL_K, BINS, GROUP_BINS = 10_000, 4096, 1024
 
 
 def official(value: str = "heat", record: str = "record_id", digits: int = 12) -> list:
@@ -23,7 +25,7 @@ def top_k(df: DataFrame, k: int, value: str = "heat", record: str = "record_id")
         return df.limit(0)
     if k <= SMALL_K:
         return df.orderBy(*official(value, record)).limit(k)
-    r = F.round(value, 12)
+    df, r = staged(df, "ranked"), F.round(value, 12)  # read several times
     kth = kth_largest(df.select(r.alias("v")), "v", k)
     if kth is None:
         return df

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import backward, clock, forward, parallel_backward, parallel_forward, placement, selection, smoothing
+from ..session import shared_root
 from ..sources import logio, workloads
 from . import sql as S
 from .registry import query
@@ -45,6 +48,13 @@ def uniform_log(spark: SparkSession, d: str) -> DataFrame:
     return clock.assign_slices(workloads.raw_trace(spark, d), sizes(spark, d)[1]).select("record_id", "slice")
 
 
+def stored(log: DataFrame, streams: int | None = None) -> DataFrame:
+    """The log as a table by buckets of slices (and streams), which the backward methods read in parts."""
+    path = f"{shared_root(log.sparkSession)}/log-{uuid.uuid4().hex}"
+    logio.write_log(log, path, 256, streams)
+    return logio.read_log(log.sparkSession, path)
+
+
 def shown(heats: DataFrame, digits: int = 9) -> DataFrame:
     return heats.select("record_id", F.round("heat", digits).alias("heat"))
 
@@ -161,48 +171,87 @@ def hot_forward_shared_table(spark, d):
 @query(HOT_ROWS)
 def hot_backward_zipf(spark, d):
     k = sizes(spark, d)[2]
-    return _rows(backward.classify(zipf_log(spark, d), k, A, exact_heat=True).hot, k)
+    return _rows(backward.classify(stored(zipf_log(spark, d)), k, A, exact_heat=True).hot, k)
 
 
 @query(HOT_IDS)
 def hot_backward_doubling(spark, d):
-    return backward.classify(zipf_log(spark, d), sizes(spark, d)[2], A, chunk="double").hot.select("record_id")
+    return backward.classify(stored(zipf_log(spark, d)), sizes(spark, d)[2], A, chunk="double").hot.select("record_id")
 
 
 @query(HOT_IDS)
 def hot_backward_without_gate(spark, d):
-    return backward.classify(zipf_log(spark, d), sizes(spark, d)[2], A, gate=False).hot.select("record_id")
+    return backward.classify(stored(zipf_log(spark, d)), sizes(spark, d)[2], A, gate=False).hot.select("record_id")
 
 
 @query(HOT_IDS)
 def hot_backward_without_pruning(spark, d):
-    return backward.classify(zipf_log(spark, d), sizes(spark, d)[2], A, prune_state=False).hot.select("record_id")
+    return backward.classify(stored(zipf_log(spark, d)), sizes(spark, d)[2], A, prune_state=False).hot.select("record_id")
 
 
 @query(HOT_IDS)
 def hot_backward_without_stop(spark, d):
-    return backward.classify(zipf_log(spark, d), sizes(spark, d)[2], A, stop=False).hot.select("record_id")
+    return backward.classify(stored(zipf_log(spark, d)), sizes(spark, d)[2], A, stop=False).hot.select("record_id")
 
 
 @query(HOT_IDS)
 def hot_backward_parallel_zipf(spark, d):
-    return parallel_backward.classify(zipf_log(spark, d), sizes(spark, d)[2], A, 8).hot.select("record_id")
+    return parallel_backward.classify(stored(zipf_log(spark, d), 8), sizes(spark, d)[2], A, 8).hot.select("record_id")
 
 
 @query(S.with_(S.NONUNIFORM_LOG, S.heat(), S.hot(S.K_CUSTOMER)) + "SELECT record_id FROM hot")
 def hot_backward_nonuniform(spark, d):
-    return backward.classify(nonuniform_log(spark, d), sizes(spark, d, "customer")[2], A).hot.select("record_id")
+    return backward.classify(stored(nonuniform_log(spark, d)), sizes(spark, d, "customer")[2], A).hot.select("record_id")
 
 
 @query(S.with_(S.EVENTS_LOG, S.heat(), S.hot(15)) + "SELECT record_id FROM hot")
 def hot_backward_uniform_events(spark, d):
     """Hardly any skew: the bounds separate late or never, and ties are decided at the log's start."""
-    return backward.classify(events_log(spark, d), 15, A).hot.select("record_id")
+    return backward.classify(stored(events_log(spark, d)), 15, A).hot.select("record_id")
 
 
 @query(S.with_(S.EVENTS_LOG, S.heat(), S.hot(15)) + "SELECT record_id FROM hot")
 def hot_parallel_uniform_events(spark, d):
-    return parallel_backward.classify(events_log(spark, d), 15, A, 4).hot.select("record_id")
+    return parallel_backward.classify(stored(events_log(spark, d), 4), 15, A, 4).hot.select("record_id")
+
+
+HOURS = S.with_("log AS (SELECT DISTINCT user_id AS record_id, epoch_us(ts) // 60000000 AS slice FROM events)", S.heat(0.001), S.hot(15)) + "SELECT record_id FROM hot"
+
+
+def _minutes(spark, d) -> DataFrame:
+    """Slices of a minute by the clock, most of them without any access."""
+    return clock.assign_slices_by_time(workloads.events_trace(spark, d), "ts", 60).select("record_id", "slice")
+
+
+@query(HOURS)
+def hot_backward_gaps(spark, d):
+    return backward.classify(stored(_minutes(spark, d)), 15, 0.001).hot.select("record_id")
+
+
+@query(HOURS)
+def hot_parallel_gaps(spark, d):
+    return parallel_backward.classify(stored(_minutes(spark, d), 8), 15, 0.001, 8).hot.select("record_id")
+
+
+@query(HOT_IDS)
+def hot_parallel_by_steps(spark, d):
+    """The controller's own walk over the reports and half-steps, one threshold a message."""
+    return parallel_backward.classify(stored(zipf_log(spark, d), 8), sizes(spark, d)[2], A, 8, policy="steps").hot.select("record_id")
+
+
+@query(HOT_IDS)
+def hot_parallel_by_halves(spark, d):
+    return parallel_backward.classify(stored(zipf_log(spark, d), 8), sizes(spark, d)[2], A, 8, policy="bisect").hot.select("record_id")
+
+
+@query()
+def controller_messages(spark, d):
+    """Every command of the controller, with the threshold and the counts of the replies, by policy."""
+    log, out = stored(zipf_log(spark, d), 8), None
+    for policy in parallel_backward.POLICIES:
+        one = parallel_backward.classify(log, sizes(spark, d)[2], A, 8, policy=policy).commands(spark).select(F.lit(policy).alias("policy"), "*")
+        out = one if out is None else out.unionAll(one)
+    return out
 
 
 @query(S.with_(S.RAW, f"""m AS (SELECT seq, 'part' AS tbl, record_id AS key FROM raw UNION ALL SELECT seq, 'supplier', supplier_id FROM raw UNION ALL SELECT seq, 'orders', txn_id FROM raw),
@@ -215,12 +264,12 @@ def hot_multi_table(spark, d):
 
 @query(name="trace_backward")
 def trace_backward(spark, d):
-    return backward.classify(zipf_log(spark, d), sizes(spark, d)[2], A).trace(spark)
+    return backward.classify(stored(zipf_log(spark, d)), sizes(spark, d)[2], A).trace(spark)
 
 
 @query(name="trace_backward_parallel")
 def trace_backward_parallel(spark, d):
-    return parallel_backward.classify(zipf_log(spark, d), sizes(spark, d)[2], A, 8).trace(spark)
+    return parallel_backward.classify(stored(zipf_log(spark, d), 8), sizes(spark, d)[2], A, 8).trace(spark)
 
 
 DEPTH = 200
