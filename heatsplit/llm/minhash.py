@@ -32,16 +32,21 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import ByteHashes, byte_hashes, byte_texts, grams, mix, rows, staged, unstage
 from .components import components
 from .packed import BLOBS, by_bucket, dealt, gathered
 
 K, MISS = 96, 5e-8
+#: Coordinates that are posted; collisions are counted on all K.
+POSTED = 48
+#: Last coordinates whose lowest bits, one 64-bit number, travel with a posting.
+BITS = 64
 #: Slots of the table that orders values by rarity; a byte each is broadcast, whatever the input.
 SLOTS, RANGES = 1 << 23, 16
 #: Lists in which a member meets the same smallest member before the two are confirmed first; the rest wait for the comparison.
-STAR_LISTS = 8
+STAR_LISTS = 5
 #: Members of a list that are compared at once.
 CHUNK = 256
 #: Ids that are broadcast to fetch their sets; above it a shuffle join does.
@@ -78,18 +83,38 @@ def signature(found: np.ndarray) -> np.ndarray:
     return out
 
 
+def _nibbles(sig: np.ndarray) -> bytes:
+    """The lowest four bits of each coordinate, two to a byte."""
+    low = (sig & np.uint32(15)).astype(np.uint8)
+    return (low[::2] | low[1::2] << 4).tobytes()
+
+
+_ONES = np.uint64(0x1111111111111111)
+
+
+def _equal_nibbles(rows_: np.ndarray, one: np.ndarray) -> np.ndarray:
+    """How many of a row's nibbles equal those of ``one``, for each row of 64-bit words."""
+    x = rows_ ^ one
+    x |= x >> np.uint64(1)
+    x |= x >> np.uint64(2)
+    return 16 * rows_.shape[1] - np.bitwise_count(x & _ONES).sum(axis=1, dtype=np.int64)
+
+
 def _signed(batches, size: int):
     hashes = byte_hashes()
     for batch in rows(batches):
-        n, high, low, signatures = [], [], [], []
+        n, high, low, signatures, shorts, bits = [], [], [], [], [], []
         for text in byte_texts(batch, 1):
             found = shingles(text, size, hashes)
             n.append(len(found))
             key = xxhash.xxh3_128_digest(found.tobytes()) if len(found) else None
             high.append(int.from_bytes(key[:8], "little", signed=True) if key else None)
             low.append(int.from_bytes(key[8:], "little", signed=True) if key else None)
-            signatures.append(signature(found).tobytes() if len(found) else None)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(high, pa.int64()), pa.array(low, pa.int64()), pa.array(signatures, pa.binary()), pa.array([x and x[::4] for x in signatures], pa.binary())], ["doc_id", "n", "high", "low", "sig", "short"])
+            sig = signature(found) if len(found) else None
+            signatures.append(None if sig is None else sig[:POSTED].tobytes())
+            shorts.append(None if sig is None else _nibbles(sig))
+            bits.append(None if sig is None else int(np.packbits((sig[-BITS:] & np.uint32(1)).astype(np.uint8)).view(np.int64)[0]))
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(high, pa.int64()), pa.array(low, pa.int64()), pa.array(signatures, pa.binary()), pa.array(shorts, pa.binary()), pa.array(bits, pa.int64())], ["doc_id", "n", "high", "low", "sig", "short", "bits"])
 
 
 def _slots(batches):
@@ -120,8 +145,8 @@ def _levels(batches):
 
 def _keys(column: pa.Array) -> np.ndarray:
     """Hash of each (coordinate, value) of some signatures."""
-    sig = np.frombuffer(b"".join(column.to_pylist()), np.uint32).reshape(-1, K).astype(np.uint64)
-    return mix(sig * np.uint64(K) + np.arange(K, dtype=np.uint64))
+    sig = np.frombuffer(b"".join(column.to_pylist()), np.uint32).reshape(-1, POSTED).astype(np.uint64)
+    return mix(sig * np.uint64(POSTED) + np.arange(POSTED, dtype=np.uint64))
 
 
 def _post(batches, sent, prefix: int):
@@ -132,23 +157,24 @@ def _post(batches, sent, prefix: int):
         keys = np.take_along_axis(keys, order, 1)
         node = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), prefix)
         n = np.repeat(batch.column(1).to_numpy(zero_copy_only=False), prefix)
-        yield pa.RecordBatch.from_arrays([pa.array(keys.ravel().view(np.int64)), pa.array(node, pa.int64()), pa.array(n, pa.int64())], ["key", "node", "n"])
+        bits = np.repeat(batch.column(3).to_numpy(zero_copy_only=False), prefix)
+        yield pa.RecordBatch.from_arrays([pa.array(keys.ravel().view(np.int64)), pa.array(node, pa.int64()), pa.array(n, pa.int64()), pa.array(bits, pa.int64())], ["key", "node", "n", "bits"])
 
 
 class _Homes:
-    """Members that live in a chunk of a list, for comparing others with them.  Coordinates are compared by their lowest byte,
-    which finds every equal pair and few others."""
+    """Members that live in a chunk of a list, for comparing others with them.  Coordinates are compared by their lowest four
+    bits, which finds every equal pair and few others."""
 
     def __init__(self, held, least: int, percent: int):
         self.comp, self.node, self.n, minor = (np.array(x) for x in list(zip(*held))[:4])
         self.minor = minor.astype(bool)
-        self.sig = np.frombuffer(b"".join(x[4] for x in held), np.uint8).reshape(len(held), -1)
+        self.sig = np.frombuffer(b"".join(x[4] for x in held), np.uint64).reshape(len(held), -1)
         self.least, self.percent = least, percent
 
     def near(self, comp: int, n: int, sig: np.ndarray) -> np.ndarray:
         """Places of the members of other components with enough collisions."""
         at = np.flatnonzero((self.comp != comp) & (100 * np.minimum(self.n, n) >= self.percent * np.maximum(self.n, n)))
-        return at[(self.sig[at] == sig).sum(axis=1) >= self.least] if len(at) else at
+        return at[_equal_nibbles(self.sig[at], sig) >= self.least] if len(at) else at
 
 
 def _compare(batches, least: int, percent: int):
@@ -179,7 +205,7 @@ def _compare(batches, least: int, percent: int):
             else:
                 homes = homes or settle()
                 if homes is not None:
-                    met(node, homes.near(comp, n, np.frombuffer(sig, np.uint8)), homes)
+                    met(node, homes.near(comp, n, np.frombuffer(sig, np.uint64)), homes)
         if len(out) > 50_000:
             yield _pairs_batch(out)
             out.clear()
@@ -218,34 +244,49 @@ def _visit(batches, percent: int):
     yield _pairs_batch(out)
 
 
-def _sets(nodes: DataFrame, docs: DataFrame, size: int) -> DataFrame:
-    """node, found: the full shingle sets of some documents, from their whole texts."""
-    nodes = F.broadcast(nodes) if nodes.count() <= MOST_SENT else nodes
+def _sets(placed: DataFrame, docs: DataFrame, size: int) -> DataFrame:
+    """``placed`` (node and other columns) with ``found``, the full shingle set of each node's whole text.  Rows go out from the
+    scan of the texts, so that a set is shuffled once, to where it is compared."""
+    placed = F.broadcast(placed) if placed.count() <= MOST_SENT else placed
+    names = placed.columns
 
     def sets(batches):
-        hashes = byte_hashes()
+        hashes, last, found = byte_hashes(), None, b""
         for batch in rows(batches):
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([shingles(t, size, hashes).tobytes() for t in byte_texts(batch, 1)], pa.binary())], ["node", "found"])
+            out = []
+            for text in byte_texts(batch, len(names)):
+                if text != last:
+                    last, found = text, shingles(text, size, hashes).tobytes()
+                out.append(found)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(out, pa.binary())], [*names, "found"])
 
-    chosen = docs.join(nodes, docs.doc_id == nodes.node, "left_semi")
-    return staged(chosen.mapInArrow(sets, "node long, found binary"), "sets")
+    schema = T.StructType([*placed.schema.fields, T.StructField("found", T.BinaryType())])
+    return docs.join(placed, docs.doc_id == placed.node).select(*names, "text").mapInArrow(sets, schema)
 
 
-def _confirmed(pairs: DataFrame, docs: DataFrame, size: int, percent: int) -> DataFrame:
-    """The pairs (a, b) whose full shingle sets have intersection / union of at least ``percent``."""
+def _confirmed(pairs: DataFrame, docs: DataFrame, size: int, percent: int, parts: int) -> DataFrame:
+    """The pairs (a, b) whose full shingle sets have intersection / union of at least ``percent``.  b's set is sent to each chunk
+    of its pairs, each a's to its own."""
 
     def similar(batches):
+        last, centre = None, None
         for batch in rows(batches):
-            keep = []
-            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
-                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                both = len(x) + len(y) - len(np.union1d(x, y))
-                keep.append(100 * both >= percent * (len(x) + len(y) - both))
-            yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
+            out = []
+            for b, chunk, node, own, x in zip(*(c.to_pylist() for c in batch.columns)):
+                x = np.frombuffer(x, np.uint64)
+                if own:
+                    last, centre = (b, chunk), x
+                elif (b, chunk) == last:
+                    both = len(x) + len(centre) - len(np.union1d(x, centre))
+                    if 100 * both >= percent * (len(x) + len(centre) - both):
+                        out.append((node, b))
+            yield _pairs_batch(out)
 
-    found = _sets(pairs.select(F.col("a").alias("node")).unionAll(pairs.select("b")).distinct(), docs, size)
-    left, right = found.select(F.col("node").alias("a"), F.col("found").alias("x")), found.select(F.col("node").alias("b"), F.col("found").alias("y"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(similar, "a long, b long")
+    of = pairs.groupBy("b").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
+    guests = pairs.join(of, "b").select("b", F.pmod(F.xxhash64("a"), F.col("chunks")).cast("int").alias("chunk"), F.col("a").alias("node"), F.lit(False).alias("own"))
+    homes = of.select("b", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), F.col("b").alias("node"), F.lit(True).alias("own"))
+    placed = staged(guests.unionAll(homes), "confirm")
+    return _sets(placed, docs, size).repartition(parts, "b", "chunk").sortWithinPartitions("b", "chunk", F.desc("own")).mapInArrow(similar, "a long, b long")
 
 
 def _visited(need: DataFrame, member: DataFrame, docs: DataFrame, size: int, percent: int, parts: int) -> DataFrame:
@@ -258,8 +299,8 @@ def _visited(need: DataFrame, member: DataFrame, docs: DataFrame, size: int, per
     placed = every.join(chunks, "cluster")
     homes = placed.select("cluster", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int").alias("chunk"), "component", "node", F.lit(True).alias("own"))
     guests = placed.where("guest").select("cluster", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), "component", "node", F.lit(False).alias("own"))
-    found = _sets(every.select("node").distinct(), docs, size)
-    dealt_out = homes.unionByName(guests).join(found, "node").select("cluster", "chunk", "component", "node", "found", "own")
+    placed = staged(homes.unionByName(guests), "visits").select("cluster", "chunk", "component", "node", "own")
+    dealt_out = _sets(placed, docs, size).select("cluster", "chunk", "component", "node", "found", "own")
     return dealt_out.repartition(parts, "cluster", "chunk").sortWithinPartitions("cluster", "chunk", F.desc("own")).mapInArrow(lambda b: _visit(b, percent), "a long, b long")
 
 
@@ -267,9 +308,9 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="d
     """doc_id, n_shingles, component_id and kept for every row of ``docs``; links have 100 * intersection >= percent * union."""
     spark = docs.sparkSession
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    signed = staged(slim.mapInArrow(lambda b: _signed(b, size), "doc_id long, n long, high long, low long, sig binary, short binary"), "signatures")
+    signed = staged(slim.mapInArrow(lambda b: _signed(b, size), "doc_id long, n long, high long, low long, sig binary, short binary, bits long"), "signatures")
     groups = signed.where("high IS NOT NULL").groupBy("high", "low").agg(F.min("doc_id").alias("node"))
-    nodes = signed.where("high IS NOT NULL").join(groups.where("node IS NOT NULL"), ["high", "low"]).where("doc_id = node").select("node", "n", "sig", "short").dropDuplicates(["node"])
+    nodes = signed.where("high IS NOT NULL").join(groups.where("node IS NOT NULL"), ["high", "low"]).where("doc_id = node").select("node", "n", "sig", "short", "bits").dropDuplicates(["node"])
     nodes = staged(nodes, "nodes")
 
     least = least_matches(K, percent / 100)
@@ -278,18 +319,22 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="d
         rarity[r["bucket"]] = np.frombuffer(r["blob"], np.uint8)
     rarity = rarity.ravel()
     sent = spark.sparkContext.broadcast(rarity)
-    posted = nodes.select("node", "n", "sig").mapInArrow(lambda b: _post(b, sent, K - least + 1), "key long, node long, n long")
-    lists = posted.groupBy("key").agg(F.min("node").alias("first"), F.count("*").alias("members")).where("members > 1")
-    posted = staged(posted.join(lists, "key"), "postings")
-
+    prefix = POSTED - least_matches(POSTED, percent / 100) + 1
+    posted = nodes.select("node", "n", "sig", "bits").mapInArrow(lambda b: _post(b, sent, prefix), "key long, node long, n long, bits long")
     ratio = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)
+    agree = least_matches(BITS, (1 + percent / 100) / 2)  # bits of unequal coordinates agree half the time
+    lists = posted.groupBy("key").agg(F.min("node").alias("first"), F.count("*").alias("members"), F.min("n").alias("shortest"), F.max("n").alias("longest"), F.bit_xor("bits").alias("differ"))
+    pair = ratio(F.col("shortest"), F.col("longest")) & (BITS - F.bit_count("differ") >= agree)
+    lists = lists.where((F.col("members") > 2) | (F.col("members") == 2) & pair).select("key", "first", "members")
+    posted = staged(posted.select("key", "node", "n").join(lists, "key"), "postings")
+
     stars = posted.where("node <> first").groupBy(F.col("node").alias("a"), F.col("first").alias("b")).agg(F.count("*").alias("lists")).where(F.col("lists") >= STAR_LISTS)
     sizes = nodes.select(F.col("node").alias("s"), F.col("n").alias("ns"))
     stars = stars.join(sizes.select(F.col("s").alias("a"), F.col("ns").alias("na")), "a").join(sizes.select(F.col("s").alias("b"), F.col("ns").alias("nb")), "b").where(ratio(F.col("na"), F.col("nb"))).select("a", "b")
-    linked = staged(_confirmed(staged(stars, "stars"), slim, size, percent), "links")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    linked = staged(_confirmed(staged(stars, "stars"), slim, size, percent, parts), "links")
     first = staged(components(linked), "components")
 
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     labelled = posted.select("key", "node", "n", "members").join(first, "node", "left").withColumn("component", F.coalesce("component", "node"))
     labelled = staged(labelled, "labelled")
     per = labelled.groupBy("key", "component").agg(F.count("*").alias("m"))
@@ -306,6 +351,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="d
     crossing = _visited(need, member, slim, size, percent, parts)
     label = first.select(F.col("node").alias("x"), F.col("component").alias("cx"))
     between = crossing.join(label, F.col("a") == F.col("x"), "left").withColumn("ca", F.coalesce("cx", "a")).drop("x", "cx").join(label, F.col("b") == F.col("x"), "left").withColumn("cb", F.coalesce("cx", "b"))
+    between = staged(between, "between")
     second = components(between.select(F.col("ca").alias("a"), F.col("cb").alias("b")))
 
     last = second.select(F.col("node").alias("component"), F.col("component").alias("c2"))
