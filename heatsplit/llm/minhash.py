@@ -18,9 +18,10 @@ missed with probability below MISS, so links are lost at about that rate.
 
 Defined cases: texts without words (or null) have an empty set and link with
 nothing; texts with fewer words than a shingle are one shingle; rows that share
-an id share its links; a null id takes part in its group's smallest id only if
-another row has an id, else its component is null and it is kept; an empty
-table gives an empty result.  Only the id and text columns are read.
+an id are judged each by its own text; a row with a null id belongs to the group
+of its text if a row with an id has the same set, else its component is null and
+it is kept; an empty table gives an empty result.  Only the id and text columns
+are read.
 """
 
 from __future__ import annotations
@@ -100,6 +101,14 @@ def _equal_nibbles(rows_: np.ndarray, one: np.ndarray) -> np.ndarray:
     return 16 * rows_.shape[1] - np.bitwise_count(x & _ONES).sum(axis=1, dtype=np.int64)
 
 
+def _digest(found: np.ndarray) -> tuple[int, int] | tuple[None, None]:
+    """The set's digest as two signed numbers; none for the empty set."""
+    if not len(found):
+        return None, None
+    key = xxhash.xxh3_128_digest(found.tobytes())
+    return int.from_bytes(key[:8], "little", signed=True), int.from_bytes(key[8:], "little", signed=True)
+
+
 def _signed(batches, size: int):
     hashes = byte_hashes()
     for batch in rows(batches):
@@ -107,9 +116,8 @@ def _signed(batches, size: int):
         for text in byte_texts(batch, 1):
             found = shingles(text, size, hashes)
             n.append(len(found))
-            key = xxhash.xxh3_128_digest(found.tobytes()) if len(found) else None
-            high.append(int.from_bytes(key[:8], "little", signed=True) if key else None)
-            low.append(int.from_bytes(key[8:], "little", signed=True) if key else None)
+            key = _digest(found)
+            high.append(key[0]), low.append(key[1])
             sig = signature(found) if len(found) else None
             signatures.append(None if sig is None else sig[:POSTED].tobytes())
             shorts.append(None if sig is None else _nibbles(sig))
@@ -244,27 +252,30 @@ def _visit(batches, percent: int):
     yield _pairs_batch(out)
 
 
-def _sets(placed: DataFrame, docs: DataFrame, size: int) -> DataFrame:
-    """``placed`` (node and other columns) with ``found``, the full shingle set of each node's whole text.  Rows go out from the
-    scan of the texts, so that a set is shuffled once, to where it is compared."""
-    placed = F.broadcast(placed) if placed.count() <= MOST_SENT else placed
+def _sets(placed: DataFrame, reps: DataFrame, docs: DataFrame, size: int) -> DataFrame:
+    """``placed`` (node and other columns) with ``found``, the full shingle set of each node from a whole text that has it.  Rows
+    go out from the scan of the texts, so that a set is shuffled once, to where it is compared."""
     names = placed.columns
+    placed = staged(placed.join(reps, "node").select(*names, "rep"), "placed")
+    placed = F.broadcast(placed) if placed.count() <= MOST_SENT else placed
+    at = names.index("node")
 
     def sets(batches):
-        hashes, last, found = byte_hashes(), None, b""
+        hashes, last, found, key = byte_hashes(), None, b"", None
         for batch in rows(batches):
-            out = []
-            for text in byte_texts(batch, len(names)):
+            out, keep = [], []
+            for node, text in zip(batch.column(at).to_pylist(), byte_texts(batch, len(names))):
                 if text != last:
-                    last, found = text, shingles(text, size, hashes).tobytes()
-                out.append(found)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(out, pa.binary())], [*names, "found"])
+                    some = shingles(text, size, hashes)
+                    last, found, key = text, some.tobytes(), _digest(some)[0]
+                out.append(found), keep.append(key == node)  # a repeated id has other texts too
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(out, pa.binary())], [*names, "found"]).filter(pa.array(keep, pa.bool_()))
 
-    schema = T.StructType([*placed.schema.fields, T.StructField("found", T.BinaryType())])
-    return docs.join(placed, docs.doc_id == placed.node).select(*names, "text").mapInArrow(sets, schema)
+    schema = T.StructType([*[f for f in placed.schema.fields if f.name != "rep"], T.StructField("found", T.BinaryType())])
+    return docs.join(placed, docs.doc_id == placed.rep).select(*names, "text").mapInArrow(sets, schema)
 
 
-def _confirmed(pairs: DataFrame, docs: DataFrame, size: int, percent: int, parts: int) -> DataFrame:
+def _confirmed(pairs: DataFrame, reps: DataFrame, docs: DataFrame, size: int, percent: int, parts: int) -> DataFrame:
     """The pairs (a, b) whose full shingle sets have intersection / union of at least ``percent``.  b's set is sent to each chunk
     of its pairs, each a's to its own."""
 
@@ -285,11 +296,10 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, size: int, percent: int, parts
     of = pairs.groupBy("b").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
     guests = pairs.join(of, "b").select("b", F.pmod(F.xxhash64("a"), F.col("chunks")).cast("int").alias("chunk"), F.col("a").alias("node"), F.lit(False).alias("own"))
     homes = of.select("b", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), F.col("b").alias("node"), F.lit(True).alias("own"))
-    placed = staged(guests.unionAll(homes), "confirm")
-    return _sets(placed, docs, size).repartition(parts, "b", "chunk").sortWithinPartitions("b", "chunk", F.desc("own")).mapInArrow(similar, "a long, b long")
+    return _sets(guests.unionAll(homes), reps, docs, size).repartition(parts, "b", "chunk").sortWithinPartitions("b", "chunk", F.desc("own")).mapInArrow(similar, "a long, b long")
 
 
-def _visited(need: DataFrame, member: DataFrame, docs: DataFrame, size: int, percent: int, parts: int) -> DataFrame:
+def _visited(need: DataFrame, member: DataFrame, reps: DataFrame, docs: DataFrame, size: int, percent: int, parts: int) -> DataFrame:
     """Links (a, b) inside clusters: a cluster is a component and the documents that ``need`` (document a, component b) attaches
     to it.  Its members are dealt to chunks and sent once; an attached document visits every chunk, so no pair is a row."""
     attached = need.select(F.col("a").alias("node"), F.col("b").alias("cluster")).join(member, "node")
@@ -299,19 +309,26 @@ def _visited(need: DataFrame, member: DataFrame, docs: DataFrame, size: int, per
     placed = every.join(chunks, "cluster")
     homes = placed.select("cluster", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int").alias("chunk"), "component", "node", F.lit(True).alias("own"))
     guests = placed.where("guest").select("cluster", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), "component", "node", F.lit(False).alias("own"))
-    placed = staged(homes.unionByName(guests), "visits").select("cluster", "chunk", "component", "node", "own")
-    dealt_out = _sets(placed, docs, size).select("cluster", "chunk", "component", "node", "found", "own")
+    placed = homes.unionByName(guests).select("cluster", "chunk", "component", "node", "own")
+    dealt_out = _sets(placed, reps, docs, size).select("cluster", "chunk", "component", "node", "found", "own")
     return dealt_out.repartition(parts, "cluster", "chunk").sortWithinPartitions("cluster", "chunk", F.desc("own")).mapInArrow(lambda b: _visit(b, percent), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="doc_id", text_col="text") -> DataFrame:
     """doc_id, n_shingles, component_id and kept for every row of ``docs``; links have 100 * intersection >= percent * union."""
+    return _decided(docs, size, percent, id_col, text_col).select("doc_id", "n_shingles", "component_id", "kept")
+
+
+def _decided(docs: DataFrame, size: int, percent: int, id_col, text_col) -> DataFrame:
+    """near_duplicates with high and low, the digest of each row's set.  A node of the graph is a set, not an id: its number is
+    ``high``, and ``rep`` is the smallest id that has it."""
     spark = docs.sparkSession
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     signed = staged(slim.mapInArrow(lambda b: _signed(b, size), "doc_id long, n long, high long, low long, sig binary, short binary, bits long"), "signatures")
-    groups = signed.where("high IS NOT NULL").groupBy("high", "low").agg(F.min("doc_id").alias("node"))
-    nodes = signed.where("high IS NOT NULL").join(groups.where("node IS NOT NULL"), ["high", "low"]).where("doc_id = node").select("node", "n", "sig", "short", "bits").dropDuplicates(["node"])
+    groups = signed.where("high IS NOT NULL").groupBy("high", "low").agg(F.min("doc_id").alias("rep"))
+    nodes = signed.where("high IS NOT NULL").join(groups.where("rep IS NOT NULL"), ["high", "low"]).where("doc_id = rep").select(F.col("high").alias("node"), "rep", "n", "sig", "short", "bits").dropDuplicates(["node"])
     nodes = staged(nodes, "nodes")
+    reps = nodes.select("node", "rep")
 
     least = least_matches(K, percent / 100)
     rarity = np.zeros((RANGES, SLOTS // RANGES), np.uint8)
@@ -332,7 +349,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="d
     sizes = nodes.select(F.col("node").alias("s"), F.col("n").alias("ns"))
     stars = stars.join(sizes.select(F.col("s").alias("a"), F.col("ns").alias("na")), "a").join(sizes.select(F.col("s").alias("b"), F.col("ns").alias("nb")), "b").where(ratio(F.col("na"), F.col("nb"))).select("a", "b")
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    linked = staged(_confirmed(staged(stars, "stars"), slim, size, percent, parts), "links")
+    linked = staged(_confirmed(staged(stars, "stars"), reps, slim, size, percent, parts), "links")
     first = staged(components(linked), "components")
 
     labelled = posted.select("key", "node", "n", "members").join(first, "node", "left").withColumn("component", F.coalesce("component", "node"))
@@ -348,7 +365,7 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="d
     need = dealt_out.repartition(parts, "key", "chunk").sortWithinPartitions("key", "chunk", F.desc("own")).mapInArrow(lambda b: _compare(b, least, percent), "a long, b long").distinct()
     need = staged(need, "candidates")
     member = nodes.select("node").join(first, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
-    crossing = _visited(need, member, slim, size, percent, parts)
+    crossing = _visited(need, member, reps, slim, size, percent, parts)
     label = first.select(F.col("node").alias("x"), F.col("component").alias("cx"))
     between = crossing.join(label, F.col("a") == F.col("x"), "left").withColumn("ca", F.coalesce("cx", "a")).drop("x", "cx").join(label, F.col("b") == F.col("x"), "left").withColumn("cb", F.coalesce("cx", "b"))
     between = staged(between, "between")
@@ -358,17 +375,47 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, id_col="d
     alone = between.select(F.col("a").alias("node"), F.col("ca").alias("component")).unionAll(between.select("b", "cb"))
     final = first.unionAll(alone).distinct().join(last, "component", "left").select("node", F.coalesce("c2", "component").alias("c"))
     final = staged(final, "final")
+    least_id = final.join(reps, "node").groupBy("c").agg(F.min("rep").alias("component_id"))
+    final = final.join(least_id, "c").select("node", "component_id")
     unstage(labelled), unstage(posted)
     return (
-        signed.select("doc_id", "n", "high", "low").join(groups, ["high", "low"], "left").join(final, "node", "left")
-        .withColumn("component_id", F.coalesce("c", "node", "doc_id"))
-        .select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()).alias("kept"))
+        signed.select("doc_id", "n", "high", "low").join(groups, ["high", "low"], "left").join(final.withColumnRenamed("node", "high"), "high", "left")
+        .withColumn("component_id", F.coalesce("component_id", "rep", "doc_id"))
+        .withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull()))
+        .select("doc_id", F.col("n").alias("n_shingles"), "component_id", "kept", "high", "low")
     )
 
 
 def keep_one(docs: DataFrame, size: int = 5, percent: int = 80, id_col="doc_id", text_col="text") -> DataFrame:
-    """The rows of ``docs`` that near_duplicates keeps, one row for repeated rows of an id; all columns as they were."""
-    gone = near_duplicates(docs, size, percent, id_col, text_col).where("NOT kept").select(F.col("doc_id").alias("near duplicate")).distinct()
-    gone = F.broadcast(gone) if gone.count() <= MOST_SENT else gone
-    left = docs.join(gone, docs[id_col] == gone["near duplicate"], "left_anti")
-    return left.where(F.col(id_col).isNull()).unionAll(left.where(F.col(id_col).isNotNull()).dropDuplicates([id_col]))
+    """The rows of ``docs`` that near_duplicates keeps; all columns as they were.  Of rows that share an id and a set one stays,
+    and texts without words all do."""
+    decided = staged(_decided(docs, size, percent, id_col, text_col), "decided")
+    gone = decided.where("NOT kept")
+    shared = decided.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count("*").alias("rows")).where("rows > 1").select(F.col("doc_id").alias("an id of several"))
+    ids = gone.where("doc_id IS NOT NULL").select(F.col("doc_id").alias("near duplicate")).distinct()
+    sent = lambda x: F.broadcast(x) if x.count() <= MOST_SENT else x
+    key = F.col(f"`{id_col}`").cast("long")
+    if decided.where("doc_id IS NULL").isEmpty() and shared.isEmpty():
+        ids = sent(ids)
+        return docs.join(ids, key == ids["near duplicate"], "left_anti")
+    shared = sent(shared)
+    ids = sent(ids)
+    plain = docs.where(key.isNotNull()).join(shared, key == shared["an id of several"], "left_anti").join(ids, key == ids["near duplicate"], "left_anti")
+    rest = docs.where(key.isNull()).unionAll(docs.where(key.isNotNull()).join(shared, key == shared["an id of several"], "left_semi"))
+    at, width = docs.columns.index(text_col), len(docs.columns)
+
+    def digests(batches):
+        hashes = byte_hashes()
+        for batch in rows(batches):
+            keys = [_digest(shingles(t, size, hashes)) for t in byte_texts(batch, at)]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([k[0] for k in keys], pa.int64()), pa.array([k[1] for k in keys], pa.int64())], names)
+
+    names = [f"c{i}" for i in range(width)] + ["high", "low"]  # names of docs may clash with ours
+    schema = T.StructType([T.StructField(n, f.dataType) for n, f in zip(names, [*docs.schema.fields, T.StructField("", T.LongType()), T.StructField("", T.LongType())])])
+    told = rest.toDF(*names[:width]).mapInArrow(digests, schema)
+    own = F.col(names[docs.columns.index(id_col)]).cast("long")
+    out = gone.select(F.col("doc_id").alias("gone id"), F.col("high").alias("gone high"), F.col("low").alias("gone low")).distinct()
+    told = told.join(out, own.eqNullSafe(F.col("gone id")) & (F.col("high") == F.col("gone high")) & (F.col("low") == F.col("gone low")), "left_anti")
+    alone = told.where(own.isNull() | F.col("high").isNull())
+    one = told.where(own.isNotNull() & F.col("high").isNotNull()).withColumn("an id", own).dropDuplicates(["an id", "high", "low"]).drop("an id")
+    return plain.unionAll(alone.unionAll(one).select(*names[:width]).toDF(*docs.columns))

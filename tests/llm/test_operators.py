@@ -178,6 +178,21 @@ def test_near_duplicates_edges(spark, none):
     assert minhash.keep_one(none).columns == none.columns
 
 
+def test_near_duplicates_of_rows_that_share_an_id(spark):
+    one, two = " ".join(f"a{i}" for i in range(60)), " ".join(f"b{i}" for i in range(60))
+    near = two.replace("b30", "x")  # five of its shingles differ
+    rows = [(5, one), (5, two), (5, two), (5, ""), (5, "  "), (7, near), (3, one), (None, near), (None, "alone in the world as it is"), (None, "alone in the world as it is"), (9, "quite another text than these are")]
+    got = sorted((str(r["doc_id"]), r["n_shingles"], str(r["component_id"]), r["kept"]) for r in minhash.near_duplicates(frame(spark, rows)).collect())
+    assert got == sorted([
+        ("5", 56, "3", False), ("5", 56, "5", True), ("5", 56, "5", True), ("5", 0, "5", True), ("5", 0, "5", True), ("7", 56, "5", False),
+        ("3", 56, "3", True), ("None", 56, "5", False), ("None", 3, "None", True), ("None", 3, "None", True), ("9", 2, "9", True),
+    ])
+    kept = minhash.keep_one(frame(spark, rows).selectExpr("doc_id", "text", "1 as high", "2 as `near duplicate`"))
+    assert kept.columns == ["doc_id", "text", "high", "near duplicate"]
+    left = sorted((str(r["doc_id"]), r["text"]) for r in kept.collect())
+    assert left == sorted([("5", two), ("5", ""), ("5", "  "), ("3", one), ("None", "alone in the world as it is"), ("None", "alone in the world as it is"), ("9", "quite another text than these are")])
+
+
 def test_missed_links_are_rare():
     assert minhash.least_matches(96, 0.8) >= 50
     assert minhash.least_matches(96, 0.8, 0.01) > minhash.least_matches(96, 0.8)
