@@ -15,11 +15,15 @@ Texts are read three times (first level, survivors, result) and are shuffled
 once, to meet their removals.  The repeated representatives reach the survivors'
 pass by broadcast up to MOST_SENT of them (8 bytes each), beyond that by a join.
 
-Defined cases: null and short texts have no windows and keep all words; equal
-texts of one id keep the first by place in the table's task order; repeated
-passages inside one text are removed after their first place; a null id counts
-as the smallest; an empty table gives an empty result.  Only the id and text
-columns are read.
+Every row is judged by itself.  Where ids repeat (null counts as an id), rows are
+numbered first in the order of their ids, null before all, then of their texts'
+hashes; otherwise the id is the row's number.
+
+Defined cases: null and short texts have no windows and keep all words; of equal
+texts with one id the first keeps its words and the others lose them as any later
+copy does; repeated passages inside one text are removed after their first
+place; an empty table gives an empty result.  Only the id and text columns are
+read.
 """
 
 from __future__ import annotations
@@ -160,9 +164,9 @@ def _survivors_joined(source: DataFrame, found: DataFrame, length: int, window:
             yield _cut(batch, lambda at: np.sort(np.array(sets[at], np.int64).view(np.uint64)), length, window, words)
 
     if not words:
-        source = source.withColumn("place", F.lit(0).cast("long")).select("doc_id", "text", "place")
+        source = source.select("doc_id", "text", F.lit(0).cast("long").alias("place"))
     hashes = found.mapInArrow(listed, "h long")
-    per = source.mapInArrow(posted, "id long, h long").distinct().join(hashes, "h", "left_semi").groupBy("id").agg(F.collect_set("h").alias("hs"))
+    per = source.mapInArrow(posted, "id long, h long").join(hashes, "h", "left_semi").groupBy("id").agg(F.collect_set("h").alias("hs"))
     return source.join(per, source.doc_id.eqNullSafe(per.id)).select(*source.columns, "hs").mapInArrow(run, SEGMENTS)
 
 
@@ -183,6 +187,17 @@ def _survivors(source: DataFrame, found: DataFrame, length: int, window: int, mo
 _NULL = -(1 << 63)
 
 
+def _numbered(slim: DataFrame) -> DataFrame:
+    """(row, text, doc_id) of (doc_id, text): ``row`` is unique and in the order of ids."""
+    if slim.groupBy("doc_id").agg(F.count("*").alias("rows")).where("rows > 1").isEmpty():
+        return slim.select(F.coalesce("doc_id", F.lit(_NULL)).alias("row"), "text", "doc_id")
+    parts = int(slim.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    keyed = slim.withColumn("hash", F.xxhash64("text")).withColumn("tie", F.monotonically_increasing_id())  # splits equal rows over ranges
+    order = [F.asc_nulls_first("doc_id"), "hash", "tie"]
+    ranged = keyed.repartitionByRange(parts, *order).sortWithinPartitions(*order)
+    return staged(ranged.select(F.monotonically_increasing_id().alias("row"), "text", "doc_id"), "numbered")
+
+
 def _last_level(batches, window: int, parts: int):
     """A task's windows.  The first place of each window goes to the window's bucket; later places are removals already and go
     to buckets below zero, spread by document."""
@@ -201,7 +216,7 @@ def _last_level(batches, window: int, parts: int):
     for batch in rows(batches, 4096):
         for d, p, x in zip(*(c.to_pylist() for c in batch.columns)):
             h = grams(np.frombuffer(x, np.uint64), window)
-            held.append((_NULL if d is None else d, p, h))
+            held.append((d, p, h))
             size += len(h)
         if size > HELD:
             yield from places(held)
@@ -239,7 +254,7 @@ def _ranges(batches, window: int):
 
 
 def removals(docs: DataFrame, window: int = WINDOW, levels: tuple[int, ...] = LEVELS, most: int = MOST_SENT) -> DataFrame:
-    """id, starts, ends: merged ranges of words to remove from each document of (doc_id, text) that has any."""
+    """id, starts, ends: merged ranges of words to remove from each row of (unique number, text) that has any."""
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     source, earlier = docs, None
     for length in levels:
@@ -291,6 +306,6 @@ def _joined(docs, window, levels, id_col, text_col, most, digested: bool) -> Dat
                 out.append(hashlib.sha256(joined).hexdigest() if digested else joined.decode())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(out, pa.string())], ["doc_id", "n_words", "n_removed", name])
 
-    found = removals(slim, window, levels, most)
-    key = F.coalesce(F.col("doc_id"), F.lit(_NULL))
-    return slim.join(found, key == F.col("id"), "left").select("doc_id", "text", "starts", "ends").mapInArrow(run, f"doc_id long, n_words long, n_removed long, {name} string")
+    slim = _numbered(slim)
+    found = removals(slim.select(F.col("row").alias("doc_id"), "text"), window, levels, most)
+    return slim.join(found, F.col("row") == F.col("id"), "left").select("doc_id", "text", "starts", "ends").mapInArrow(run, f"doc_id long, n_words long, n_removed long, {name} string")

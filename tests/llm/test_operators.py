@@ -531,3 +531,20 @@ def test_other_levels(spark):
     assert got == {1: "a b c d e f g h", 2: "x y", 3: ""}
     with pytest.raises(ValueError):
         substring.drop_repeats(docs, 4, (4,))
+
+
+@pytest.mark.parametrize("most", [1_000_000, 0])
+def test_repeats_of_rows_that_share_an_id(spark, most):
+    rng = random.Random(12)
+    text = lambda n, s: " ".join(f"{s}{rng.randrange(10**6)}" for _ in range(n))
+    one, two, alone, other = text(30, "a"), text(25, "b"), text(40, "c"), text(50, "d")
+    rows = [(5, one), (5, one), (5, other + " " + two), (None, two), (None, two + " end"), (None, alone), (7, two + " tail"), (7, text(30, "e")), (8, one), (8, "few words"), (8, "few words"), (9, None), (9, "")]
+    out = sorted(((str(r["doc_id"]), r["kept_text"], r["n_removed"]) for r in substring.drop_repeats(frame(spark, rows).repartition(3), most=most).collect()))
+    # both null texts hold `two`; which of them is first goes by hash, the other one loses it
+    first, second = sorted(r for r in out if r[0] == "None" and not r[1].startswith("c"))[:2]
+    assert {first[1:], second[1:]} in ({(two, 0), ("end", 25)}, {("", 25), (two + " end", 0)})
+    assert [r for r in out if r[0] == "None" and r[1].startswith("c")] == [("None", alone, 0)]
+    assert [r for r in out if r[0] == "5"] == sorted([("5", one, 0), ("5", "", 30), ("5", other, 25)])
+    assert [r[1:] for r in out if r[0] == "7"][-1] == ("tail", 25) or ("7", "tail", 25) in out
+    assert ("8", "", 30) in out and out.count(("8", "few words", 0)) == 2 and out.count(("9", "", 0)) == 2
+    assert [r for r in out if r[0] == "7" and r[1].startswith("e")][0][2] == 0
