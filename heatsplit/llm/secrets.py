@@ -42,6 +42,9 @@ ALLOW = (
 )
 
 _SPAN = "array<struct<kind:string,start:int,end:int,text:string>>"
+_PLACE = "array<struct<kind:string,start:int,end:int>>"
+#: Items that are folded into an array of their own.
+BLOCK = 256
 
 
 def _matches(text: Column, pattern: str, group: int | None = None) -> list[Column]:
@@ -51,17 +54,42 @@ def _matches(text: Column, pattern: str, group: int | None = None) -> list[Colum
     return [F.regexp_extract_all(text, whole, F.lit(i)) for i in idx]
 
 
+def _let(value: Column, use) -> Column:
+    """``use(value)`` with the value computed once a row: inside a lambda, a plain expression is computed again at every step."""
+    return F.element_at(F.transform(F.array(value), use), 1)
+
+
+def _folded(items: Column, carry: Column, step, out: str) -> Column:
+    """The arrays that ``step(carry, item) -> (carry, array)`` gives, joined.  Appending copies an array, so a block of items is
+    folded into its own array first: the work grows with the items, not with their square."""
+
+    def over(items):
+        def block(acc, at):
+            start = F.struct(acc["carry"].alias("carry"), F.array().cast(out).alias("out"))
+
+            def one(inner, item):
+                moved, made = step(inner["carry"], item)
+                return F.struct(moved.alias("carry"), F.concat(inner["out"], made).alias("out"))
+
+            return F.aggregate(F.slice(items, at, BLOCK), start, one, lambda inner: F.struct(inner["carry"].alias("carry"), F.concat(acc["out"], F.array(inner["out"])).alias("out")))
+
+        begin = F.struct(carry.alias("carry"), F.array().cast(f"array<{out}>").alias("out"))
+        return F.aggregate(F.sequence(F.lit(1), F.greatest(F.size(items), F.lit(1)), F.lit(BLOCK)), begin, block, lambda acc: F.flatten(acc["out"]))
+
+    return _let(items, over)
+
+
 def _located(kind: str, gaps: Column, matches: Column, values: Column | None = None) -> Column:
     """Spans of the matches; with ``values``, only those whose value is long enough."""
     both = F.zip_with(gaps, matches, lambda g, m: F.struct(F.char_length(g).alias("gap"), F.char_length(m).alias("n"), m.alias("m")))
     if values is not None:
         both = F.zip_with(both, values, lambda b, v: F.struct(b["gap"].alias("gap"), b["n"].alias("n"), b["m"].alias("m"), F.char_length(v).alias("v")))
-    start = F.struct(F.lit(0).alias("at"), F.array().cast(_SPAN).alias("out"))
-    step = lambda acc, b: F.struct(
-        (acc["at"] + b["gap"] + b["n"]).alias("at"),
-        F.concat(acc["out"], F.array(F.struct(F.lit(kind).alias("kind"), (acc["at"] + b["gap"]).alias("start"), (acc["at"] + b["gap"] + b["n"]).alias("end"), b["m"].alias("text"))) if values is None else F.when(b["v"] >= ASSIGN_VALUE, F.array(F.struct(F.lit(kind).alias("kind"), (acc["at"] + b["gap"]).alias("start"), (acc["at"] + b["gap"] + b["n"]).alias("end"), b["m"].alias("text")))).otherwise(F.array().cast(_SPAN))).alias("out"),
-    )
-    return F.aggregate(both, start, step, lambda acc: acc["out"])
+
+    def step(at, b):
+        span = F.array(F.struct(F.lit(kind).alias("kind"), (at + b["gap"]).alias("start"), (at + b["gap"] + b["n"]).alias("end"), b["m"].alias("text")))
+        return at + b["gap"] + b["n"], span if values is None else F.when(b["v"] >= ASSIGN_VALUE, span).otherwise(F.array().cast(_SPAN))
+
+    return _folded(both, F.lit(0), step, _SPAN)
 
 
 def _spans(text: Column, kind: str, pattern: str, group: int | None = None) -> Column:
@@ -78,24 +106,29 @@ def densest_window(run: Column, window: int) -> Column:
 
     The fold holds one count for each distinct character of the run; a step adds
     the character that enters, takes off the one that leaves, and corrects the
-    sum of c log2 c by the change of those two."""
-    chars = F.split(run, "(?!^)")
-    alphabet = F.array_distinct(chars)
-    n = F.char_length(run)
-    zero = F.struct(F.transform(alphabet, lambda _: F.lit(0)).alias("counts"), F.lit(0.0).alias("sum"), F.lit(1e9).alias("least"))
-
-    def step(acc, i):
-        enters = F.array_position(alphabet, F.element_at(chars, i)).cast("int")
-        leaves = F.when(i > window, F.array_position(alphabet, F.element_at(chars, F.greatest(i - window, F.lit(1)))).cast("int")).otherwise(F.lit(0))
-        moved = F.transform(acc["counts"], lambda c, k: c + (k + 1 == enters).cast("int") - (k + 1 == leaves).cast("int"))
-        was_in = F.element_at(acc["counts"], enters)
-        was_out = F.when(leaves > 0, F.element_at(acc["counts"], F.greatest(leaves, F.lit(1)))).otherwise(F.lit(0))
-        change = F.when(enters == leaves, F.lit(0.0)).otherwise(_clogc(was_in + 1) - _clogc(was_in) + F.when(leaves > 0, _clogc(was_out - 1) - _clogc(was_out)).otherwise(F.lit(0.0)))
-        total = acc["sum"] + change
-        return F.struct(moved.alias("counts"), total.alias("sum"), F.when(i >= window, F.least(acc["least"], total)).otherwise(acc["least"]).alias("least"))
-
-    least = F.aggregate(F.sequence(F.lit(1), n), zero, step, lambda acc: acc["least"])
-    return F.log2(F.lit(float(window))) - least / window
+    sum of c log2 c by the change of those two.  Characters are numbered once, so
+    the work grows with the run's length."""
+
+    def least(codes: Column, letters: Column) -> Column:
+        zero = F.struct(F.array_repeat(F.lit(0), letters).alias("counts"), F.lit(0.0).alias("sum"), F.lit(1e9).alias("least"))
+
+        def step(acc, i):
+            enters = F.element_at(codes, i)
+            leaves = F.when(i > window, F.element_at(codes, F.greatest(i - window, F.lit(1)))).otherwise(F.lit(0))
+            moved = F.transform(acc["counts"], lambda c, k: c + (k + 1 == enters).cast("int") - (k + 1 == leaves).cast("int"))
+            was_in = F.element_at(acc["counts"], enters)
+            was_out = F.when(leaves > 0, F.element_at(acc["counts"], F.greatest(leaves, F.lit(1)))).otherwise(F.lit(0))
+            change = F.when(enters == leaves, F.lit(0.0)).otherwise(_clogc(was_in + 1) - _clogc(was_in) + F.when(leaves > 0, _clogc(was_out - 1) - _clogc(was_out)).otherwise(F.lit(0.0)))
+            total = acc["sum"] + change
+            return F.struct(moved.alias("counts"), total.alias("sum"), F.when(i >= window, F.least(acc["least"], total)).otherwise(acc["least"]).alias("least"))
+
+        return F.aggregate(F.sequence(F.lit(1), F.size(codes)), zero, step, lambda acc: acc["least"])
+
+    def over(chars: Column) -> Column:
+        numbered = lambda alphabet: F.struct(F.transform(chars, lambda c: F.array_position(alphabet, c).cast("int")).alias("codes"), F.size(alphabet).alias("letters"))
+        return _let(_let(F.array_distinct(chars), numbered), lambda x: least(x["codes"], x["letters"]))
+
+    return F.log2(F.lit(float(window))) - _let(F.slice(F.split(run, "(?!^)"), 1, F.char_length(run)), over) / window
 
 
 def _reaches(window: int, bits: float):
@@ -120,10 +153,16 @@ def scan(docs: DataFrame, id_col="doc_id", text_col="text") -> DataFrame:
 def _all_spans(text: Column) -> Column:
     base = F.concat(_spans(text, "assign", ASSIGN, 1), _spans(text, "access", ACCESS), _spans(text, "hex", HEX))
     dense = F.when(text.rlike("|".join(p for p, _, _ in CLASSES.values())), _dense(text)).otherwise(F.array().cast(_SPAN))
-    pair = F.struct(base.alias("base"), F.array_sort(dense).alias("dense"))
-    added = F.aggregate(pair["dense"], pair["base"], lambda acc, d: F.when(F.exists(acc, lambda b: (b["start"] <= d["start"]) & (b["end"] >= d["end"])), acc).otherwise(F.concat(acc, F.array(d))))
     rank = lambda s: F.struct(s["start"].alias("start"), F.array_position(F.array(*map(F.lit, KINDS)), s["kind"]).alias("rank"), s["end"].alias("end"), s["kind"].alias("kind"))
-    return F.transform(F.array_sort(F.transform(added, rank)), lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
+    ordered = F.array_sort(F.transform(F.concat(base, dense), rank))  # entropy last of those with one start, shorter ones first
+
+    def step(reach, s):
+        """``reach``: the farthest end of the spans so far, which all start here or earlier."""
+        span = F.array(F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
+        covered = (s["kind"] == KINDS[-1]) & (s["end"] <= reach)
+        return F.greatest(reach, s["end"]), F.when(covered, F.array().cast(_PLACE)).otherwise(span)
+
+    return _folded(ordered, F.lit(0), step, _PLACE)
 
 
 def _joined(spans: Column) -> Column:

@@ -490,6 +490,39 @@ def test_entropy_by_increments(spark):
         assert abs(r["h"] - want) < 1e-9
 
 
+def test_long_runs_take_time_in_proportion(spark):
+    import time
+
+    rng = random.Random(10)
+    run = lambda n: "".join(rng.choice("ABCDEFabcdef0123456789+/") for _ in range(n))
+    secrets.digest(spark.createDataFrame([(1, run(50))], "doc_id long, text string")).collect()
+    took = {}
+    for n in (20_000, 200_000):
+        docs = spark.createDataFrame([(1, "é " + run(n))], "doc_id long, text string")
+        began = time.time()
+        row = secrets.digest(docs).first()
+        took[n] = time.time() - began
+        assert f"entropy:2:{n + 2}" in row["spans"].split(",")
+    assert took[200_000] < 25 * took[20_000] + 5
+
+
+def test_many_spans_of_a_text(spark):
+    """More matches than a block, and spans that others cover, against a plain version of the cover rule."""
+    rng = random.Random(14)
+    parts = []
+    for _ in range(1300):
+        parts += [rng.choice(["token=", "", "x ", "AKIA"]) + "".join(rng.choice("0123456789abcdefXYZ+") for _ in range(rng.randint(5, 40)))]
+    text = " ".join(parts)
+    row = secrets.digest(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    spans = [(x.split(":")[0], int(x.split(":")[1]), int(x.split(":")[2])) for x in row["spans"].split(",")]
+    base = [s for s in spans if s[0] != "entropy"]
+    assert len(base) > 300 and row["n_hex"] == len([m for m in re.finditer(r"[0-9a-f]{16,}", text)])
+    assert [(s, e) for k, s, e in base if k == "assign"] == [m.span() for m in re.finditer(secrets.ASSIGN, text) if len(m.group(1)) >= 12]
+    for k, s, e in spans:
+        if k == "entropy":
+            assert not any(a <= s and b >= e for _, a, b in base)
+
+
 def test_secrets_stay_native(spark, sf):
     plan = secrets.digest(spark.read.parquet(f"{sf}/documents.parquet"))._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
