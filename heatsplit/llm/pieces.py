@@ -6,6 +6,13 @@ position.  Characters that no piece has become byte tokens.  Texts are cut where
 no piece can cross (before spaces, at characters without pieces), which leaves
 the best segmentation unchanged and lets repeated words be looked up.
 
+Scores are log probabilities.  A unigram model file has them.  The scores of a
+merge model are ranks, whose sums mean nothing; their places in the order of
+frequency do, so a piece of rank r gets probability in proportion to
+1 / (r + RANK_SHIFT).  No tokenizer is trained: the rule needs the file alone.
+Ids are then those of the best segmentation under these probabilities, not those
+of the file's own merges.
+
 Ties: the longer piece wins.  Null text counts as empty and has no tokens.  A
 space is stored as U+2581; a literal U+2581 becomes bytes, so decoding gives
 back every text exactly.  Repeated rows are encoded each; an empty table gives
@@ -14,8 +21,10 @@ an empty result.  Only the id and text columns are read.
 
 from __future__ import annotations
 
+import math
 import re
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -28,6 +37,8 @@ from .common import CACHE_ENTRIES, rows
 SPACE = "▁"
 #: Score of a character without a piece below the lowest score of the vocabulary.
 BYTE_PENALTY = 10.0
+#: Flattens the law of ranks for the most frequent pieces.
+RANK_SHIFT = 100.0
 
 
 def default_model() -> str:
@@ -36,6 +47,15 @@ def default_model() -> str:
     return vocabularies.path("piece_bpe_32k.model")
 
 
+def log_probabilities(scores: dict[int, float]) -> dict[int, float]:
+    """The scores of a model's pieces by id, or, where they are whole numbers, the ranks of merges, the law of ranks."""
+    if not all(s <= 0 and s == int(s) for s in scores.values()):
+        return scores
+    order = sorted(scores, key=lambda i: (-scores[i], i))  # some pieces have no rank but a very low score, and come last
+    total = math.log(sum(1 / (r + RANK_SHIFT) for r in range(len(order))))
+    return {i: -math.log(r + RANK_SHIFT) - total for r, i in enumerate(order)}
+
+
 class Codec:
     """The pieces of a model file as an automaton, with encode and decode."""
 
@@ -46,7 +66,8 @@ class Codec:
 
             m = sentencepiece.SentencePieceProcessor(model_file=model or default_model())
             every = range(m.get_piece_size())
-            pieces = {m.id_to_piece(i): (m.get_score(i), i) for i in every if not (m.is_byte(i) or m.is_control(i) or m.is_unknown(i) or m.is_unused(i))}
+            scores = log_probabilities({i: m.get_score(i) for i in every if not (m.is_byte(i) or m.is_control(i) or m.is_unknown(i) or m.is_unused(i))})
+            pieces = {m.id_to_piece(i): (s, i) for i, s in scores.items()}
             self.bytes_at = {int(m.id_to_piece(i)[1:-1], 16): i for i in every if m.is_byte(i)}
             size = m.get_piece_size()
         else:
@@ -83,14 +104,15 @@ class Codec:
     def _best(self, text: str) -> list[int]:
         """Ids of the best segmentation of a text whose characters all have entries; -1-k: byte token of character k."""
         n = len(text)
-        score, back = [0.0] + [float("-inf")] * n, [(0, 0)] * (n + 1)
+        score, back, of = array("d", [0.0]) + array("d", [-math.inf]) * n, array("l", [0]) * (n + 1), array("l", [0]) * (n + 1)
         for end, (length, s, i) in self.automaton.iter(text):
-            at = score[end + 1 - length] + s
+            start = end + 1 - length
+            at = score[start] + s
             if at > score[end + 1]:
-                score[end + 1], back[end + 1] = at, (end + 1 - length, i)
+                score[end + 1], back[end + 1], of[end + 1] = at, start, i
         out, end = [], n
         while end:
-            start, i = back[end]
+            start, i = back[end], of[end]
             out.append(i if i >= 0 else -1 - start)
             end = start
         return out[::-1]

@@ -33,7 +33,7 @@ def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return hierbayes.quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+    return hierbayes.documents_and_pages(*(table(spark, sf_dir, t) for t in ("documents", "labels", "pages")))
 
 
 def op7_brown(spark: SparkSession, sf_dir: str) -> DataFrame:

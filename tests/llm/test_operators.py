@@ -11,6 +11,7 @@ import zlib
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from heatsplit.llm import brown, decontam, fertility, hierbayes, minhash, packed, pieces, rans, secrets, substring, toxicity
 from heatsplit.llm.common import WORD, lower_ascii
@@ -264,6 +265,61 @@ def test_best_segmentation_against_brute_force():
         assert c.decode(np.array(got)) == text
 
 
+def unigram_file(path, pieces_, byte_ids):
+    """A model file of the library's own for (piece, score) by id, with byte fallback and unchanged texts."""
+    import struct
+
+    def number(n):
+        out = b""
+        while n > 127:
+            out, n = out + bytes([n & 127 | 128]), n >> 7
+        return out + bytes([n])
+
+    part = lambda field, body: number(field << 3 | 2) + number(len(body)) + body
+    flag = lambda field, n: number(field << 3) + number(n)
+    body = b""
+    for i, (p, s) in enumerate(pieces_):
+        kind = 2 if i == 0 else 6 if i in byte_ids else 1 if s is not None else 3
+        body += part(1, part(1, p.encode()) + b"\x15" + struct.pack("<f", s or 0.0) + flag(3, kind))
+    body += part(2, flag(3, 1) + flag(4, len(pieces_)) + flag(35, 1)) + part(3, part(1, b"identity") + flag(3, 1) + flag(4, 0) + flag(5, 1))
+    path.write_bytes(body)
+    return str(path)
+
+
+def test_pieces_equal_the_library_on_real_texts(spark, sf, tmp_path):
+    """The published pieces with our probabilities, as a unigram model: the library's own search gives the same ids."""
+    import sentencepiece
+
+    published = sentencepiece.SentencePieceProcessor(model_file=pieces.default_model())
+    ours = pieces.Codec()
+    normal = [i for i in range(published.get_piece_size()) if not (published.is_byte(i) or published.is_control(i) or published.is_unknown(i))]
+    scores = pieces.log_probabilities({i: published.get_score(i) for i in normal})
+    assert abs(sum(np.exp(list(scores.values()))) - 1) < 1e-9
+    file = unigram_file(tmp_path / "unigram.model", [(published.id_to_piece(i), scores.get(i)) for i in range(published.get_piece_size())], set(ours.bytes_at.values()))
+    library = sentencepiece.SentencePieceProcessor(model_file=file)
+    same = groups = 0
+    texts_ = [r["text"] or "" for r in spark.read.parquet(f"{sf}/documents.parquet").select("text").collect()]
+    worth = lambda ids: sum(scores.get(i, 0.0) for i in ids)
+    for text in texts_:
+        words = text.split(" ")
+        for at in range(0, len(words), 20):  # the library adds up in single precision, which decides otherwise in long texts
+            part = " ".join(words[at : at + 20])
+            want, got = library.encode(part), ours.encode(part).tolist()
+            assert abs(worth(got) - worth(want)) < 1e-3
+            same, groups = same + (got == want), groups + 1
+    assert groups > 1000 and same >= 0.995 * groups
+    again = pieces.Codec(model=file)  # a unigram file keeps its own scores
+    assert again.encode(texts_[1]).tolist() == ours.encode(texts_[1]).tolist()
+    whole = ours.encode("straightforward international understanding")
+    assert len(whole) == 3
+
+
+def test_pieces_of_a_very_long_word():
+    c = pieces.Codec()
+    text = "abcdefghij" * 30_000 + "é日" * 10_000
+    assert c.decode(c.encode(text)) == text
+
+
 def test_pieces_round_trip(docs, rows, none):
     got = pieces.encode_digest(docs).collect()
     assert len(got) == len(rows) and all(r["round_trip"] for r in got)
@@ -334,14 +390,71 @@ def test_quality_shrinks_sparse_sites(spark, none):
         rows.append((i, words if good else " ".join(w + "%%%" for w in words.split()), "en", "big" if i % 2 else f"rare{i}" if i > 390 else "other"))
     docs = spark.createDataFrame([*rows, (900, None, None, None), (901, "", "en", None)], "doc_id long, text string, lang string, source string")
     labels = spark.createDataFrame([(i, int(i % 4 != 0)) for i in range(400)], "doc_id long, quality int")
-    got = keyed(hierbayes.quality(docs, labels))
+    chain = hierbayes.levels(F.col("source"), F.col("lang"))
+    judged = lambda d, y: hierbayes.quality(hierbayes.evidence(d, hierbayes.trained(d, y), chain))
+    got = keyed(judged(docs, labels))
     assert len(got) == 402
     assert all(got[i]["kept"] == (i % 4 != 0) for i in range(400) if got[i]["held_out"])
     spread = lambda s: abs(s - 0.75)
     assert max(spread(got[i]["site_posterior"]) for i in range(392, 400, 2)) < 0.1
     assert got[1]["site_posterior"] > 0.9  # only good documents on the big site
-    assert hierbayes.quality(none, labels).count() == 0
-    assert all(abs(r["document_score"] - 0.5) < 1e-9 for r in hierbayes.quality(docs, labels.limit(0)).collect())
+    assert judged(none, labels).count() == 0
+    assert all(abs(r["document_score"] - 0.5) < 1e-9 for r in judged(docs, labels.limit(0)).collect())
+
+
+def brute_posteriors(found):
+    """(levels, logit) of all rows -> levels -> posteriors, level by level."""
+    import math
+
+    p = [(tuple(c), 1 / (1 + math.exp(-x))) for c, x in found]
+    mean = min(max(sum(x for _, x in p) / len(p), 1e-4), 1 - 1e-4)
+    known = {(): mean}
+    for depth in range(1, max(len(c) for c, _ in p) + 1):
+        groups = {}
+        for c, x in p:
+            if len(c) >= depth:
+                groups.setdefault((c[depth - 1], c[depth - 2] if depth > 1 else ()), []).append(x)
+        prior = {g: known[above] for g, above in groups}
+        within = [prior[g] * (1 - prior[g]) for g, _ in groups]
+        between = sum((sum(x) / len(x) - prior[k[0]]) ** 2 - w / len(x) for (k, x), w in zip(groups.items(), within)) / len(groups)
+        p_ = sum(within) / len(groups)
+        k = min(max(p_ / between - 1 if between > 0 else hierbayes.STRENGTH[1], hierbayes.STRENGTH[0]), hierbayes.STRENGTH[1])
+        for (g, _), x in groups.items():
+            known[g] = (sum(x) + k * prior[g]) / (len(x) + k)
+    return mean, {c: [known[g] for g in c] for c, _ in p}
+
+
+def test_quality_of_documents_and_pages_by_level(spark, sf):
+    """Posteriors of every level, combined scores and verdicts against a plain version, on the whole tables."""
+    import math
+
+    docs, labels, pages = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels", "pages"))
+    got = hierbayes.documents_and_pages(docs, labels, pages).collect()
+    assert len(got) == docs.count() + pages.count() and sum(r["doc_id"] is None for r in got) == pages.count()
+    weights = hierbayes.trained(docs, labels)
+    for key, found in (("doc_id", hierbayes.evidence(docs, weights, hierbayes.levels(F.col("source"), F.col("lang")))), ("page_id", hierbayes.evidence(pages, weights, hierbayes.url_levels(F.col("url")), "page_id", hierbayes.page_text(F.col("html"))))):
+        rows_ = found.collect()
+        mean, posteriors = brute_posteriors([(r["levels"], r["logit"]) for r in rows_])
+        mine = {r[key]: r for r in got if r[key] is not None}
+        assert len(mine) == len(rows_) and max(len(r["levels"]) for r in rows_) in (2, 3)
+        for r in rows_:
+            chain, out = posteriors[tuple(r["levels"])], mine[r["doc_id"]]
+            logit = lambda x: math.log(x / (1 - x))
+            score = 1 / (1 + math.exp(-(r["logit"] + hierbayes.SITE_WEIGHT * (logit(chain[-1]) - logit(mean)))))
+            assert abs(out["site_posterior"] - chain[0]) < 1e-9 and abs(out["section_posterior"] - chain[-1]) < 1e-9
+            assert abs(out["score"] - score) < 1e-9 and out["kept"] == (out["score"] >= 0.5)
+
+
+def test_levels_of_urls(spark):
+    urls = {
+        "https://Blog.A.example.com:80/en/news/x.html?q=/a/b#t": ["=blog.a.example.com", "=blog.a.example.com/=en", "=blog.a.example.com/=en/=news"],
+        "http://a.example/p": ["=a.example"], "a.example//en//p/": ["=a.example", "=a.example/=en", "=a.example/=en/=p"], "": ["="], None: ["-"],
+        "http://u:p@h.example/1/2/3/4/5": ["=h.example", "=h.example/=1", "=h.example/=1/=2"],
+    }
+    for r in spark.createDataFrame([(u,) for u in urls], "url string").select("url", hierbayes.url_levels(F.col("url")).alias("l")).collect():
+        assert r["l"] == urls[r["url"]], r["url"]
+    page = "<html><head><style>p{}</style><script>var t='</p>';</script></head><body><nav>menu</nav><!-- ad --><p>One &amp; two.<p>Three<br>four</p></body></html>"
+    assert spark.createDataFrame([(page,)], "h string").select(hierbayes.page_text(F.col("h"))).first()[0].split() == ["One", "&", "two.Three", "four"]
 
 
 # language model
