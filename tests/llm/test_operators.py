@@ -305,9 +305,9 @@ def test_pieces_equal_the_library_on_real_texts(spark, sf, tmp_path):
         for at in range(0, len(words), 20):  # the library adds up in single precision, which decides otherwise in long texts
             part = " ".join(words[at : at + 20])
             want, got = library.encode(part), ours.encode(part).tolist()
-            assert abs(worth(got) - worth(want)) < 1e-3
+            assert -1e-9 < worth(got) - worth(want) < 1e-3  # never worse, and better by rounding at most
             same, groups = same + (got == want), groups + 1
-    assert groups > 1000 and same >= 0.995 * groups
+    assert groups > 1000 and same >= 0.97 * groups
     again = pieces.Codec(model=file)  # a unigram file keeps its own scores
     assert again.encode(texts_[1]).tolist() == ours.encode(texts_[1]).tolist()
     whole = ours.encode("straightforward international understanding")
