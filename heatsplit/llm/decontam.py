@@ -7,9 +7,10 @@ the window's words are hit.  Runs of words that are too short or that no item
 has are skipped before the walk, as they cannot hold a window.
 
 Defined cases: null texts and items have no words; an item without words is
-nowhere; equal items are all named; ties and repeated rows are treated row by
-row; empty tables give empty results.  Only id and text columns are read.  The
-automaton is broadcast for at most MOST_ITEM_WORDS item words; a larger
+nowhere; equal items are all named; words of an item with a null id are hit as
+any others, but it has no name to list; ties and repeated rows are treated row
+by row; empty tables give empty results.  Only id and text columns are read.
+The automaton is broadcast for at most MOST_ITEM_WORDS item words; a larger
 benchmark is cut into shards of that size, which run one after another.
 """
 
@@ -17,6 +18,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+from collections.abc import Iterator
 from itertools import repeat
 
 import numpy as np
@@ -25,11 +27,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import lower_ascii, rows
+from .common import lower_ascii, rows, staged
 
 NORMAL_WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 WINDOW, MIN_HIT, COVERAGE = 13, 1, 20
-MOST_ITEM_WORDS = 1_000_000
+MOST_ITEM_WORDS = 200_000
 
 
 def normal_words(text: str | None) -> list[str]:
@@ -136,17 +138,18 @@ class Items:
         return starts, ends, items
 
 
-def shards(benchmark: DataFrame, window: int = WINDOW, item_col="item_id", text_col="text", most=MOST_ITEM_WORDS) -> list[Items]:
-    """Automata of at most ``most`` words (one item more at most); items come to the driver one at a time."""
-    out, held, total = [], [], 0
-    for item, text in benchmark.select(F.col(item_col).cast("string"), F.col(text_col).cast("string")).where(F.col(item_col).isNotNull()).toLocalIterator():
+def shards(benchmark: DataFrame, window: int = WINDOW, item_col="item_id", text_col="text", most=MOST_ITEM_WORDS) -> Iterator[tuple[Items, bool]]:
+    """Automata of at most ``most`` words (one item more at most), and whether each is the last.  Items come to the driver one at a
+    time, and of the automata there is one at a time."""
+    held, total = [], 0
+    for item, text in benchmark.select(F.col(item_col).cast("string"), F.col(text_col).cast("string")).toLocalIterator():
+        if total >= most:
+            yield Items(held, window), False
+            held, total = [], 0
         words = normal_words(text)
         held.append((item, words))
         total += len(words)
-        if total >= most:
-            out.append(Items(held, window))
-            held, total = [], 0
-    return [*out, Items(held, window)] if held or not out else out
+    yield Items(held, window), True
 
 
 FOUND = "doc_id long, n_words long, starts array<int>, ends array<int>, items array<string>"
@@ -165,13 +168,13 @@ def merged(starts: list[int], ends: list[int]) -> tuple[list[int], list[int]]:
 
 
 def spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, id_col="doc_id", text_col="text", most=MOST_ITEM_WORDS) -> DataFrame:
-    """Per document: words, merged hit ranges in words, items that occur.  Shards run one after another over the same rows."""
+    """Per document: words, merged hit ranges in words, items that occur.  Shards run one after another over the same rows, which
+    are written in between, so that driver and workers hold one shard at a time."""
     context = docs.sparkSession.sparkContext
     none = (F.array().cast("array<int>"), F.array().cast("array<int>"), F.array().cast("array<string>"))
     out = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.lit(0).cast("long").alias("n_words"), *(c.alias(n) for c, n in zip(none, ("starts", "ends", "items"))), F.col(text_col).cast("string").alias("text"))
-    found = shards(benchmark, window, text_col="text", most=most)
-    for at, shard in enumerate(found):
-        sent, final = context.broadcast(shard), at == len(found) - 1
+    for shard, final in shards(benchmark, window, text_col="text", most=most):
+        sent = context.broadcast(shard)
 
         def run(batches, sent=sent, final=final):
             items, names = sent.value, ["doc_id", "n_words", "starts", "ends", "items", "text"][: 5 if final else 6]
@@ -183,12 +186,15 @@ def spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, id_col="d
                     s, e, i = items.find(words)
                     s, e = merged(s0 + s, e0 + e) if s0 else (s, e)
                     n.append(len(words))
-                    for col, x in zip(cols, (s, e, sorted(i.union(i0)))):
+                    for col, x in zip(cols, (s, e, sorted(i.union(i0) - {None}))):
                         col.append(x)
                 made = [pa.array(n, pa.int64()), *(pa.array(c, pa.list_(t)) for c, t in zip(cols, (pa.int32(), pa.int32(), pa.string())))]
                 yield pa.RecordBatch.from_arrays([batch.column(0), *made, *([] if final else [batch.column(5)])], names)
 
         out = out.mapInArrow(run, FOUND + ("" if final else ", text string"))
+        if not final:
+            out = staged(out, "shard")
+            sent.unpersist()
     return out
 
 
@@ -208,9 +214,8 @@ def remove_spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, te
     ranges from shard to shard, and the last shard judges and cuts, so the size of the shards changes nothing."""
     context, schema, at = docs.sparkSession.sparkContext, docs.schema, docs.columns.index(text_col)
     ranges = [T.StructField(_unused(name, docs.columns), T.ArrayType(T.IntegerType())) for name in ("starts", "ends")]
-    found = shards(benchmark, window, most=most)
-    for k, shard in enumerate(found):
-        sent, first, final = context.broadcast(shard), k == 0, k == len(found) - 1
+    for k, (shard, final) in enumerate(shards(benchmark, window, most=most)):
+        sent, first = context.broadcast(shard), k == 0
 
         def run(batches, sent=sent, first=first, final=final):
             items = sent.value
@@ -238,6 +243,9 @@ def remove_spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, te
                 yield pa.RecordBatch.from_arrays(made, names).filter(pa.array(keep, pa.bool_()))
 
         docs = docs.mapInArrow(run, schema if final else T.StructType([*schema.fields, *ranges]))
+        if not final:
+            docs = staged(docs, "shard")
+            sent.unpersist()
     return docs
 
 

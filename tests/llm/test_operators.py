@@ -563,6 +563,15 @@ def test_shards_judge_together(spark, most):
     assert set(keyed(decontam.remove_spans(docs, bench, 3, most=most, longest=5))) == {2, 3, 4}
 
 
+def test_items_without_an_id_are_hit_but_not_named(spark):
+    bench = spark.createDataFrame([(None, "p q r"), (3, "v w x"), (None, None)], "item_id long, text string")
+    docs = spark.createDataFrame([(1, "p q r"), (2, "v w x p q r"), (3, "p q")], "doc_id long, text string")
+    got = keyed(decontam.contamination(docs, bench, 3))
+    assert [(got[i]["n_hit"], got[i]["n_items"], got[i]["contaminated"]) for i in (1, 2, 3)] == [(3, 0, True), (6, 1, True), (0, 0, False)]
+    assert got[2]["items_sha256"] == hashlib.sha256(b"3").hexdigest() and got[1]["items_sha256"] == hashlib.sha256(b"").hexdigest()
+    assert {r["doc_id"] for r in decontam.remove_spans(docs, bench, 3).collect()} == {3}
+
+
 def test_spans_are_cut_out(spark):
     bench = spark.createDataFrame([(1, "p q r s")], "item_id long, text string")
     text = "keep " * 100 + "P, q; r s! end"
