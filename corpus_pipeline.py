@@ -2,6 +2,11 @@
 
 Each stage takes (spark, docs, sf_dir) and gives what the next one reads; its
 result is written as Parquet and read again in between.
+
+Defined cases: a null or empty text is an ordinary clean document without words;
+rows with a null id are judged like any others, except that one of them is a
+copy only of a row with an id; of repeated rows one stays; other columns pass
+through whatever their names; an empty table passes every stage empty.
 """
 
 from __future__ import annotations
