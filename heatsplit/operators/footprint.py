@@ -22,6 +22,33 @@ def sweep(log: DataFrame, ks: list[int], a: float, n: int) -> DataFrame:
     return log.sparkSession.createDataFrame(rows, "method string, k long, entries long")
 
 
+MEASURED = "workload string, setting string, method string, k long, seconds double, rows_read long, entries long, rounds int, slices_read long, slices long"
+
+
+def measure(log: DataFrame, workload: str, setting: str, k: int, a: float, n: int, methods: tuple[str, ...] | None = None) -> list[tuple]:
+    """A row (MEASURED) for each classifier on a stored log.  Entries are what its tables hold at most: all records for the full
+    scan, the records of each segment for a scan by segments, the kept state for the backward scans."""
+    begin, end = extent(log)
+    slices = end - begin + 1
+    forms = {
+        "forward": (lambda: forward.classify(log, k, a), lambda c: hitrate.entries_forward(log).first()["entries"]),
+        "forward_by_record": (lambda: parallel_forward.by_record(log, k, a, n), lambda c: hitrate.entries_forward(log).first()["entries"]),
+        "forward_by_slices": (lambda: parallel_forward.by_slices(log, k, a, n), lambda c: hitrate.entries_forward_parallel(log, n).first()["entries"]),
+        "backward": (lambda: backward.classify(log, k, a), lambda c: c.max_entries),
+        "backward_parallel": (lambda: parallel_backward.classify(log, k, a, n), lambda c: c.max_entries),
+    }
+    out = []
+    for name in methods or forms:
+        run, entries = forms[name]
+        began = time.time()
+        c = run()
+        c.hot.write.format("noop").mode("overwrite").save()
+        took = time.time() - began
+        deepest = min((s[1] for s in c.steps), default=begin)
+        out.append((workload, setting, name, k, took, c.rows_read if c.steps else log.count(), entries(c), len(c.steps), end - deepest + 1, slices))
+    return out
+
+
 def depth_sweep(log: DataFrame, settings: dict[str, int], a: float) -> DataFrame:
     """setting, k, rounds, slices read of all, rows read, entries, contenders beyond k at the end, early: whether it ended early."""
     begin, end = extent(log)

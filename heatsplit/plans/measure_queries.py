@@ -9,7 +9,7 @@ from ..functions import economics, theory
 from ..operators import backward, baselines, caches, clock, diagnostics, footprint, forward, hitrate, parallel_backward, sampling, selection, smoothing
 from ..sources import workloads
 from . import sql as S
-from .classify_queries import A, HOT_ZIPF, events_log, nonuniform_raw, sizes, zipf_log, zipf_raw
+from .classify_queries import A, HOT_ZIPF, events_log, nonuniform_raw, sizes, stored, zipf_log, zipf_raw
 from .registry import query
 
 Z = S.with_(S.zipf())
@@ -307,6 +307,54 @@ def choose_k_modes(spark, d):
     return spark.createDataFrame([row], "by_fraction long, by_memory long, by_break_even long")
 
 
+ROUNDS, STEP = 4, 100
+_PLAIN = S.with_(S.ZIPF_LOG, "x AS (SELECT min(slice) AS b, max(slice) AS t FROM log)", "acc AS (SELECT record_id, seq // " + S.SLICE_PART + " AS slice FROM z)") + " UNION ALL ".join(f"""
+  (WITH d AS (SELECT greatest(t - {STEP * r} + 1, b) AS f, greatest(t - {STEP * (r - 1)} + 1, b) AS e FROM x),
+   st AS (SELECT record_id, sum({A} * pow(1 - {A}, (SELECT t FROM x) - slice)) AS est FROM log WHERE slice >= (SELECT f FROM d) GROUP BY 1),
+   bd AS (SELECT est + (SELECT pow(1 - {A}, t - b + 1) FROM x) AS lo, est + (SELECT pow(1 - {A}, t - f + 1) FROM x, d) AS up FROM st),
+   k AS (SELECT lo FROM bd ORDER BY lo DESC LIMIT 1 OFFSET (SELECT {S.K_PART} - 1))
+   SELECT {r} AS round, (SELECT f FROM d) AS from_slice, (SELECT count(*) FROM acc WHERE slice >= (SELECT f FROM d) AND slice < (SELECT e FROM d) {'OR slice = (SELECT t FROM x) AND slice >= (SELECT f FROM d)' if r == 1 else ''}) AS rows_read,
+     (SELECT count(*) FROM st) AS entries, (SELECT round(lo, 9) FROM k) AS kth_lower, (SELECT CAST(floor((SELECT t FROM x) - ln(lo - 1e-11) / ln(1 - {A})) AS BIGINT) FROM k) AS accept_slice,
+     (SELECT count(*) FROM bd, k WHERE up >= k.lo - 1e-11) AS contenders)""" for r in range(1, ROUNDS + 1))
+
+
+@query(_PLAIN)
+def trace_plain_rounds(spark, d):
+    """What the backward scan sees round by round when nothing is left out: rounds of 100 slices, without gate, pruning and stop."""
+    raw = clock.assign_slices(zipf_raw(spark, d), sizes(spark, d)[1]).select("record_id", "slice")
+    c = backward.classify(raw, sizes(spark, d)[2], A, chunk=STEP, first_depth=STEP, gate=False, prune_state=False, stop=False, max_rounds=ROUNDS)
+    return c.trace(spark).select("round", "from_slice", "rows_read", F.col("entries_before").alias("entries"), F.round("kth_lower", 9).alias("kth_lower"), "accept_slice", F.col("entries_after").alias("contenders"))
+
+
+@query("WITH s AS (" + STACK + ") SELECT k AS capacity, (SELECT count(*) FROM events) AS accesses, count(*) FILTER (WHERE distance <= k) AS hits FROM s, (VALUES (5), (50), (500)) v(k) GROUP BY k")
+def cache_lru_events(spark, d):
+    """The LRU simulator against stack distances."""
+    found = caches.simulate(workloads.events_trace(spark, d), ["lru"], [5, 50, 500])
+    return found.select(F.col("capacity").cast("int").alias("capacity"), "accesses", "hits")
+
+
+@query("SELECT true AS near_share, true AS only_strata")
+def sample_by_stratum(spark, d):
+    """Rates by stratum: a tenth of one, half of another, nothing of the others; the shares kept are near those."""
+    raw = zipf_raw(spark, d).withColumn("stratum", F.col("record_id") % 3)
+    kept = sampling.by_stratum(raw, "stratum", {0: 0.1, 1: 0.5}).groupBy("stratum").agg(F.count("*").alias("kept"))
+    both = raw.groupBy("stratum").agg(F.count("*").alias("all")).join(kept, "stratum", "left").fillna(0, ["kept"])
+    want = F.when(F.col("stratum") == 0, 0.1).when(F.col("stratum") == 1, 0.5).otherwise(0.0)
+    slack = 5 * F.sqrt(want * (1 - want) / F.col("all"))
+    return both.agg(F.every(F.abs(F.col("kept") / F.col("all") - want) <= slack).alias("near_share"), F.every((F.col("stratum") < 2) | (F.col("kept") == 0)).alias("only_strata"))
+
+
+@query("SELECT count(*) AS records, true AS hash_within, true AS sketch_within, true AS rank_within FROM (SELECT DISTINCT record_id FROM z)".join([Z, ""]))
+def approx_within_bounds(spark, d):
+    """Approximate distinct counts within 5 standard errors, and the approximate k-th heat within its rank error."""
+    heats = smoothing.heat(zipf_log(spark, d), A)
+    n = heats.count()
+    row = heats.agg(F.approx_count_distinct("record_id", 0.02).alias("h"), F.hll_sketch_estimate(F.hll_sketch_agg("record_id")).alias("s")).first()
+    k = sizes(spark, d)[2]
+    above = heats.where(F.col("heat") > selection.approx_kth(heats, "heat", k)).count()
+    return spark.createDataFrame([(n, abs(row["h"] - n) <= 0.1 * n, abs(row["s"] - n) <= 0.1 * n, abs(above - k) <= max(2, n / 10_000 + 1))], "records long, hash_within boolean, sketch_within boolean, rank_within boolean")
+
+
 @query()
 def approx_kth(spark, d):
     """k-th heat: exact by sort, exact by counts in bins, and approximate."""
@@ -317,13 +365,29 @@ def approx_kth(spark, d):
     return spark.createDataFrame([row], "k long, by_sort double, by_bins double, approximate double, records long")
 
 
-@query()
+def _volatility_sql(windows: int) -> str:
+    parts = [S.ZIPF_LOG, f"x AS (SELECT min(slice) AS b, max(slice) AS t, (max(slice) - min(slice) + {windows}) // {windows} AS size FROM log)"]
+    for w in range(windows):
+        first, last = f"(SELECT b + {w} * size FROM x)", f"(SELECT least(t, b + {w + 1} * size - 1) FROM x)"
+        parts.append(f"v{w} AS (SELECT record_id, sum({A} * pow(1 - {A}, {last} - slice)) + pow(1 - {A}, {last} - {first} + 1) AS heat FROM log WHERE slice BETWEEN {first} AND {last} GROUP BY 1), {S.hot(S.K_PART, f'v{w}', f'k{w}')}")
+    both = lambda w: f"(SELECT count(*) FROM k{w} JOIN k{w - 1} USING (record_id))"
+    return S.with_(*parts) + " UNION ALL ".join(f'SELECT {w} AS "window", round({both(w)} / ((SELECT count(*) FROM k{w}) + (SELECT count(*) FROM k{w - 1}) - {both(w)}), 9) AS jaccard' for w in range(1, windows))
+
+
+@query(_volatility_sql(4))
 def volatility(spark, d):
     return diagnostics.volatility(zipf_log(spark, d), sizes(spark, d)[2], A, 4)
 
 
-@query()
+@query(f"""WITH q AS (SELECT p, rate, p * rate AS e FROM (VALUES (0.5::DOUBLE), (0.1), (0.01)) a(p), (VALUES {', '.join(f'({r}::DOUBLE)' for r in RATES)}) b(rate)),
+  s AS (SELECT *, sqrt({A} * e * (1 - e) / (2 - {A})) AS se FROM q)
+  SELECT p, rate, round(e, 9) AS estimate, round(se, 9) AS standard_error, round(e / se, 9) AS ratio, e >= 2 * se AS reliable FROM s""")
 def sample_floor(spark, d):
+    found = _sample_floor(spark)
+    return found.select("p", "rate", *(F.round(c, 9).alias(c) for c in ("estimate", "standard_error", "ratio")), "reliable")
+
+
+def _sample_floor(spark) -> DataFrame:
     rows = [(p, r, *diagnostics.sample_floor(p, A, r).values()) for p in (0.5, 0.1, 0.01) for r in RATES]
     return spark.createDataFrame(rows, "p double, rate double, estimate double, standard_error double, ratio double, reliable boolean")
 
@@ -337,22 +401,51 @@ def estimator_error(spark, d):
     return theory.empirical_error(smoothing.heat(log, A, initial=0.0), truth)
 
 
+def _workloads(spark, d, size: int | None = None) -> dict:
+    """Both distributions, stored by slice and stream: name -> (log, records)."""
+    n, own, _ = sizes(spark, d)
+    m, theirs, _ = sizes(spark, d, "customer")
+    return {"skewed": (stored(zipf_log(spark, d, size or own), 8), n), "nonuniform": (stored(clock.assign_slices(nonuniform_raw(spark, d), size or theirs).select("record_id", "slice"), 8), m)}
+
+
+def _hot_sizes(spark, d, workload: str) -> DataFrame:
+    log, n = _workloads(spark, d)[workload]
+    rows = [r for s in SHARES for r in footprint.measure(log, workload, f"hot={s}", max(1, int(n * s)), A, 8)]
+    return spark.createDataFrame(rows, footprint.MEASURED)
+
+
 @query()
 def hot_size_sweep(spark, d):
-    """Scan depth and entries of the backward scan at several hot sizes."""
-    n, _, _ = sizes(spark, d)
-    return footprint.depth_sweep(zipf_log(spark, d), {f"k={k}": k for k in (max(1, n // 1000), n // 100, n // 10, 8 * n // 10)}, A)
+    """Time, rows read, table entries and depth of all five methods at hot sets of .1 to 80 % of the records, skewed log."""
+    return _hot_sizes(spark, d, "skewed")
+
+
+@query()
+def hot_size_sweep_nonuniform(spark, d):
+    """The same for the less skewed log."""
+    return _hot_sizes(spark, d, "nonuniform")
+
+
+def _slice_sizes(spark, d, workload: str) -> DataFrame:
+    n = sizes(spark, d, "part" if workload == "skewed" else "customer")[0]
+    rows = []
+    for size in sorted({max(1, n // 1000), max(1, n // 100), max(1, n // 10), n, 5 * n}):
+        log, _ = _workloads(spark, d, size)[workload]
+        rows += footprint.measure(log, workload, f"slice={size}", n // 10, A, 8)
+    return spark.createDataFrame(rows, footprint.MEASURED)
 
 
 @query()
 def slice_size_sweep(spark, d):
-    """The same at several slice sizes: large slices keep bounds overlapping, and the scan reads on."""
-    n, _, k = sizes(spark, d)
-    out = None
-    for size in (max(1, n // 100), max(1, n // 10), n):
-        one = footprint.depth_sweep(zipf_log(spark, d, size), {f"slice={size}": k}, A)
-        out = one if out is None else out.unionAll(one)
-    return out
+    """All five methods at slices of .1 % to 500 % of the number of records: slices near the hot set's size and larger keep bounds
+    overlapping, and the backward scans read on to the start."""
+    return _slice_sizes(spark, d, "skewed")
+
+
+@query()
+def slice_size_sweep_nonuniform(spark, d):
+    """The same for the less skewed log."""
+    return _slice_sizes(spark, d, "nonuniform")
 
 
 def _experiment(raw: DataFrame, n: int, size: int, rates=(1.0, 0.1)) -> DataFrame:

@@ -17,7 +17,7 @@ def test_against_sql(spark, sf, con, name):
     assert differ(QUERIES[name](spark, sf).toPandas(), con.execute(ORACLE[name]).df()) == ""
 
 
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLE) - {"footprint_all", "hot_size_sweep", "slice_size_sweep", "classification_times", "accuracy_nonuniform"}))
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLE) - {"footprint_all", "hot_size_sweep", "hot_size_sweep_nonuniform", "slice_size_sweep", "slice_size_sweep_nonuniform", "classification_times", "accuracy_nonuniform"}))
 def test_runs(spark, sf, name):
     assert QUERIES[name](spark, sf).count() > 0
 
