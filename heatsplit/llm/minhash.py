@@ -228,13 +228,20 @@ def _pairs_batch(found) -> pa.RecordBatch:
 
 
 def _visit(batches, percent: int):
-    """Exact links of visitors with the members that live in a chunk of a cluster: one for each visitor, chunk and component
-    of members.  Only the members of one chunk are held."""
-    last, held, flat, owner, sizes, comps, out = None, [], None, None, None, None, []
+    """Exact links of visitors with the members that live in a chunk of a cluster, but only those that join components which
+    earlier links of the chunk haven't joined: fewer than the chunk has members and visitors.  Only the members of one chunk are
+    held."""
+    last, held, flat, owner, sizes, comps, out, joined = None, [], None, None, None, None, [], {}
+
+    def root(x: int) -> int:
+        while (up := joined.get(x, x)) != x:
+            joined[x] = x = joined.get(up, up)
+        return x
+
     for batch in rows(batches):
         for cluster, chunk, comp, node, found, own in zip(*(c.to_pylist() for c in batch.columns)):
             if (cluster, chunk) != last:
-                last, held, flat = (cluster, chunk), [], None
+                last, held, flat, joined = (cluster, chunk), [], None, {}
             if own:
                 held.append((node, np.frombuffer(found, np.uint64), comp))
                 continue
@@ -247,8 +254,11 @@ def _visit(batches, percent: int):
             at = np.minimum(np.searchsorted(mine, flat), len(mine) - 1)
             both = np.bincount(owner[mine[at] == flat], minlength=len(held))
             link = np.flatnonzero((100 * both >= percent * (sizes + len(mine) - both)) & (comps != comp))
-            if len(link):
-                out += [(node, held[i][0]) for i in link[np.unique(comps[link], return_index=True)[1]].tolist()]
+            for i in link[np.unique(comps[link], return_index=True)[1]].tolist() if len(link) else ():
+                mine_, other = root(comp), root(int(comps[i]))
+                if mine_ != other:
+                    joined[mine_] = other
+                    out.append((node, held[i][0]))
     yield _pairs_batch(out)
 
 
@@ -356,11 +366,17 @@ def _decided(docs: DataFrame, size: int, percent: int, id_col, text_col) -> Data
     labelled = staged(labelled, "labelled")
     per = labelled.groupBy("key", "component").agg(F.count("*").alias("m"))
     mixed = per.groupBy("key").agg(F.max_by("component", F.struct("m", "component")).alias("major"), F.count("*").alias("kinds")).where("kinds > 1")
+    listed = labelled.join(mixed, "key").select("key", "major", "component", "node", "n", "members")
+    # long lists of one major component are one: a group of near copies has as many of them as its texts have values
+    long = listed.where(F.col("members") > CHUNK).select(F.xxhash64("major", F.lit("lists")).alias("key"), "major", "component", "node", "n").distinct()
+    long = staged(long, "long")
+    long = long.join(long.groupBy("key").agg(F.count("*").alias("members")), "key").select(*listed.columns)
+    listed = listed.where(F.col("members") <= CHUNK).unionAll(long)
     chunks = F.ceil(F.col("members") / CHUNK).cast("int")
     home = F.pmod(F.xxhash64("node"), chunks).cast("int")
     minor = F.col("component") != F.col("major")
     visits = F.when(minor, F.sequence(F.lit(0), chunks - 1)).otherwise(F.array(home))
-    dealt_out = labelled.join(mixed, "key").select("key", "major", "component", "node", "n", minor.alias("minor"), home.alias("home"), F.explode(visits).alias("chunk"))
+    dealt_out = listed.select("key", "major", "component", "node", "n", minor.alias("minor"), home.alias("home"), F.explode(visits).alias("chunk"))
     dealt_out = dealt_out.join(nodes.select("node", "short"), "node").select("key", "chunk", "major", "component", "node", "n", "minor", "short", (F.col("home") == F.col("chunk")).alias("own"))
     need = dealt_out.repartition(parts, "key", "chunk").sortWithinPartitions("key", "chunk", F.desc("own")).mapInArrow(lambda b: _compare(b, least, percent), "a long, b long").distinct()
     need = staged(need, "candidates")
