@@ -501,15 +501,60 @@ def test_words_of_one_ending_get_classes_by_their_neighbours(spark):
     assert model.units.size == 1 + 72 + brown.ENDINGS and int(table["c"].sum()) == 300 * 31
 
 
+def brown_parts(model, counts):
+    """hash -> (count, class) of every training word, and the log10 transition table."""
+    table = counts.collect()
+    h = np.array([np.int64(r["h"]) for r in table]).view(np.uint64)
+    cls = model.label[model.units.of(h, np.array([r["ending"] for r in table]))]
+    return {int(x): (r["c"], int(k)) for x, r, k in zip(h, table, cls)}
+
+
 def test_brown_probabilities_sum_to_one(spark):
-    rows = [(i, "a b c a b d") for i in range(20) if zlib.crc32(str(i).encode()) % 5 != 1]
-    model, counts = brown.train(frame(spark, rows).select("doc_id", "text"), own=2, classes=4)
-    table = {r["h"]: (r["c"], r["ending"]) for r in counts.collect()}
-    h = np.array([np.int64(x) for x in table]).view(np.uint64)
-    cls = model.label[model.units.of(h, np.array([e for _, e in table.values()]))]
-    emission = np.array([c + 0.5 for c, _ in table.values()]) * 10 ** model.emission_base[cls]
-    total = (10 ** model.transition[0][cls] * emission).sum()
-    assert 0.9 < total <= 1 + 1e-9
+    rng = random.Random(21)
+    rows = [(i, " ".join(rng.choice("abcdefgh") + str(int(rng.paretovariate(1))) for _ in range(30))) for i in range(120) if zlib.crc32(str(i).encode()) % 5 != 1]
+    model, counts = brown.train(frame(spark, rows).select("doc_id", "text"), own=20, classes=6)
+    known = brown_parts(model, counts)
+    for before in range(6):
+        seen = sum(10 ** (model.transition[before][k] + model.emission_base[k]) * (c + 0.5) for c, k in known.values())
+        unseen = sum(10 ** (model.transition[before][k] + model.emission_base[k]) * 0.5 for k in range(6))  # each class keeps a share for words that training lacks
+        assert abs(seen + unseen - 1) < 1e-9
+
+
+def test_brown_scores_by_hand(spark):
+    """Score and likelihood of every text from class counts that are made here from the texts themselves."""
+    import math
+
+    rng = random.Random(22)
+    rows = [(i, " ".join(rng.choice("abcdefgh") + str(int(rng.paretovariate(1))) for _ in range(rng.randint(0, 40)))) for i in range(150)]
+    fold = lambda i: zlib.crc32(str(i).encode()) % 5
+    docs = frame(spark, rows)
+    got = keyed(brown.score(docs, own=20, classes=6))
+    training = [words_of(t) for i, t in rows if fold(i) != 1]
+    model, counts = brown.train(frame(spark, [r for r in rows if fold(r[0]) != 1]).select("doc_id", "text"), own=20, classes=6)
+    known = brown_parts(model, counts)
+    number = lambda w: brown.xxhash.xxh3_64_intdigest(w.encode())
+    of = lambda w: known[number(w)][1] if number(w) in known else int(model.label[model.units.of(np.array([number(w)], np.uint64), np.array([brown.ending(w.encode())]))[0]])
+    pairs, first = np.zeros((6, 6)), int(model.label[0])
+    for words in training:
+        chain = [first, *map(of, words), first]
+        for x, y in zip(chain, chain[1:]):
+            pairs[x, y] += 1
+    in_class, kinds, n = pairs.sum(0), np.zeros(6), {}
+    for words in training:
+        for w in words:
+            n[w] = n.get(w, 0) + 1
+    for w in n:
+        kinds[of(w)] += 1
+    kinds[first] += 1  # the end
+    prior = (in_class + 0.5) / (in_class.sum() + 3)
+    move = (pairs + brown.TRANSITION_WEIGHT * prior) / (pairs.sum(1, keepdims=True) + brown.TRANSITION_WEIGHT)
+    for i, t in rows:
+        words, before, want = words_of(t), first, 0.0
+        for w in [*words, None]:
+            k, c = (first, len(training)) if w is None else (of(w), n.get(w, 0))
+            want += math.log10(move[before, k]) + math.log10((c + 0.5) / (in_class[k] + 0.5 * (kinds[k] + 1)))
+            before = k
+        assert abs(got[i]["score"] - want) < 1e-6, i
 
 
 # decontamination
