@@ -96,16 +96,23 @@ class Ftrl:
 
 def _train(batches, epochs: int, bits: int):
     """One pass of every epoch over the task's rows, in an order fixed by a seed."""
-    hashes, stems, seen = TermHashes(), StemHashes(), []
+    hashes, stems = TermHashes(), StemHashes()
+    keys, labels, held, ends = [], [], [], [np.zeros(1, np.int64)]
     for batch in rows(batches):
-        for key, text, label in zip(*(batch.column(i).to_pylist() for i in range(3))):
-            seen.append((key, features(text, hashes, stems, bits).astype(np.int32), label))
+        found = [features(t, hashes, stems, bits).astype(np.int32) for t in batch.column(1).to_pylist()]
+        keys += batch.column(0).to_pylist()
+        labels += batch.column(2).to_pylist()
+        held.append(np.concatenate([np.empty(0, np.int32), *found]))  # one large array goes back to the system when it is freed
+        ends.append(ends[-1][-1] + np.cumsum([len(x) for x in found], dtype=np.int64))
     hashes.clear(), stems.clear()
     model = Ftrl(bits)
-    seen.sort(key=lambda x: x[0])
+    flat, ends = np.concatenate([np.empty(0, np.int32), *held]), np.concatenate(ends)
+    del held
+    order = sorted(range(len(keys)), key=lambda i: keys[i])
     for epoch in range(epochs):
-        for i in np.random.default_rng(epoch).permutation(len(seen)):
-            model.update(seen[i][1].astype(np.int64), seen[i][2])
+        for i in np.random.default_rng(epoch).permutation(len(order)):
+            at = order[i]
+            model.update(flat[ends[at] : ends[at + 1]].astype(np.int64), labels[at])
     slots, weights = model.sparse()
     yield pa.RecordBatch.from_pydict({"slot": pa.array(slots, pa.int64()), "weight": pa.array(weights, pa.float64())})
 
