@@ -132,3 +132,24 @@ def test_marker_log_round_trip(spark):
 def test_sample_floor():
     assert diagnostics.sample_floor(0.5, 0.05, 1.0)["reliable"] and not diagnostics.sample_floor(0.01, 0.05, 0.01)["reliable"]
     assert not diagnostics.sample_floor(0.5, 0.05, 0.0)["reliable"]
+
+
+def test_sources_by_name_and_options(spark, sf):
+    from heatsplit.sources import logio
+
+    assert logio.source(spark, "parquet", path=f"{sf}/part.parquet").count() == 200
+    stream = logio.source(spark, "rate", streaming=True, rowsPerSecond="5")
+    assert stream.isStreaming and stream.columns == ["timestamp", "value"]
+
+
+def test_a_cluster_must_name_its_shared_folder():
+    from types import SimpleNamespace
+
+    import pytest
+
+    from heatsplit.session import shared_root
+
+    conf = SimpleNamespace(get=lambda key, default=None: default)
+    cluster = SimpleNamespace(conf=conf, sparkContext=SimpleNamespace(master="local-cluster[2,1,1024]", getCheckpointDir=lambda: None))
+    with pytest.raises(ValueError):
+        shared_root(cluster)
