@@ -25,9 +25,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import CACHE_ENTRIES, WORD, rows, staged
+from .common import CACHE_ENTRIES, grams, rows, staged
 
 SYMBOLS = "#*$%&|<>"
+#: The white space between words, at which ``bytes.split()`` cuts.
+SPACE = "\x20\x09\x0a\x0b\x0c\x0d"
 #: Narrowest evidence on which a band is learned, and how far it reaches from the median in units of (median - low quantile).
 #: A quartile stays among the ordinary documents while fewer than a quarter of them are bad.
 LOW_QUANTILE, REACH, LEAST_DOCS = 0.25, 4.0, 50
@@ -49,13 +51,14 @@ def default_vocabularies() -> tuple[str, str]:
     return vocabularies.path("piece_bpe_32k.model"), vocabularies.path("byte_bpe_multi_50k.tiktoken")
 
 
-def repeat_words(words: list[str], n: int = 5) -> int:
+def repeat_words(words: list[bytes], n: int = 5) -> int:
     """Words inside n-word windows that occur twice or more, the first occurrence included."""
     if len(words) <= n:
         return 0
-    windows = list(zip(*(words[i:] for i in range(n))))
-    if len(set(windows)) == len(windows):
+    hashed = np.sort(grams(np.fromiter(map(hash, words), np.int64, len(words)).view(np.uint64), n))
+    if (hashed[1:] != hashed[:-1]).all():  # equal windows have equal hashes, so none repeats
         return 0
+    windows = list(zip(*(words[i:] for i in range(n))))
     seen, covered, end = Counter(windows), 0, 0
     for at, window in enumerate(windows):
         if seen[window] > 1:
@@ -64,13 +67,13 @@ def repeat_words(words: list[str], n: int = 5) -> int:
     return covered
 
 
-def base_counts(text: str | None) -> tuple[list[str], int, int, int, int]:
-    """words, word_chars, n_symbols, n_dup_lines, n_repeat_words of a text."""
+def base_counts(text: str | None) -> tuple[list[bytes], int, int, int, int]:
+    """words as UTF-8, word_chars, n_symbols, n_dup_lines, n_repeat_words of a text."""
     if not text:
         return [], 0, 0, 0, 0
-    words = WORD.findall(text)
-    lines = [line for line in text.split("\n") if WORD.search(line)]
-    return words, sum(map(len, words)), sum(map(text.count, SYMBOLS)), len(lines) - len(set(lines)), repeat_words(words)
+    words = text.encode("utf-8", "surrogatepass").split()
+    lines = [line for line in text.split("\n") if line.strip(SPACE)]
+    return words, len(text) - sum(map(text.count, SPACE)), sum(map(text.count, SYMBOLS)), len(lines) - len(set(lines)), repeat_words(words)
 
 
 _SCRIPTS = ((0x250, "latin"), (0x400, "greek"), (0x530, "cyrillic"), (0x600, "hebrew"), (0x900, "arabic"), (0x2E80, "other"), (0xA000, "han"), (0x110000, "other"))
@@ -85,13 +88,16 @@ def script(text: str) -> str:
 
 
 class _Pieces:
-    """word -> (token ids as little-endian 16-bit, tokens, fallback tokens, tokens of the second vocabulary)."""
+    """word as UTF-8 -> (token ids as little-endian 16-bit, tokens of the second vocabulary).
+
+    Two generations of at most CACHE_ENTRIES words and one document's: a full one becomes the older one, from which words in use
+    come back, so frequent words are not segmented again."""
 
     def __init__(self, model: str, ranks_file: str | None):
         import sentencepiece
 
         self.model = sentencepiece.SentencePieceProcessor(model_file=model)
-        self.is_byte = [self.model.is_byte(i) for i in range(self.model.get_piece_size())]
+        self.is_byte = np.array([self.model.is_byte(i) for i in range(self.model.get_piece_size())])
         self.second = None
         if ranks_file:
             from heatsplit import _tokenizer_assets as vocabularies
@@ -100,17 +106,29 @@ class _Pieces:
             with open(ranks_file, "rb") as f:
                 ranks = {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
             self.second = tiktoken.Encoding("second", pat_str=vocabularies.PATTERN, mergeable_ranks=ranks, special_tokens={})
-        self.known: dict[str, tuple[bytes, int, int, int]] = {}
-
-    def add(self, words: set[str]) -> None:
-        fresh = [w for w in words if w not in self.known]
-        if len(self.known) + len(fresh) > CACHE_ENTRIES:
-            self.known.clear()
-            fresh = list(words)
-        coded = self.model.encode([w.encode("utf-8", "replace").decode() for w in fresh], num_threads=1)
-        for w, ids in zip(fresh, coded):
-            second = len(self.second.encode_ordinary(" " + w)) if self.second else 0
-            self.known[w] = np.asarray(ids, "<u2").tobytes(), len(ids), sum(map(self.is_byte.__getitem__, ids)), second
+        self.known: dict[bytes, tuple[bytes, int]] = {}
+        self.older: dict[bytes, tuple[bytes, int]] = {}
+
+    def add(self, words: set[bytes]) -> None:
+        if len(self.known) > CACHE_ENTRIES:
+            self.known, self.older = {}, self.known
+        known, older, fresh = self.known, self.older, []
+        for w in words:
+            if w not in known:
+                if w in older:
+                    known[w] = older[w]
+                else:
+                    fresh.append(w)
+        if not fresh:
+            return
+        texts = [w.decode("utf-8", "replace") for w in fresh]
+        coded = self.model.encode(texts, num_threads=1)
+        ids, at = np.fromiter(chain.from_iterable(coded), "<u2").tobytes(), 0
+        second = self.second.encode_ordinary if self.second else lambda word: ()
+        for w, text, pieces in zip(fresh, texts, coded):
+            end = at + 2 * len(pieces)
+            known[w] = ids[at:end], len(second(" " + text))
+            at = end
 
 
 @functools.cache
@@ -129,12 +147,12 @@ def _measure(batches, model: str, ranks_file: str | None):
             if words:
                 pieces.add(set(words))
                 found = list(map(pieces.known.__getitem__, words))
-                ids, n, fallback, second = (list(x) for x in zip(*found))
-                counts = np.unique(np.frombuffer(b"".join(ids), "<u2"), return_counts=True)[1]
-                total = int(counts.sum())
-                share = counts / total
+                ids = np.sort(np.frombuffer(b"".join([x[0] for x in found]), "<u2"), kind="stable")
+                total, fallback, second = len(ids), int(np.count_nonzero(pieces.is_byte[ids])), sum([x[1] for x in found])
+                edges = np.flatnonzero(ids[1:] != ids[:-1]) + 1
+                share = np.diff(edges, prepend=0, append=total) / total
                 entropy = float(-(share * np.log2(share)).sum()) / math.log2(total) if total > 1 else 1.0
-                row += [total, sum(fallback), chars / total, sum(fallback) / total, entropy, chars / sum(second) if sum(second) else None]
+                row += [total, fallback, chars / total, fallback / total, entropy, chars / second if second else None]
             else:
                 row += [0, 0, None, None, None, None]
             out.append(row)

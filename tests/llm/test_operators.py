@@ -100,11 +100,33 @@ def test_fertility_counts_tokens_of_words():
 
     m = sentencepiece.SentencePieceProcessor(model_file=fertility.default_vocabularies()[0])
     p = fertility._Pieces(*fertility.default_vocabularies())
-    p.add({"hello", "日本語テキスト", "\U0001f9ff"})
-    for w, (ids, n, fallback, _) in p.known.items():
-        want = m.encode(w)
-        assert np.frombuffer(ids, "<u2").tolist() == want and n == len(want) and fallback == sum(map(m.is_byte, want))
-    assert p.known["\U0001f9ff"][2] > 0
+    words = ["hello", "日本語テキスト", "\U0001f9ff"]
+    p.add({w.encode() for w in words})
+    for w in words:
+        ids, second = p.known[w.encode()]
+        assert np.frombuffer(ids, "<u2").tolist() == m.encode(w) and second == len(p.second.encode_ordinary(" " + w))
+    assert p.is_byte[np.frombuffer(p.known["\U0001f9ff".encode()][0], "<u2")].any()
+    assert p.is_byte.tolist() == [m.is_byte(i) for i in range(m.get_piece_size())]
+
+
+def test_fertility_word_cache_keeps_words_in_use(monkeypatch):
+    monkeypatch.setattr(fertility, "CACHE_ENTRIES", 4)
+    p = fertility._Pieces(*fertility.default_vocabularies())
+    for i in range(30):
+        words = {b"often", *(f"once{i}x{j}".encode() for j in range(3))}
+        p.add(words)
+        assert words <= p.known.keys() and len(p.known) <= 4 + 4 and len(p.older) <= 4 + 4
+
+
+def test_repeated_windows_and_base_counts_of_odd_texts():
+    rng = random.Random(5)
+    for _ in range(200):
+        words = [rng.choice((b"a", b"b", b"c")) for _ in range(rng.randrange(40))]
+        at = [tuple(words[i : i + 5]) for i in range(len(words) - 4)]
+        assert fertility.repeat_words(words) == len({i + j for i, w in enumerate(at) if at.count(w) > 1 for j in range(5)})
+    text = "a\u00a0b\x1cc \x0bd\x85e\r\n \t\n#x\n \t\n#x\f\n#x"
+    words = [w.encode() for w in ("a\u00a0b\x1cc", "d\x85e", "#x", "#x", "#x")]
+    assert fertility.base_counts(text) == (words, 5 + 3 + 3 * 2, 3, 1, 0)  # lines without a word and "#x\f" are no copies
 
 
 def test_rejects_words_without_merges(spark):
