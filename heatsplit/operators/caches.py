@@ -13,6 +13,9 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import staged
+from .clock import with_sequence
+
 
 class Lru:
     """Evicts the record whose last access is oldest (``newest``: MRU evicts the youngest)."""
@@ -191,15 +194,31 @@ def lru_stack_distance(raw: DataFrame) -> DataFrame:
     """seq, record_id, distance: distinct records since the record's last access, itself included; null at a first access.  An
     LRU cache of K hits if distance <= K, so one pass serves all sizes.
 
-    Of the accesses in between, those count that are their record's last before this one: a self join on (previous, next)
-    intervals.  Exact and relational, for logs of modest size; ``stack_distance_sharded`` is for long ones."""
-    w = Window.partitionBy("record_id").orderBy("seq")
-    linked = raw.select("seq", "record_id").withColumn("prev", F.lag("seq").over(w)).withColumn("next", F.lead("seq").over(w))
-    x, y = linked.alias("x"), linked.select(F.col("seq").alias("ys"), F.col("next").alias("yn")).alias("y")
-    between = (F.col("ys") > F.col("prev")) & (F.col("ys") < F.col("seq")) & (F.col("yn").isNull() | (F.col("yn") >= F.col("seq")))
-    found = x.where("prev IS NOT NULL").join(y, between, "left").groupBy("seq", "record_id").agg((F.count("ys") + 1).alias("distance"))
-    first = linked.where("prev IS NULL").select("seq", "record_id", F.lit(None).cast("long").alias("distance"))
-    return found.unionByName(first)
+    Exact and relational, in n log n rows.  Of the accesses between a record's last two, those whose own previous one lies in
+    between too are repeats.  Such a pair of nested links differs first in one binary digit of its later ends: for every digit,
+    links that agree above it are sorted by their earlier ends, and each link with a 1 counts those with a 0 before it.  Sorted
+    ranges are counted in parallel; what a group of links counts in the ranges before is one number per range."""
+    placed = with_sequence(raw.select(F.col("seq").alias("at"), "record_id"), ["at"])
+    links = staged(placed.withColumn("prev", F.lag("seq").over(Window.partitionBy("record_id").orderBy("seq"))), "links")
+    digits = max(1, links.count().bit_length())
+    key = ["digit", "above", F.desc("prev")]
+    levels = links.where("prev IS NOT NULL").select("seq", "prev", F.explode(F.sequence(F.lit(0), F.lit(digits - 1))).alias("digit")).select(
+        "seq", "prev", "digit", F.expr("shiftright(seq, digit + 1)").alias("above"), (F.expr("shiftright(seq, digit)") % 2 == 0).alias("zero"))
+    parts = int(raw.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    ranged = staged(levels.repartitionByRange(parts, *key).sortWithinPartitions(*key).withColumn("part", F.spark_partition_id()), "levels")
+    ends = ranged.groupBy("part", "digit", "above").agg(F.count_if("zero").alias("n")).groupBy("part").agg(
+        F.min(F.struct("digit", "above")).alias("first"), F.max(F.struct("digit", "above", "n")).alias("last"))
+    carried, group, total = [F.lit(-1), F.struct(F.lit(0).alias("digit"), F.lit(0).cast("long").alias("above"), F.lit(0).cast("long").alias("n"))], None, 0
+    for r in sorted(ends.collect(), key=lambda r: r["part"]):
+        if total and group == tuple(r["first"]):
+            carried += [F.lit(r["part"]), F.struct(F.lit(group[0]).alias("digit"), F.lit(group[1]).cast("long").alias("above"), F.lit(total).cast("long").alias("n"))]
+        digit, above, n = r["last"]
+        group, total = (digit, above), n + (total if group == (digit, above) else 0)
+    before = F.try_element_at(F.create_map(*carried), F.col("part"))
+    inside = F.sum(F.col("zero").cast("long")).over(Window.partitionBy("part", "digit", "above").orderBy(F.desc("prev")))
+    earlier = F.when((before["digit"] == F.col("digit")) & (before["above"] == F.col("above")), before["n"]).otherwise(0)
+    nested = ranged.withColumn("nested", inside + earlier).where("NOT zero").groupBy("seq").agg(F.sum("nested").alias("nested"))
+    return links.join(nested, "seq", "left").select(F.col("at").alias("seq"), "record_id", (F.col("seq") - F.col("prev") - F.coalesce("nested", F.lit(0))).alias("distance"))
 
 
 def _distances(seqs, records):

@@ -5,6 +5,7 @@ from __future__ import annotations
 import time
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..session import staged
 from . import backward, forward, hitrate, parallel_backward, parallel_forward
@@ -60,19 +61,34 @@ def depth_sweep(log: DataFrame, settings: dict[str, int], a: float) -> DataFrame
     return log.sparkSession.createDataFrame(rows, "setting string, k long, rounds int, slices_read long, slices long, rows_read long, entries long, overlap long, early boolean")
 
 
+def classifiers(log: DataFrame, k: int, a: float, n: int) -> dict:
+    """All five classifiers, ready to run on a log."""
+    return {
+        "forward": lambda: forward.classify(log, k, a),
+        "forward_by_record": lambda: parallel_forward.by_record(log, k, a, n),
+        "forward_by_slices": lambda: parallel_forward.by_slices(log, k, a, n),
+        "backward": lambda: backward.classify(log, k, a),
+        "backward_parallel": lambda: parallel_backward.classify(log, k, a, n),
+    }
+
+
+def hot_sets(log: DataFrame, setting: float, k: int, a: float, n: int) -> DataFrame:
+    """setting, method, k, records, id_sum: size and a sum over the ids of the hot set that each classifier finds."""
+    out = None
+    for name, run in classifiers(log, k, a, n).items():
+        ids = F.col("record_id") * (F.col("record_id") % 1009 + 1)
+        one = run().hot.agg(F.count("*").alias("records"), F.sum(ids).alias("id_sum"))
+        one = one.select(F.lit(float(setting)).alias("setting"), F.lit(name).alias("method"), F.lit(k).cast("long").alias("k"), "records", "id_sum")
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
 def timed(log: DataFrame, ks: list[int], a: float, n: int) -> DataFrame:
     """method, k, seconds, rows_read, entries: the log is stored first, each classifier runs to the end of its result."""
     log, rows = staged(log, "timed"), []
     total = log.count()
     for k in ks:
-        forms = {
-            "forward": lambda k=k: forward.classify(log, k, a),
-            "forward_by_record": lambda k=k: parallel_forward.by_record(log, k, a, n),
-            "forward_by_slices": lambda k=k: parallel_forward.by_slices(log, k, a, n),
-            "backward": lambda k=k: backward.classify(log, k, a),
-            "backward_parallel": lambda k=k: parallel_backward.classify(log, k, a, n),
-        }
-        for name, run in forms.items():
+        for name, run in classifiers(log, k, a, n).items():
             began = time.time()
             c = run()
             c.hot.write.format("noop").mode("overwrite").save()

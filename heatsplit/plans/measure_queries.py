@@ -448,6 +448,38 @@ def slice_size_sweep_nonuniform(spark, d):
     return _slice_sizes(spark, d, "nonuniform")
 
 
+SET_SHARES, METHODS = (0.001, 0.2, 0.8), ("forward", "forward_by_record", "forward_by_slices", "backward", "backward_parallel")
+
+
+def _sets_sql(setting: str, k: str, ranked: str) -> str:
+    """The rows of all methods, which must find one and the same set."""
+    methods = ", ".join(f"('{m}')" for m in METHODS)
+    return f"SELECT * FROM (SELECT CAST({setting} AS DOUBLE) AS setting, method FROM (VALUES {methods}) m(method)), (SELECT {k} AS k, count(*) AS records, CAST(sum(record_id * (record_id % 1009 + 1)) AS BIGINT) AS id_sum FROM {ranked} WHERE rank <= {k})"
+
+
+_ALL = "ranked AS (SELECT record_id, row_number() OVER (ORDER BY round(heat, 12) DESC, record_id) AS rank FROM heat)"
+
+
+@query(S.with_(S.NONUNIFORM_LOG, S.heat(), _ALL) + " UNION ALL ".join(_sets_sql(s, f"(SELECT greatest(1, CAST(floor({S.N_CUSTOMER} * {s}::DOUBLE) AS BIGINT)))", "ranked") for s in SET_SHARES))
+def hot_size_sets_nonuniform(spark, d):
+    """Every method's hot set at .1, 20 and 80 % of the records, less skewed log: all are the same."""
+    log, n = _workloads(spark, d)["nonuniform"]
+    found = [footprint.hot_sets(log, s, max(1, int(n * s)), A, 8) for s in SET_SHARES]
+    return found[0].unionAll(found[1]).unionAll(found[2])
+
+
+_SET_SLICES = {0.001: f"greatest(1, {S.N_PART} // 1000)", 1: S.N_PART, 5: f"(5 * {S.N_PART})"}
+
+
+@query(S.with_(S.zipf(), *(f"{S.log(size, 'z', f'log{i}')}, {S.heat(log_name=f'log{i}', name=f'heat{i}')}, {S.hot(S.K_PART, f'heat{i}', f'hot{i}')}" for i, size in enumerate(_SET_SLICES.values())))
+       + " UNION ALL ".join(_sets_sql(s, S.K_PART, f"hot{i}") for i, s in enumerate(_SET_SLICES)))
+def slice_size_sets(spark, d):
+    """Every method's hot set at slices of .1, 100 and 500 % of the number of records, skewed log: all are the same."""
+    n = sizes(spark, d)[0]
+    found = [footprint.hot_sets(_workloads(spark, d, max(1, size))["skewed"][0], s, n // 10, A, 8) for s, size in ((0.001, n // 1000), (1, n), (5, 5 * n))]
+    return found[0].unionAll(found[1]).unionAll(found[2])
+
+
 def _experiment(raw: DataFrame, n: int, size: int, rates=(1.0, 0.1)) -> DataFrame:
     """method, rate, k, perfect, hit_rate, loss: smoothing (by decay), LRU-2, ARC and LRU against the perfect classifier at
     several hot sizes, with the whole log and with a tenth of it.  Smoothing is scored by its final set, caches online."""

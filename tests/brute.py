@@ -68,3 +68,43 @@ def lru_k_hits(accesses, capacity, k):
             held.add(r)
         times.setdefault(r, []).append(now)
     return hits
+
+
+def arc_hits(accesses, c):
+    """Adaptive replacement with four plain lists, oldest first, by its published cases."""
+    t1, t2, b1, b2, p, hits = [], [], [], [], 0.0, 0
+
+    def demote(from_b2):
+        if t1 and (len(t1) > p or (from_b2 and len(t1) == p)) or not t2:
+            b1.append(t1.pop(0))
+        else:
+            b2.append(t2.pop(0))
+
+    for x in accesses:
+        if x in t1 + t2:
+            hits += 1
+            (t1 if x in t1 else t2).remove(x)
+            t2.append(x)
+        elif x in b1:
+            p = min(c, p + max(1, len(b2) / len(b1)))
+            demote(False)
+            b1.remove(x)
+            t2.append(x)
+        elif x in b2:
+            p = max(0, p - max(1, len(b1) / len(b2)))
+            demote(True)
+            b2.remove(x)
+            t2.append(x)
+        else:
+            if len(t1) + len(b1) == c:
+                if len(t1) < c:
+                    b1.pop(0)
+                    demote(False)
+                else:
+                    t1.pop(0)
+            elif len(t1) + len(t2) + len(b1) + len(b2) >= c:
+                if len(t1) + len(t2) + len(b1) + len(b2) == 2 * c:
+                    b2.pop(0)
+                demote(False)
+            t1.append(x)
+    return hits

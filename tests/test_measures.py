@@ -49,6 +49,34 @@ def test_simulation_in_spark_equals_local(spark):
     assert {r["record_id"] for r in caches.residents(raw, "lru", 5).collect()} == caches.run("lru", 5, range(500), t)[2]
 
 
+def test_stack_distances_in_levels(spark):
+    for seed, n, records in ((1, 700, 40), (2, 300, 3), (3, 64, 64)):
+        t = trace(n, records, seed)
+        raw = spark.createDataFrame([(3 * i + 5, r) for i, r in enumerate(t)], "seq long, record_id long")  # a log with gaps
+        got = {r["seq"]: r["distance"] for r in caches.lru_stack_distance(raw).collect()}
+        assert got == {3 * i + 5: d for i, d in enumerate(caches._distances(range(n), t))}
+    assert caches.lru_stack_distance(raw.limit(0)).count() == 0
+
+
+@pytest.mark.parametrize("capacity", [1, 5, 30])
+def test_arc_against_lists(capacity):
+    for seed in range(4):
+        t = trace(1500, 60, seed)
+        assert caches.run("arc", capacity, range(len(t)), t)[1] == brute.arc_hits(t, capacity)
+
+
+def test_mru_against_a_list():
+    t, held, hits = trace(), [], 0
+    for r in t:
+        hits += r in held
+        if r in held:
+            held.remove(r)
+        elif len(held) == 5:
+            held.pop()
+        held.append(r)
+    assert caches.run("mru", 5, range(len(t)), t)[1] == hits
+
+
 def test_standard_errors(spark):
     a = 0.05
     rng = random.Random(1)
