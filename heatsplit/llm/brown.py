@@ -8,6 +8,10 @@ classes by the counts of its neighbours' classes, in one pass over all texts;
 only rarer words keep the class of their ending.  Class bigrams are counted
 again with the final classes.  A text's score is the sum of log10 P(class | class before) + log10 P(word | class).
 
+Texts are cut into words and hashed once: a staged table holds chunks of
+documents as codes of the chunk's distinct words, and every pass reads that.  A
+chunk is closed after the 128 documents that bring it to CHUNK tokens.
+
 Counts cover all training texts.  The model that is broadcast has class tables,
 a hash and a class for each word of LEAST_COUNT occurrences, and the counts of
 the FREQUENT most frequent words; the counts of all other words meet the
@@ -24,6 +28,7 @@ from __future__ import annotations
 import functools
 import math
 from array import array
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -42,6 +47,10 @@ HALF, TRANSITION_WEIGHT = 0.5, 5.0
 #: Hash that stands for the end of a text.
 END = xxhash.xxh3_64_intdigest(b"\x00end of text")
 HELD = 2_000_000
+#: Tokens of a chunk, and words whose gains are computed together.
+CHUNK, TOGETHER = 1 << 15, 256
+#: Chunks are large values, so the writer looks at sizes after each one, and a reader holds 8 MB of them.
+LARGE_VALUES = {"parquet.page.size.row.check.min": "1", "parquet.block.size": str(8 << 20), "parquet.enable.dictionary": "false"}
 
 
 def ending(word: bytes) -> int:
@@ -50,10 +59,17 @@ def ending(word: bytes) -> int:
 
 
 class Words(dict):
-    """word (UTF-8) -> place in ``hashes`` and ``endings``; place 0 is the end.  Emptied by ``room`` between flushes."""
+    """word (UTF-8) -> place in ``hashes`` and ``endings``; place 0 is the end, which the
+    empty word stands for."""
 
     def __init__(self):
         super().__init__()
+        self.empty()
+
+    def empty(self) -> None:
+        """No place given before holds any longer."""
+        self.clear()
+        self[b""] = 0
         self.hashes, self.endings = array("Q", [END]), array("H", [0])
 
     def __missing__(self, word: bytes) -> int:
@@ -62,20 +78,14 @@ class Words(dict):
         self.endings.append(ending(word))
         return at
 
-    def room(self) -> bool:
-        """Whether it was emptied, so that places given before hold no longer."""
-        if full := len(self.hashes) > CACHE_ENTRIES:
-            self.clear()
-            self.hashes, self.endings = array("Q", [END]), array("H", [0])
-        return full
-
-    def since(self, place: int) -> tuple[np.ndarray, np.ndarray]:
-        """Hashes and endings of the words from a place on."""
-        return np.array(self.hashes[place:], np.uint64), np.array(self.endings[place:], np.int64)
-
-    def tokens(self, text: bytes | None) -> np.ndarray:
-        words = text.lower().split() if text else []
-        return np.fromiter(map(self.__getitem__, words), np.int64, len(words)) if words else np.empty(0, np.int64)
+    def tokens(self, texts: list[bytes | None]) -> tuple[np.ndarray, np.ndarray]:
+        """Places of the words of all texts, an end after each text, and how many each text has."""
+        found = []
+        for t in texts:
+            cut = t.lower().split() if t else []
+            cut.append(b"")
+            found.append(np.fromiter(map(self.__getitem__, cut), np.int64, len(cut)))
+        return np.concatenate(found), np.fromiter(map(len, found), np.int64, len(found))
 
 
 @functools.cache
@@ -84,45 +94,88 @@ def known_words() -> Words:
     return Words()
 
 
-class Column:
-    """An array with a value for each place, made as words come."""
+ENCODED = "row binary, doc_id binary, known_id binary, sizes binary, trained long, hashes binary, endings binary, codes binary"
 
-    def __init__(self):
-        self.data = np.empty(0)
 
-    def extend(self, new: np.ndarray) -> None:
-        self.data = new if not len(self.data) else np.concatenate([self.data, new])
+def _chunk(words: Words, held: list[tuple]) -> pa.RecordBatch:
+    """One row of ENCODED.  Training documents come first and have ``trained`` tokens; distinct words are sorted by hash."""
+    row, doc, known, train, places, sizes = map(np.concatenate, zip(*held))
+    of_train = np.repeat(train, sizes)
+    order = np.argsort(~train, kind="stable")
+    places = np.concatenate([places[of_train], places[~of_train]])
+    used = np.zeros(len(words.hashes), bool)
+    used[places] = True
+    used = np.flatnonzero(used)
+    hashes = np.array(words.hashes, np.uint64)[used]
+    by_hash = np.argsort(hashes)
+    used, hashes = used[by_hash], hashes[by_hash]
+    code = np.zeros(len(words.hashes), np.uint32)
+    code[used] = np.arange(len(used))
+    codes = code[places].astype(np.uint16 if len(used) <= 1 << 16 else np.uint32)
+    blobs = (row[order], doc[order], known[order], sizes[order], int(of_train.sum()), hashes, np.array(words.endings, np.uint16)[used], codes)
+    return pa.RecordBatch.from_arrays([pa.array([b if isinstance(b, int) else b.tobytes()]) for b in blobs], [x.split()[0] for x in ENCODED.split(", ")])
 
 
-def _count(batches):
+def _encode(batches):
     words, held, size = known_words(), [], 0
-    words.room()
+    for batch in rows(batches, 128):
+        places, sizes = words.tokens(byte_texts(batch, 2))
+        doc = batch.column(1)
+        flat = lambda column, kind: column.to_numpy(zero_copy_only=False).astype(kind)
+        held.append((flat(batch.column(0), np.int64), flat(doc.fill_null(0), np.int64), flat(doc.is_valid(), bool), flat(batch.column(3), bool), places, sizes))
+        size += len(places)
+        if size > CHUNK or len(words.hashes) > CACHE_ENTRIES:
+            yield _chunk(words, held)
+            held, size = [], 0
+        if len(words.hashes) > CACHE_ENTRIES:
+            words.empty()
+    if held:
+        yield _chunk(words, held)
+
+
+def encoded(docs: DataFrame) -> DataFrame:
+    """(doc_id, text, train) as chunks of word codes, staged."""
+    numbered = docs.select(F.monotonically_increasing_id().alias("row"), "doc_id", "text", "train")
+    return staged(numbered.mapInArrow(_encode, ENCODED), "encoded", **LARGE_VALUES)
+
+
+WORDS = ("trained", "hashes", "endings", "codes")
+
+
+def chunks(batches) -> Iterator[tuple]:
+    """trained, hashes, endings and codes of each chunk, then its other columns as arrays."""
+    for batch in batches:
+        at = [batch.schema.get_field_index(x) for x in (*WORDS, "row", "doc_id", "known_id", "sizes")]
+        for i in range(batch.num_rows):
+            trained, hashes, endings, *blobs = (batch.column(c)[i].as_py() if c >= 0 else b"" for c in at)
+            hashes, endings = np.frombuffer(hashes, np.uint64), np.frombuffer(endings, np.uint16).astype(np.int64)
+            kinds = (np.uint16 if len(hashes) <= 1 << 16 else np.uint32, np.int64, np.int64, bool, np.int64)
+            yield trained, hashes, endings, *(np.frombuffer(b, k) for b, k in zip(blobs, kinds))
+
+
+def _count(batches):
+    held, size = [], 0
 
     def counted():
-        total = np.zeros(len(words.hashes), np.int64)
-        for x in held:
-            total += np.bincount(x, minlength=len(total))
-            total[0] += 1
-        used = np.flatnonzero(total)
-        hashes, endings = words.since(0)
-        return pa.RecordBatch.from_arrays([pa.array(hashes[used].view(np.int64)), pa.array(endings[used]), pa.array(total[used])], ["h", "ending", "n"])
-
-    for batch in rows(batches):
-        found = [words.tokens(t) for t in byte_texts(batch, 1)]
-        # one entry for all of a batch's tokens; ends are counted apart
-        held.append(np.concatenate([np.empty(0, np.int64), *found, np.zeros(len(found) - 1, np.int64)]) if found else np.empty(0, np.int64))
-        size += len(held[-1])
-        if size > HELD or len(words.hashes) > CACHE_ENTRIES:
+        hashes, endings, n = map(np.concatenate, zip(*held))
+        hashes, first, at = np.unique(hashes, return_index=True, return_inverse=True)
+        return pa.RecordBatch.from_arrays([pa.array(hashes.view(np.int64)), pa.array(endings[first]), pa.array(np.bincount(at, n).astype(np.int64))], ["h", "ending", "n"])
+
+    for trained, hashes, endings, codes, *_ in chunks(batches):
+        n = np.bincount(codes[:trained], minlength=len(hashes))
+        used = np.flatnonzero(n)
+        held.append((hashes[used], endings[used], n[used]))
+        size += len(used)
+        if size > HELD // 4:
             yield counted()
             held, size = [], 0
-            words.room()
     if held:
         yield counted()
 
 
-def word_counts(docs: DataFrame) -> DataFrame:
-    """h, ending, c: the counts of all words (and of ends) of (doc_id, text)."""
-    return docs.mapInArrow(_count, "h long, ending long, n long").groupBy("h").agg(F.first("ending").alias("ending"), F.sum("n").alias("c"))
+def word_counts(texts: DataFrame) -> DataFrame:
+    """h, ending, c: the counts of all words (and of ends) of the training texts of ``encoded``."""
+    return texts.select(*WORDS).mapInArrow(_count, "h long, ending long, n long").groupBy("h").agg(F.first("ending").alias("ending"), F.sum("n").alias("c"))
 
 
 class Units:
@@ -140,16 +193,11 @@ class Units:
 
 def _pairs(batches, units: Units, label: np.ndarray, size: int, parts: int):
     """Counts of neighbouring labels of units, dealt to buckets by the first label."""
-    words, total, unit = known_words(), np.zeros(size * size, np.uint32), Column()
-    words.room()
-    for batch in rows(batches):
-        places = [np.concatenate([words.tokens(t), [0]]) for t in byte_texts(batch, 1)]
-        unit.extend(label[units.of(*words.since(len(unit.data)))])
-        u = unit.data[np.concatenate(places)] if places else np.empty(0, np.int64)
+    total = np.zeros(size * size, np.uint32)
+    for trained, hashes, endings, codes, *_ in chunks(batches):
+        u = label[units.of(hashes, endings)][codes[:trained]]
         # an end comes before each text's first word, and texts follow one another
-        np.add.at(total, np.concatenate([[0], u[:-1]]) * size + u if len(u) else u, 1)
-        if words.room():
-            unit = Column()
+        np.add.at(total, np.concatenate([label[:1], u[:-1]]) * size + u if len(u) else u, 1)
     used = np.flatnonzero(total)
     yield from dealt(used // size % parts, used.astype(np.uint64), total[used].astype(np.uint64))
 
@@ -160,10 +208,10 @@ def _pair_sums(batches):
         yield from dealt(np.full(len(code), bucket), code, np.bincount(at, n).astype(np.uint64))
 
 
-def _counted_pairs(docs: DataFrame, units: Units, label: np.ndarray, size: int, parts: int) -> np.ndarray:
+def _counted_pairs(texts: DataFrame, units: Units, label: np.ndarray, size: int, parts: int) -> np.ndarray:
     """[a, b]: how often label b follows label a."""
-    sent = docs.sparkSession.sparkContext.broadcast((units, label))
-    found = by_bucket(docs.mapInArrow(lambda b: _pairs(b, *sent.value, size, parts), BLOBS), parts).mapInArrow(_pair_sums, BLOBS)
+    sent = texts.sparkSession.sparkContext.broadcast((units, label))
+    found = by_bucket(texts.select(*WORDS).mapInArrow(lambda b: _pairs(b, *sent.value, size, parts), BLOBS), parts).mapInArrow(_pair_sums, BLOBS)
     pairs = np.zeros(size * size)
     for code, times in to_driver(found):  # at most size ** 2 numbers
         pairs[code.astype(np.int64)] = times
@@ -188,58 +236,82 @@ def gains(table: np.ndarray, out: np.ndarray, into: np.ndarray, ww: float) -> np
 
 def _neighbours(batches, units: Units, label: np.ndarray, placed: np.ndarray, size: int, parts: int):
     """Counts of (placed word, class after it), (placed word, class before it) and (placed word, itself), dealt by word."""
-    words, cls, place, per = known_words(), Column(), Column(), 2 * size + 1
-    held, many = [], 0
-    words.room()
+    per, held, many = 2 * size + 1, [], 0
 
     def summed():
         code, times = np.unique(np.concatenate(held), return_counts=True)
         yield from dealt(code // per % parts, code.astype(np.uint64), times.astype(np.uint64))
 
-    for batch in rows(batches):
-        places = [np.concatenate([words.tokens(t), [0]]) for t in byte_texts(batch, 1)]
-        new, endings = words.since(len(cls.data))
-        cls.extend(label[units.of(new, endings)])
-        at = np.minimum(np.searchsorted(placed, new), len(placed) - 1)
-        place.extend(np.where(placed[at] == new, at, -1))
-        if places:
-            p = np.concatenate([[0], *places])
-            c, w = cls.data[p], place.data[p]
-            first, second = w[:-1] >= 0, w[1:] >= 0
-            held += [w[:-1][first] * per + c[1:][first], w[1:][second] * per + size + c[:-1][second], w[1:][second & (w[:-1] == w[1:])] * per + 2 * size]
-            many += sum(map(len, held[-3:]))
+    for trained, hashes, endings, codes, *_ in chunks(batches):
+        at = np.minimum(np.searchsorted(placed, hashes), len(placed) - 1)
+        p = codes[:trained]
+        c = np.concatenate([label[:1], label[units.of(hashes, endings)][p]])
+        w = np.concatenate([[-1], np.where(placed[at] == hashes, at, -1)[p]])
+        first, second = w[:-1] >= 0, w[1:] >= 0
+        held += [w[:-1][first] * per + c[1:][first], w[1:][second] * per + size + c[:-1][second], w[1:][second & (w[:-1] == w[1:])] * per + 2 * size]
+        many += sum(map(len, held[-3:]))
         if many > HELD:
             yield from summed()
             held, many = [], 0
-        if words.room():
-            cls, place = Column(), Column()
     if held:
         yield from summed()
 
 
+def _grown(table: np.ndarray, logs: np.ndarray, counts: np.ndarray, across: np.ndarray, ww: np.ndarray, old: np.ndarray) -> np.ndarray:
+    """The part of ``gains`` by cells of ``table`` of a class and a neighbour's class, for many words; only neighbours' classes that a
+    word has count.  ``logs`` is _log of the table; each word is first taken out of the table's row and column of its class."""
+    table, logs = np.ascontiguousarray(table.T), np.ascontiguousarray(logs.T)
+    word, neighbour = np.nonzero(counts)
+    times, home, k = counts[word, neighbour], old[word], np.arange(len(word))
+    cells, before = table[neighbour], logs[neighbour]
+    cells[k, home] -= times
+    same = np.flatnonzero(neighbour == home)
+    cells[same] -= across[word[same]]
+    cells[same, home[same]] -= ww[word[same]]
+    np.maximum(cells, 0, out=cells)
+    before[k, home], before[same] = _log(cells[k, home]), _log(cells[same])
+    gain, starts = np.zeros(counts.shape), np.flatnonzero(np.diff(word, prepend=-1))
+    if len(starts):
+        gain[word[starts]] = np.add.reduceat(_log(cells + times[:, None]) - before, starts, axis=0)
+    return gain
+
+
+def best_classes(table: np.ndarray, logs: np.ndarray, lines: np.ndarray, old: np.ndarray) -> np.ndarray:
+    """For words with counts ``lines`` (classes after, classes before, itself) in classes ``old`` of ``table``: the class that gains
+    most once the word is taken out, the present one where none gains more.  The sums of ``gains``, without the cells that don't change."""
+    size, every = len(table), np.arange(len(old))
+    out, into, ww = lines[:, :size].copy(), lines[:, size:-1].copy(), lines[:, -1]
+    out[every, old] -= ww
+    into[every, old] -= ww
+    gain = _grown(table, logs, out, into, ww, old) + _grown(table.T, logs.T, into, out, ww, old)
+    both, after, before = ww[:, None], out.sum(1)[:, None], into.sum(1)[:, None]
+    diagonal, rows_, cols = np.tile(table.diagonal(), (len(old), 1)), table.sum(1) - into, table.sum(0) - out
+    diagonal[every, old] -= out[every, old] + into[every, old] + ww
+    rows_[every, old] -= after[:, 0] + ww
+    cols[every, old] -= before[:, 0] + ww
+    alone, joined = _log(diagonal), _log(diagonal + out + into + both)
+    gain += joined + alone - _log(diagonal + out) - _log(diagonal + into)
+    gain -= _log(rows_ + after + both) - _log(rows_) + _log(cols + before + both) - _log(cols)
+    gain[:, 0] = -np.inf
+    best = np.argmax(gain, 1)
+    return np.where(gain[every, best] > gain[every, old] + 1e-9, best, old)
+
+
 def _placed(batches, table: np.ndarray, home: np.ndarray):
     """(placed word, its class): the class that gains most, its present one where none gains more."""
-    size = len(table)
-    per = 2 * size + 1
+    per, logs = 2 * len(table) + 1, _log(table)
     for bucket, (code, n) in gathered(batches):
         code, at = np.unique(code.astype(np.int64), return_inverse=True)
         n, word = np.bincount(at, n), code // per
         starts = np.flatnonzero(np.diff(word, prepend=-1))
-        chosen = []
-        for a, b in zip(starts.tolist(), [*starts[1:].tolist(), len(code)]):
-            line = np.zeros(per)
-            line[code[a:b] % per] = n[a:b]
-            out, into, ww, old = line[:size], line[size:-1], line[-1], home[word[a]]
-            out[old] -= ww
-            into[old] -= ww
-            rest = table.copy()
-            rest[old, :] -= out
-            rest[:, old] -= into
-            rest[old, old] -= ww
-            gain = gains(np.maximum(rest, 0), out, into, ww)
-            best = int(np.argmax(gain))
-            chosen.append(best if gain[best] > gain[old] + 1e-9 else old)
-        yield from dealt(np.full(len(starts), bucket), word[starts].astype(np.uint64), np.array(chosen, np.uint64))
+        of, chosen = np.cumsum(np.diff(word, prepend=-1) > 0) - 1, []
+        for a in range(0, len(starts), TOGETHER):
+            some = word[starts[a : a + TOGETHER]]
+            cut = slice(starts[a], starts[a + TOGETHER] if a + TOGETHER < len(starts) else len(code))
+            lines = np.zeros((len(some), per))
+            lines[of[cut] - a, code[cut] % per] = n[cut]
+            chosen.append(best_classes(table, logs, lines, home[some]))
+        yield from dealt(np.full(len(starts), bucket), word[starts].astype(np.uint64), np.concatenate(chosen).astype(np.uint64))
 
 
 def exchange(pairs: np.ndarray, classes: int, sweeps: int) -> np.ndarray:
@@ -321,10 +393,15 @@ def _most_frequent(counts: DataFrame, most: int):
     return found.select("h", "ending", "c").toPandas().sort_values(["c", "h"], ascending=[False, True])
 
 
-def train(docs: DataFrame, own: int = OWN, classes: int = CLASSES, sweeps: int = SWEEPS, frequent: int = FREQUENT, least: int = LEAST_COUNT) -> tuple[Model, DataFrame]:
+def train(docs: DataFrame, **options) -> tuple[Model, DataFrame]:
     """The model of (doc_id, text), and the counts of all its words."""
-    spark = docs.sparkSession
-    counts = staged(word_counts(docs), "word-counts")
+    return train_encoded(encoded(docs.select("doc_id", "text", F.lit(True).alias("train"))), **options)
+
+
+def train_encoded(texts: DataFrame, own: int = OWN, classes: int = CLASSES, sweeps: int = SWEEPS, frequent: int = FREQUENT, least: int = LEAST_COUNT) -> tuple[Model, DataFrame]:
+    """The same from the training documents of ``encoded``."""
+    spark = texts.sparkSession
+    counts = staged(word_counts(texts), "word-counts")
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     top = _most_frequent(counts, frequent)
     hashes, n = top["h"].to_numpy(np.int64).view(np.uint64), top["c"].to_numpy(np.int64)
@@ -332,7 +409,7 @@ def train(docs: DataFrame, own: int = OWN, classes: int = CLASSES, sweeps: int =
     owned, endings = hashes[words][:own], top["ending"].to_numpy(np.int64)[words][:own]
     units = Units(owned)
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    pairs = _counted_pairs(docs, units, np.arange(units.size), units.size, parts)
+    pairs = _counted_pairs(texts, units, np.arange(units.size), units.size, parts)
     label = exchange(pairs, classes, sweeps)
     one = np.zeros((units.size, classes))
     one[np.arange(units.size), label] = 1
@@ -348,7 +425,7 @@ def train(docs: DataFrame, own: int = OWN, classes: int = CLASSES, sweeps: int =
         home = label[units.of(placed, of)]
         sent = spark.sparkContext.broadcast((units, label, placed))
         model_sent = spark.sparkContext.broadcast((transitions, home))
-        found = by_bucket(docs.mapInArrow(lambda b: _neighbours(b, *sent.value, classes, parts), BLOBS), parts).mapInArrow(lambda b: _placed(b, *model_sent.value), BLOBS)
+        found = by_bucket(texts.select(*WORDS).mapInArrow(lambda b: _neighbours(b, *sent.value, classes, parts), BLOBS), parts).mapInArrow(lambda b: _placed(b, *model_sent.value), BLOBS)
         chosen = home.copy()
         for word, cls in to_driver(found):  # one number for each placed word
             chosen[word.astype(np.int64)] = cls
@@ -356,7 +433,7 @@ def train(docs: DataFrame, own: int = OWN, classes: int = CLASSES, sweeps: int =
         every = np.concatenate([units.own, placed])
         label = np.concatenate([label[:1], np.concatenate([label[1:k], chosen])[np.argsort(every)], label[k:]])
         units, endings = Units(every), np.concatenate([endings, of])
-        transitions = _counted_pairs(docs, units, label, classes, parts)
+        transitions = _counted_pairs(texts, units, label, classes, parts)
     # words by unit: the end and the words above are one each, endings hold the rest
     rest = counts.where(is_word).groupBy("ending").agg(F.count("*").alias("v")).toPandas()
     unit_words = np.ones(units.size)
@@ -372,43 +449,30 @@ SCORED = "row long, doc_id long, k long, times long, n_tokens long, known long,
 
 def _score(batches, sent):
     model: Model = sent.value
-    words, none = known_words(), np.empty(0, np.int64)
-    words.room()
-    every = [Column() for _ in range(4)]
-    for batch in rows(batches):
-        places = [np.concatenate([words.tokens(t), [0]]) for t in byte_texts(batch, 2)]
-        new, endings = words.since(len(every[0].data))
-        found = model.counts(new)
-        of = model.label[model.units.of(new, endings)]
-        for column, x in zip(every, (found, of, np.where(found >= 0, np.log10(np.maximum(found, 0) + HALF), 0.0), model.emission_base[of])):
-            column.extend(x)
-        count, cls, first, emission = (c.data for c in every)
-        cols = [[], [], [], [], [], [], [], []]
-        for row, doc, p in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), places):
-            c, s = cls[p], float(first[p].sum())
-            more = float(emission[p].sum() + model.transition[np.concatenate([[model.label[0]], c[:-1]]), c].sum())
-            known = count[p] >= 0
-            line = (row, doc, row, 0, len(p), int(known.sum()), s, more)
-            for col, x in zip(cols, line):
-                col.append(np.array([-1 if x is None else x]) if col is not cols[1] else [doc])
-            rare, times = np.unique(p[~known], return_counts=True) if not known.all() else (none, none)
-            if len(rare):
-                m = len(rare)
-                for col, x in zip(cols, (np.full(m, row), [doc] * m, np.frombuffer(words.hashes, np.uint64)[rare].view(np.int64), times, np.zeros(m, np.int64), np.zeros(m, np.int64), np.zeros(m), np.zeros(m))):
-                    col.append(x)
-        kinds = [pa.int64()] * 6 + [pa.float64()] * 2
-        made = [pa.array([y for x in col for y in x] if i == 1 else np.concatenate(col), t) for i, (col, t) in enumerate(zip(cols, kinds))] if cols[0] else [pa.array([], t) for t in kinds]
-        yield pa.RecordBatch.from_arrays(made, [x.split()[0] for x in SCORED.split(", ")])
-        if words.room():
-            every = [Column() for _ in range(4)]
+    for _, hashes, endings, codes, row, doc, known_id, sizes in chunks(batches):
+        found = model.counts(hashes)
+        of = model.label[model.units.of(hashes, endings)]
+        starts = np.cumsum(sizes) - sizes
+        c = of[codes]
+        more = model.emission_base[of][codes] + model.transition[np.concatenate([model.label[:1], c[:-1]]), c]
+        known = (found >= 0)[codes]
+        first = np.where(found >= 0, np.log10(np.maximum(found, 0) + HALF), 0.0)[codes]
+        lines = (row, doc, row, np.zeros(len(row), np.int64), sizes, np.add.reduceat(known, starts, dtype=np.int64), np.add.reduceat(first, starts), np.add.reduceat(more, starts))
+        # a word that the model has no count for: a line for each document, which the counts are joined to
+        rare, times = np.unique((np.repeat(np.arange(len(row)), sizes) * len(hashes) + codes)[~known], return_counts=True)
+        at, none = rare // len(hashes), np.zeros(len(rare), np.int64)
+        cols = [np.concatenate(x) for x in zip(lines, (row[at], doc[at], hashes[rare % len(hashes)].view(np.int64), times, none, none, none, none))]
+        null = ~np.concatenate([known_id, known_id[at]])
+        yield pa.RecordBatch.from_arrays([pa.array(x, mask=null if i == 1 else None) for i, x in enumerate(cols)], [x.split()[0] for x in SCORED.split(", ")])
 
 
 def score(docs: DataFrame, held_out_fold: int = 1, id_col="doc_id", text_col="text", **options) -> DataFrame:
     """Base and model scores of every row; training leaves out the rows of ``held_out_fold``."""
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    model, counts = train(slim.where(id_fold(F.col("doc_id")) != held_out_fold), **options)
+    texts = encoded(slim.withColumn("train", id_fold(F.col("doc_id")) != held_out_fold))
+    model, counts = train_encoded(texts, **options)
     sent = slim.sparkSession.sparkContext.broadcast(model)
-    parts = slim.select(F.monotonically_increasing_id().alias("row"), "doc_id", "text").mapInArrow(lambda b: _score(b, sent), SCORED)
+    parts = texts.mapInArrow(lambda b: _score(b, sent), SCORED)
     looked = parts.join(counts.select(F.col("h").alias("k"), "c"), "k", "left")
     rare = F.col("times") > 0
     log_rare = F.when(rare, F.col("times") * F.log10(F.coalesce("c", F.lit(0)) + HALF)).otherwise(0.0)

@@ -105,12 +105,12 @@ def shared_root(spark: SparkSession) -> str:
     return found
 
 
-def staged(frame: DataFrame, name: str) -> DataFrame:
+def staged(frame: DataFrame, name: str, **options: str) -> DataFrame:
     """Write ``frame`` to a fresh table in the shared folder and read it back: a cut of lineage
-    that survives lost executors."""
+    that survives lost executors.  ``options`` are the writer's."""
     spark = frame.sparkSession
     path = f"{shared_root(spark)}/stage-{uuid.uuid4().hex}/{name}"
-    frame.write.parquet(path)
+    frame.write.options(**options).parquet(path)
     return spark.read.schema(frame.schema).parquet(path)
 
 

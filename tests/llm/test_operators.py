@@ -523,6 +523,59 @@ def test_words_of_one_ending_get_classes_by_their_neighbours(spark):
     assert model.units.size == 1 + 72 + brown.ENDINGS and int(table["c"].sum()) == 300 * 31
 
 
+def test_brown_cuts_each_text_once(spark, docs, rows):
+    read = spark.sparkContext.accumulator(0)
+
+    def seen(batches):
+        for batch in batches:
+            read.add(batch.num_rows)
+            yield batch
+
+    brown.score(docs.select("doc_id", "text").mapInArrow(seen, "doc_id long, text string"), own=20, classes=8).collect()
+    assert read.value == len(rows)
+
+
+def test_brown_chunks_keep_every_token(rows, monkeypatch):
+    """Small and large chunks hold every token of every text, with null ids, null texts and codes beyond 16 bits."""
+    many = [*rows, (77, " ".join(f"v{i}" for i in range(70_000)))]
+    columns = [pa.array(range(len(many)), pa.int64()), pa.array([i for i, _ in many], pa.int64()), pa.array([t for _, t in many]), pa.array([k % 3 > 0 for k in range(len(many))])]
+    batch = pa.RecordBatch.from_arrays(columns, ["row", "doc_id", "text", "train"])
+    number = lambda w: brown.xxhash.xxh3_64_intdigest(w.encode())
+    want = [(k, i, k % 3 > 0, [*map(number, words_of(lower_ascii(t or ""))), brown.END]) for k, (i, t) in enumerate(many)]
+    for size in (1, 1 << 30):
+        monkeypatch.setattr(brown, "CHUNK", size)
+        got = []
+        for trained, hashes, endings, codes, row, doc, known, sizes in brown.chunks(brown._encode(iter([batch]))):
+            assert len(np.unique(hashes)) == len(hashes) and codes.max() < len(hashes) == len(endings)
+            ends = np.cumsum(sizes)
+            got += [(int(r), int(d) if x else None, bool(e <= trained), hashes[codes[e - n : e]].tolist()) for r, d, x, n, e in zip(row, doc, known, sizes, ends)]
+        assert sorted(got, key=lambda x: x[0]) == want
+
+
+def test_best_classes_as_one_word_at_a_time():
+    rng = np.random.default_rng(5)
+    size, words = 7, 60
+    lines = rng.poisson(rng.choice([0, 0, 0.4, 9], (words, 2 * size + 1))).astype(float)
+    lines[:, -1] = np.minimum(lines[:, -1], 2)
+    old = rng.integers(1, size, words)
+    lines[np.arange(words), old] += lines[:, -1]  # a word after itself is also its class after itself
+    lines[np.arange(words), size + old] += lines[:, -1]
+    table = rng.poisson(rng.choice([60, 200, 900], (size, size))) + 10.0
+    want = []
+    for line, home in zip(lines, old):
+        out, into, ww = line[:size].copy(), line[size:-1].copy(), line[-1]
+        out[home] -= ww
+        into[home] -= ww
+        rest = table.copy()
+        rest[home, :] -= out
+        rest[:, home] -= into
+        rest[home, home] -= ww
+        gain = brown.gains(np.maximum(rest, 0), out, into, ww)
+        best = int(np.argmax(gain))
+        want.append(best if gain[best] > gain[home] + 1e-9 else home)
+    assert brown.best_classes(table, brown._log(table), lines, old).tolist() == want and len(set(want)) > 2
+
+
 def brown_parts(model, counts):
     """hash -> (count, class) of every training word, and the log10 transition table."""
     table = counts.collect()
