@@ -1,23 +1,36 @@
 """Online cache policies, simulated access by access.
 
-A policy's state depends on every access before, so one simulation is one sequential pass: a group for each (policy,
-capacity, shard).  One shard is exact; more shards approximate a cache split by record hash, and scale with the log."""
+A policy's state depends on every access before, so one simulation is one sequential pass for each (policy, capacity,
+shard).  One shard is exact; more shards approximate a cache split by record hash, and scale with the log.  A pass holds the
+policy's own state and one batch of the log, never the log."""
 
 from __future__ import annotations
 
+import functools
 import hashlib
 import heapq
+from array import array
 from collections import OrderedDict
+from itertools import repeat
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..session import staged
+from ..sources.workloads import coin
 from .clock import with_sequence
 
 
-class Lru:
+class Policy:
+    def replay(self, records, moves=None) -> int:
+        """Hits of these accesses.  ``moves``: for each, whether queues move on a hit."""
+        return sum(map(self.access, records, repeat(True) if moves is None else moves))
+
+
+class Lru(Policy):
     """Evicts the record whose last access is oldest (``newest``: MRU evicts the youngest)."""
 
     def __init__(self, capacity: int, newest: bool = False):
@@ -37,59 +50,105 @@ class Lru:
         return set(self.held)
 
 
-class LruK:
+class LruK(Policy):
     """Evicts the record whose k-th last access is oldest; records of fewer accesses go first, least recent first.
 
     Access times of evicted records are kept (``history``: at most so many of them); accesses within ``correlated`` ticks
-    of the last one count as the same."""
+    of the last one count as the same.
+
+    Records have codes, and their last k access times lie in k arrays by code, newest first (0: none).  ``young`` has the
+    residents of fewer accesses, ``heap`` one entry for each other resident: times only grow, so an entry that is too old
+    moves down when it comes to the top, and the heap never has more entries than the cache."""
 
     def __init__(self, capacity: int, k: int = 2, history: int | None = None, correlated: int = 0):
         self.capacity, self.k, self.history, self.correlated = capacity, k, history, correlated
-        self.times: OrderedDict = OrderedDict()
-        self.held, self.heap, self.now = set(), [], 0
-
-    def _priority(self, r):
-        t = self.times[r]
-        return (1, t[-self.k], t[-1]) if len(t) >= self.k else (0, t[-1], t[-1])
-
-    def _touch(self, r):
-        t = self.times.setdefault(r, [])
-        if t and self.correlated and self.now - t[-1] <= self.correlated:
-            t[-1] = self.now
+        self.codes, self.names, self.times, self.held = {}, [], [array("q") for _ in range(k)], bytearray()
+        self.young, self.heap, self.gone, self.free = OrderedDict(), [], OrderedDict(), []
+        self.now = self.residents = 0
+
+    def _code(self, r) -> int:
+        if self.free:
+            i = self.free.pop()
+            self.names[i] = r
         else:
-            t.append(self.now)
-            del t[: -self.k]
-        heapq.heappush(self.heap, (self._priority(r), r))
-
-    def _evict(self):
-        while True:
-            priority, r = heapq.heappop(self.heap)
-            if r in self.held and priority == self._priority(r):
-                self.held.discard(r)
-                self.times.move_to_end(r)
-                break
+            i = len(self.held)
+            self.held.append(0)
+            if self.history is not None:
+                self.names.append(r)
+            for t in self.times:
+                t.append(0)
+        self.codes[r] = i
+        return i
+
+    def _evict(self) -> None:
+        kth = self.times[-1]
+        if self.young:
+            i, _ = self.young.popitem(last=False)
+        else:
+            while True:
+                entry = self.heap[0]
+                i = entry & 0xFFFFFFFF
+                now = kth[i] << 32 | i
+                if now == entry:
+                    heapq.heappop(self.heap)
+                    break
+                heapq.heapreplace(self.heap, now)
+        self.held[i] = 0
+        self.residents -= 1
         if self.history is not None:
-            gone = [x for x in self.times if x not in self.held]
-            for x in gone[: max(0, len(gone) - self.history)]:
-                del self.times[x]
+            self.gone[i] = True
+            if len(self.gone) > self.history:
+                old, _ = self.gone.popitem(last=False)
+                del self.codes[self.names[old]]
+                for t in self.times:
+                    t[old] = 0
+                self.free.append(old)
+
+    def replay(self, records, moves=None) -> int:
+        codes, held, young, heap, last, kth, correlated = self.codes, self.held, self.young, self.heap, self.times[0], self.times[-1], self.correlated
+        shifts = [(self.times[j], self.times[j - 1]) for j in range(self.k - 1, 0, -1)]
+        find, push, now, hits = codes.get, heapq.heappush, self.now, 0
+        for at, r in enumerate(records):
+            now += 1
+            i = find(r)
+            hit = i is not None and held[i]
+            if hit:
+                hits += 1
+                if moves is not None and not moves[at]:
+                    continue
+            else:
+                if self.residents >= self.capacity:
+                    self._evict()
+                    i = find(r)  # its times may just have been forgotten
+                if i is None:
+                    i = self._code(r)
+                elif self.history is not None:
+                    del self.gone[i]
+                held[i] = 1
+                self.residents += 1
+            was_young = not kth[i]
+            if not (correlated and last[i] and now - last[i] <= correlated):
+                for older, newer in shifts:
+                    older[i] = newer[i]
+            last[i] = now
+            if not kth[i]:
+                young[i] = True
+                young.move_to_end(i)
+            elif was_young or not hit:
+                if was_young and hit:
+                    del young[i]
+                push(heap, kth[i] << 32 | i)
+        self.now = now
+        return hits
 
     def access(self, r, update: bool = True) -> bool:
-        self.now += 1
-        if r in self.held:
-            if update:
-                self._touch(r)
-            return True
-        if len(self.held) >= self.capacity:
-            self._evict()
-        self.held.add(r)
-        self._touch(r)
-        return False
+        return self.replay([r], [update]) > 0
 
     def resident(self):
-        return set(self.held)
+        return {r for r, i in self.codes.items() if self.held[i]}
 
 
-class Arc:
+class Arc(Policy):
     """Two resident lists (seen once lately, seen more often), a ghost list behind each, and a target size for the first
     that ghost hits move."""
 
@@ -152,42 +211,110 @@ def _coin(seed: str, seq: int, rate: float) -> bool:
 def run(policy: str, capacity: int, seqs, records, rate: float = 1.0, seed: str = "4", warmup: int = 0):
     """(accesses, hits, resident) of one simulation.  ``rate``: on a hit, queues move only with this probability; a miss always
     updates.  The first ``warmup`` accesses aren't counted."""
-    cache, hits, n = POLICIES[policy](max(1, capacity)), 0, 0
-    for at, (s, r) in enumerate(zip(seqs, records)):
-        hit = cache.access(r, rate >= 1 or _coin(seed, s, rate))
-        if at >= warmup:
-            hits += hit
-            n += 1
-    return n, hits, cache.resident()
+    cache, records = POLICIES[policy](max(1, capacity)), list(records)
+    moves = None if rate >= 1 else [_coin(seed, s, rate) for s in seqs]
+    cache.replay(records[:warmup], moves and moves[:warmup])
+    hits = cache.replay(records[warmup:], moves and moves[warmup:])
+    return max(0, len(records) - warmup), hits, cache.resident()
 
 
 SIMULATED = "policy string, capacity long, rate double, shard int, accesses long, hits long"
+#: Accesses in a row of a packed log: a batch of 10,000 rows that goes to Python stays under 100 MB for a log of any length.
+SPAN = 1024
 
 
-def simulate(raw: DataFrame, policies: list[str], capacities: list[int], rates: list[float] = (1.0,), shards: int = 1, warmup: int = 0) -> DataFrame:
-    """A row for each policy, capacity, rate and shard.  Each group gets the log of its shard sorted by ordinal; the log is
-    sent once for each setting, so shards and not settings should be many at scale."""
+def packed(raw: DataFrame, shards: int = 1, rates: list[float] = ()) -> DataFrame:
+    """shard, first, n, records, moves: the log in pieces of up to SPAN accesses in order of ``seq``, staged.  ``first`` is a
+    piece's first ordinal, ``records`` its records as numbers of 4 or 8 bytes, ``moves`` a bit for each access and rate."""
     spark = raw.sparkSession
-    grid = spark.createDataFrame([(p, int(c), float(r)) for p in policies for c in capacities for r in rates], "policy string, capacity long, rate double")
-    log = raw.select("seq", "record_id").withColumn("shard", F.pmod(F.xxhash64("record_id"), F.lit(shards)).cast("int"))
+    ends = raw.agg(F.min("seq").alias("b"), F.max("seq").alias("e"), F.count("seq").alias("n")).first()
+    width = max(1, ((ends["e"] - ends["b"] + 1) * SPAN) // ends["n"]) if ends["n"] else 1
+    coins = [F.lit(True) if r >= 1 else coin("4", r) for r in rates]
+    log = raw.select(F.pmod(F.xxhash64("record_id"), F.lit(shards)).cast("int").alias("shard"), F.col("seq").cast("long").alias("seq"), F.col("record_id").cast("long").alias("record_id"),
+                     *(c.alias(f"move{j}") for j, c in enumerate(coins)), F.expr(f"seq div {width}").alias("piece"))
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+    def cut(batches):
+        for batch in batches:
+            shard, seq, record, *flags, piece = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+            if record.dtype.kind != "i":
+                raise ValueError("a cache can't hold a null record")
+            edges = np.flatnonzero((np.diff(piece) != 0) | (np.diff(shard) != 0)) + 1
+            starts = [x for b, e in zip([0, *edges.tolist()], [*edges.tolist(), len(seq)]) for x in range(b, e, SPAN)] if len(seq) else []
+            rows = []
+            for b, e in zip(starts, [*starts[1:], len(seq)]):
+                part = record[b:e]
+                narrow = -(2**31) <= part.min() and part.max() < 2**31
+                rows.append((shard[b], seq[b], e - b, part.astype("<i4" if narrow else "<i8").tobytes(), [np.packbits(f[b:e].astype(bool)).tobytes() for f in flags]))
+            if rows:
+                columns = zip([pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.list_(pa.binary())], zip(*rows))
+                yield pa.RecordBatch.from_arrays([pa.array(x, t) for t, x in columns], ["shard", "first", "n", "records", "moves"])
+
+    return staged(log.repartition(parts, "piece").sortWithinPartitions("shard", "seq").mapInArrow(cut, "shard int, first long, n int, records binary, moves array<binary>"), "packed")
+
+
+def _in_order(log: DataFrame, shards: int) -> DataFrame:
+    """Each shard's pieces in one task, in order.  Two partitions at least: a union of frames of a single partition may run them
+    all in one task."""
+    return log.repartition(max(2, shards), "shard").sortWithinPartitions("shard", "first")
+
+
+def _pieces(batches, coins: int | None):
+    """shard, records, moves of every piece; moves by the coin of this number."""
+    for batch in batches:
+        shard, _, n, records, moves = batch.columns
+        for i, (s, m) in enumerate(zip(shard.to_pylist(), n.to_pylist())):
+            blob = records[i].as_buffer()
+            bits = None if coins is None else np.unpackbits(np.frombuffer(moves[i].values[coins].as_buffer(), np.uint8), count=m).tolist()
+            yield s, np.frombuffer(blob, f"<i{blob.size // m}").tolist(), bits
 
-    def one(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("seq")
-        policy, capacity, rate, shard = pdf["policy"].iat[0], int(pdf["capacity"].iat[0]), float(pdf["rate"].iat[0]), int(pdf["shard"].iat[0])
-        n, hits, _ = run(policy, -(-capacity // shards), pdf["seq"].tolist(), pdf["record_id"].tolist(), rate, warmup=warmup)
-        return pd.DataFrame([(policy, capacity, rate, shard, n, hits)], columns=["policy", "capacity", "rate", "shard", "accesses", "hits"])
 
-    return log.crossJoin(F.broadcast(grid)).groupBy("policy", "capacity", "rate", "shard").applyInPandas(one, SIMULATED)
+def simulate(raw: DataFrame, policies: list[str], capacities: list[int], rates: list[float] = (1.0,), shards: int = 1, warmup: int = 0) -> DataFrame:
+    """A row for each policy, capacity, rate and shard.  The log is packed and dealt to shards once; every setting is a task for
+    each shard that reads it from there in order, so settings cost time and no disk."""
+    rates = [float(r) for r in rates]
+    dealt = _in_order(packed(raw, shards, rates), shards)
+
+    def setting(policy: str, capacity: int, at: int) -> DataFrame:
+        rate = rates[at]
+
+        def one(batches):
+            last = cache = None
+            n = hits = 0
+            found = []
+            for shard, records, moves in _pieces(batches, None if rate >= 1 else at):
+                if shard != last:
+                    found += [(policy, capacity, rate, last, max(0, n - warmup), hits)] if cache else []
+                    last, cache, n, hits = shard, POLICIES[policy](max(1, -(-capacity // shards))), 0, 0
+                cold = min(len(records), max(0, warmup - n))
+                if cold:
+                    cache.replay(records[:cold], moves and moves[:cold])
+                hits += cache.replay(records[cold:], moves and moves[cold:])
+                n += len(records)
+            if cache:
+                found.append((policy, capacity, rate, last, max(0, n - warmup), hits))
+                types = zip([pa.string(), pa.int64(), pa.float64(), pa.int32(), pa.int64(), pa.int64()], zip(*found))
+                yield pa.RecordBatch.from_arrays([pa.array(x, t) for t, x in types], ["policy", "capacity", "rate", "of", "accesses", "hits"])
+
+        # a new name for the shard, so that Spark takes the parts of the union for dealt out differently and runs them side by side
+        return dealt.mapInArrow(one, SIMULATED.replace("shard", "of")).withColumnRenamed("of", "shard")
+
+    settings = [setting(p, int(c), at) for p in policies for c in capacities for at in range(len(rates))]
+    return functools.reduce(DataFrame.unionAll, settings) if settings else raw.sparkSession.createDataFrame([], SIMULATED)
 
 
 def residents(raw: DataFrame, policy: str, capacity: int) -> DataFrame:
     """record_id of the records in the cache after the last access."""
 
-    def one(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("seq")
-        return pd.DataFrame({"record_id": sorted(run(policy, capacity, pdf["seq"].tolist(), pdf["record_id"].tolist())[2])})
+    def one(batches):
+        cache = None
+        for _, records, _ in _pieces(batches, None):
+            cache = cache or POLICIES[policy](max(1, capacity))
+            cache.replay(records)
+        if cache:
+            yield pa.RecordBatch.from_arrays([pa.array(sorted(cache.resident()), pa.int64())], ["record_id"])
 
-    return raw.select("seq", "record_id", F.lit(1).alias("all")).groupBy("all").applyInPandas(one, "record_id long")
+    return _in_order(packed(raw), 1).mapInArrow(one, "record_id long")
 
 
 def lru_stack_distance(raw: DataFrame) -> DataFrame:

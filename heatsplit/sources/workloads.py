@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.clock import with_sequence
-from ..session import shared_root
+from ..session import shared_root, unstage
 from .logio import read_table
 
 _traces: dict[tuple, str] = {}
@@ -35,7 +35,9 @@ def raw_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
     if key not in _traces:
         items = read_table(spark, sf_dir, "lineitem").select(*ORDER, "l_suppkey", "l_extendedprice")
         path = f"{shared_root(spark)}/trace-{abs(hash(key))}"
-        with_sequence(items, [*ORDER, "l_suppkey", "l_extendedprice"]).write.mode("overwrite").parquet(path)
+        numbered = with_sequence(items, [*ORDER, "l_suppkey", "l_extendedprice"])
+        numbered.drop("l_linenumber", "l_extendedprice").write.mode("overwrite").parquet(path)
+        unstage(numbered)
         _traces[key] = path
     t = spark.read.parquet(_traces[key])
     return t.select("seq", F.col("l_orderkey").alias("txn_id"), F.col("l_partkey").alias("record_id"), F.col("l_suppkey").alias("supplier_id"), F.col("l_shipdate").alias("ts"))

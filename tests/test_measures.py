@@ -181,3 +181,29 @@ def test_a_cluster_must_name_its_shared_folder():
     cluster = SimpleNamespace(conf=conf, sparkContext=SimpleNamespace(master="local-cluster[2,1,1024]", getCheckpointDir=lambda: None))
     with pytest.raises(ValueError):
         shared_root(cluster)
+
+
+def test_simulation_streams_a_packed_log(spark):
+    t = trace(3000)
+    raw = spark.createDataFrame([(3 * i + 5, r - 2**40 * (r % 7 == 0)) for i, r in enumerate(t)], "seq long, record_id long")  # gaps, negative and long ids
+    seqs, ids = [3 * i + 5 for i in range(3000)], [r - 2**40 * (r % 7 == 0) for r in t]
+    found = caches.simulate(raw.repartition(3), ["lru2", "lru3", "arc"], [5, 30], [1.0, 0.1], warmup=1500)
+    got = {(r["policy"], r["capacity"], r["rate"]): (r["accesses"], r["hits"]) for r in found.collect()}
+    assert got == {(p, c, rate): caches.run(p, c, seqs, ids, rate, warmup=1500)[:2] for p in ("lru2", "lru3", "arc") for c in (5, 30) for rate in (1.0, 0.1)}
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "FlatMapGroupsInPandas" not in plan and "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan  # no copy of the log for each setting
+    assert found.rdd.getNumPartitions() >= 12  # settings side by side
+    shards = caches.simulate(raw, ["lru"], [30], shards=4)
+    assert sum(r["accesses"] for r in shards.collect()) == 3000 and shards.select("shard").distinct().count() == 4
+    assert caches.simulate(raw.limit(0), ["lru"], [5]).count() == 0
+
+
+def test_lru_k_holds_no_more_than_its_cache():
+    t = trace(20_000, 300)
+    cache = caches.LruK(20)
+    hits = cache.replay(t)
+    assert len(cache.heap) + len(cache.young) == 20 == len(cache.resident())
+    assert hits == brute.lru_k_hits(t, 20, 2)
+    short = caches.LruK(20, history=30)
+    short.replay(t)
+    assert len(short.codes) <= 50 and len(short.resident()) == 20
