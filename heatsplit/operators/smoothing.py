@@ -46,6 +46,19 @@ def heat(log: DataFrame, a: float, end: int | None = None, begin: int | None = N
     return log.groupBy(record).agg((F.sum(weight(a, end)) + F.lit(tail(a, begin, end, initial))).alias("heat"))
 
 
+def heats(log: DataFrame, decays: list[float], initial: float = 1.0, record: str = "record_id") -> DataFrame:
+    """record, heat_0, heat_1, ...: heat by several decays from one pass; records are hashed once, for presence and sums."""
+    for a in decays:
+        check_alpha(a)
+    found = extent(log)
+    if found is None:
+        return log.select(record, *(F.lit(0.0).alias(f"heat_{j}") for j in range(len(decays)))).limit(0)
+    begin, end = found
+    parts = int(log.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    pairs = presence(log.select(record, "slice").repartition(parts, record), record)
+    return pairs.groupBy(record).agg(*((F.sum(weight(a, end)) + F.lit(tail(a, begin, end, initial))).alias(f"heat_{j}") for j, a in enumerate(decays)))
+
+
 def dense_series(log: DataFrame, a: float, initial: float = 1.0, record: str = "record_id") -> DataFrame:
     """record, series: the estimate after every slice by the step recurrence.  One array entry per slice: for small logs."""
     begin, end = extent(log)
@@ -59,6 +72,23 @@ def dense_series(log: DataFrame, a: float, initial: float = 1.0, record: str = "
     return seen.select(record, F.aggregate(F.sequence(F.lit(begin).cast("long"), F.lit(end).cast("long")), start, step, lambda x: x["out"]).alias("series"))
 
 
+def dense_fold(log: DataFrame, a: float, initial: float = 1.0, record: str = "record_id", span: int = 16) -> DataFrame:
+    """record, heat: the last estimate of ``dense_series`` without its arrays, for logs of any length.  The step recurrence runs
+    over every slice of a block of ``span`` slices, from 0; the blocks of a record add what they decay to.  A block without the
+    record adds nothing, so the work follows the accesses."""
+    found = extent(log)
+    if found is None:
+        return log.select(record, F.lit(0.0).alias("heat")).limit(0)
+    begin, end = found
+    inside = presence(log, record).groupBy(record, F.expr(f"(slice - {begin}) div {span}").alias("block")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast((slice - {begin}) % {span} as int))")).alias("seen"))
+    e = F.lit(0.0)
+    for t in range(span):
+        e = a * F.shiftright("seen", t).bitwiseAND(F.lit(1).cast("long")) + (1 - a) * e
+    left = F.lit(end - begin).cast("long") - (F.col("block") * span + (span - 1))  # slices after the block; the last block may reach beyond the log
+    value = inside.withColumn("e", e).withColumn("left", left)
+    return value.groupBy(record).agg((F.sum(F.col("e") * F.pow(F.lit(1 - a), F.col("left"))) + F.lit(tail(a, begin, end, initial))).alias("heat"))
+
+
 def sparse_fold(log: DataFrame, a: float, initial: float = 1.0, record: str = "record_id") -> DataFrame:
     """record, heat: at each access the old estimate catches up over the gap, then ``a`` is added; at last it decays to the end."""
     begin, end = extent(log)

@@ -82,3 +82,29 @@ def test_logged_clock_renumbers(spark):
     df = spark.createDataFrame([(10, 1), (20, 2), (30, 3)], "seq long, record_id long")
     got = clock.assign_slices(df, 2, "logged").orderBy("seq").collect()
     assert [r["slice"] for r in got] == [0, 0, 1]
+
+
+@pytest.mark.parametrize("initial", [0.0, 1.0])
+def test_dense_fold_without_arrays(spark, pairs, initial):
+    log = frame(spark, pairs + [(7, 0), (8, 59)])
+    for a in (A, 0.7):
+        want = brute.recurrence(pairs + [(7, 0), (8, 59)], a, initial)
+        for span in (1, 16, 64):
+            close(as_dict(smoothing.dense_fold(log, a, initial, span=span)), want)
+        series = smoothing.dense_series(log, a, initial).select("record_id", F.element_at("series", -1).alias("heat"))
+        close(as_dict(series), want)
+    later = frame(spark, [(r, s + 5) for r, s in pairs])  # a log that doesn't begin at slice 0
+    close(as_dict(smoothing.dense_fold(later, A, initial)), brute.recurrence(pairs, A, initial))
+    assert smoothing.dense_fold(frame(spark, []), A).count() == 0
+
+
+def test_dense_fold_of_a_long_log(spark):
+    got = as_dict(smoothing.dense_fold(frame(spark, [(1, 0), (2, 3_000_000_000), (2, 2_999_999_999)]), A))  # more slices than an array has room for
+    assert got[1] == 0 and abs(got[2] - (A + A * (1 - A))) < 1e-12
+
+
+def test_heats_of_several_decays(spark, pairs):
+    got = smoothing.heats(frame(spark, pairs + pairs), [A, 0.001]).collect()
+    for j, a in enumerate((A, 0.001)):
+        close({r["record_id"]: r[f"heat_{j}"] for r in got}, brute.heats(pairs, a))
+    assert smoothing.heats(frame(spark, []), [A]).count() == 0
