@@ -46,6 +46,19 @@ class Lru(Policy):
         self.held[r] = True
         return False
 
+    def replay(self, records, moves=None) -> int:
+        held, move, evict, hits = self.held, self.held.move_to_end, self.held.popitem, 0
+        for r, update in zip(records, repeat(True) if moves is None else moves):
+            if r in held:
+                hits += 1
+                if update:
+                    move(r)
+            else:
+                if len(held) >= self.capacity:
+                    evict(last=self.newest)
+                held[r] = True
+        return hits
+
     def resident(self):
         return set(self.held)
 
@@ -166,12 +179,25 @@ class Arc(Policy):
             self.ghost_recent[self.recent.popitem(last=False)[0]] = True
 
     def access(self, r, update: bool = True) -> bool:
-        if r in self.recent or r in self.often:
-            if update:
-                self.recent.pop(r, None)
-                self.often.pop(r, None)
-                self.often[r] = True
-            return True
+        return self.replay([r], [update]) > 0
+
+    def replay(self, records, moves=None) -> int:
+        recent, often, move, miss, hits = self.recent, self.often, self.often.move_to_end, self._miss, 0
+        for r, update in zip(records, repeat(True) if moves is None else moves):
+            if r in often:
+                hits += 1
+                if update:
+                    move(r)
+            elif r in recent:
+                hits += 1
+                if update:
+                    del recent[r]
+                    often[r] = True
+            else:
+                miss(r)
+        return hits
+
+    def _miss(self, r) -> None:
         in_recent, in_often = r in self.ghost_recent, r in self.ghost_often
         resident = len(self.recent) + len(self.often)
         if in_recent or in_often:
@@ -181,7 +207,7 @@ class Arc(Policy):
                 self._room(in_often)
             (self.ghost_recent if in_recent else self.ghost_often).pop(r)
             self.often[r] = True
-            return False
+            return
         if len(self.recent) + len(self.ghost_recent) >= self.c:
             if self.ghost_recent:
                 self.ghost_recent.popitem(last=False)
@@ -195,7 +221,6 @@ class Arc(Policy):
             if resident >= self.c:
                 self._room(False)
         self.recent[r] = True
-        return False
 
     def resident(self):
         return {*self.recent, *self.often}

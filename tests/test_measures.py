@@ -207,3 +207,16 @@ def test_lru_k_holds_no_more_than_its_cache():
     short = caches.LruK(20, history=30)
     short.replay(t)
     assert len(short.codes) <= 50 and len(short.resident()) == 20
+
+
+def test_arc_replays_in_batches(spark):
+    t, rng = trace(6000, 200, 5), random.Random(2)
+    moves = [rng.random() < 0.1 for _ in t]
+    for capacity in (1, 10, 60):
+        whole, single = caches.Arc(capacity), caches.Arc(capacity)
+        hits = sum(whole.replay(t[i:i + 700], moves[i:i + 700]) for i in range(0, len(t), 700))
+        assert hits == sum(single.access(r, m) for r, m in zip(t, moves)) and whole.resident() == single.resident()
+    raw = spark.createDataFrame(list(enumerate(t)), "seq long, record_id long")
+    found = caches.simulate(raw, ["arc"], [10, 60])
+    assert {r["capacity"]: r["hits"] for r in found.collect()} == {c: brute.arc_hits(t, c) for c in (10, 60)}
+    assert "FlatMapGroupsInPandas" not in found._jdf.queryExecution().executedPlan().toString()  # no whole log in one frame
