@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions import economics, theory
 from ..operators import backward, baselines, caches, clock, diagnostics, footprint, forward, hitrate, parallel_backward, sampling, selection, smoothing
+from ..session import staged
 from ..sources import workloads
 from . import sql as S
 from .classify_queries import A, HOT_ZIPF, events_log, nonuniform_raw, sizes, stored, zipf_log, zipf_raw
@@ -483,15 +484,16 @@ def slice_size_sets(spark, d):
 def _experiment(raw: DataFrame, n: int, size: int, rates=(1.0, 0.1)) -> DataFrame:
     """method, rate, k, perfect, hit_rate, loss: smoothing (by decay), LRU-2, ARC and LRU against the perfect classifier at
     several hot sizes, with the whole log and with a tenth of it.  Smoothing is scored by its final set, caches online."""
-    ks = sorted({max(1, int(n * s)) for s in (0.01, 0.05, 0.1, 0.3)})
-    counts = baselines.counts(raw)
+    ks, decays = sorted({max(1, int(n * s)) for s in (0.01, 0.05, 0.1, 0.3)}), (0.05, 0.001)
+    counts = staged(baselines.counts(raw), "counts")
     perfect = hitrate.curve(counts.withColumnRenamed("n", "c"), counts, ks, [F.desc("c"), F.asc("record_id")])
     cached = hitrate.of_trace(caches.simulate(raw, ["lru2", "arc", "lru"], ks, rates)).select(F.col("policy").alias("method"), "rate", F.col("capacity").alias("k"), "hit_rate")
     out = cached.join(F.broadcast(perfect.select("k", F.col("hit_rate").alias("perfect"))), "k").select("method", "rate", "k", "perfect", "hit_rate", F.round(F.col("perfect") - F.col("hit_rate"), 9).alias("loss"))
     for rate in rates:
         log = clock.assign_slices(sampling.by_transaction(raw, rate) if rate < 1 else raw, size).select("record_id", "slice")
-        for a in (0.05, 0.001):
-            curve = hitrate.curve(smoothing.heat(log, a), counts, ks, selection.official())
+        heats = staged(smoothing.heats(log, decays), "heats")
+        for j, a in enumerate(decays):
+            curve = hitrate.curve(heats.select("record_id", F.col(f"heat_{j}").alias("heat")), counts, ks, selection.official())
             out = out.unionByName(hitrate.loss(perfect, curve, f"es_{a}").withColumn("rate", F.lit(rate)))
     return out
 
